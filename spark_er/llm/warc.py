@@ -106,6 +106,6 @@ r as (
   select v.page_id * 2 + 1 as record_id, v.url, v.later as "at", case when v.page_id % 7 = 0 then 'old-' || v.etag else v.etag end as tag,
     (select max(w.t) from u w where w.url = v.url and w.t < v.later) as seen from u v)
 select record_id, r.url, r."at", case when tag = w.etag then seen end as response_id, case when tag = w.etag then 'resolved' else 'mismatch' end as status,
-  case when tag = w.etag then 'Content-Type=text/html;Date=' || at || ';Server=origin' end as headers
+  case when tag = w.etag then 'Content-Type=text/html;Date=' || r."at" || ';Server=origin' end as headers
 from r join u w on w.url = r.url and w.t = seen
 """
