@@ -22,6 +22,7 @@ from collections.abc import Iterator
 from functools import cache
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -140,3 +141,25 @@ def identify_languages(docs: DataFrame, *, id_col: str = "doc_id", text_col: str
     labelled = rows.where(F.col("lang").isNotNull() & ~held_out(F.col("doc_id")))
     profiles = learn_profiles(labelled, sample_per_language=sample_per_language, profile_size=profile_size)
     return rows.select("doc_id", held_out(F.col("doc_id")).alias("held_out"), "text").mapInArrow(_predict(profiles, profile_size), "doc_id long, held_out boolean, lang_pred string, score double")
+
+
+def keep_identified(
+    docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", min_score: float = 0.1, sample_per_language: int = 1000, profile_size: int = 300
+) -> DataFrame:
+    """``docs`` without the rows that are undetermined or score below ``min_score``; all columns stay.
+
+    Only the text goes to Python; nothing is joined or shuffled.
+    """
+    rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text"), F.col(lang_col).cast("string").alias("lang"))
+    labelled = rows.where(F.col("lang").isNotNull() & ~held_out(F.col("doc_id")))
+    profiles = learn_profiles(labelled, sample_per_language=sample_per_language, profile_size=profile_size)
+
+    @F.pandas_udf("boolean")
+    def known(text: pd.Series) -> pd.Series:
+        model = RankOrder(profiles, profile_size)
+        said = [model.predict(t) for t in text]
+        return pd.Series([lang != UNDETERMINED and score >= min_score for lang, score in said], dtype=bool)
+
+    if not profiles:  # nothing was learned, so only a text without letters can be told
+        return docs.where(F.coalesce(F.col(text_col).cast("string"), F.lit("")).rlike(r"\p{L}"))
+    return docs.where(known(F.col(text_col).cast("string")))

@@ -398,3 +398,18 @@ def _links(texts, classes, words, t, block_rows, pivots, broadcast_rows) -> Data
         inner.select(unit, "rep", F.col("label").alias("comp"), "elements", F.lit(2).alias("role"))
     )
     return near.union(staged(_joined(crossed, t, block_rows // 2), "links"))
+
+
+def keep_representatives(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", broadcast_rows: int = 2_000_000, **options) -> DataFrame:
+    """``docs`` with one document of each component, the one with the least id; all columns stay.
+
+    Rows that repeat an id are one document: the first of them in column order stays. Rows
+    without an id stay.
+    """
+    comp = staged(jaccard_components(docs, id_col=id_col, text_col=text_col, **options), "components")
+    gone = comp.where("component_id <> doc_id").select(F.col("doc_id").alias("__gone")).distinct()
+    out = docs.join(small(gone, broadcast_rows), F.col(id_col).cast("long") == F.col("__gone"), "left_anti")
+    if comp.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").isEmpty():
+        return out
+    first = F.row_number().over(Window.partitionBy(id_col).orderBy(*docs.columns))
+    return out.withColumn("__at", first).where((F.col("__at") == 1) | F.col(id_col).isNull()).drop("__at")

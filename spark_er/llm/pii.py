@@ -29,6 +29,7 @@ import re
 from collections import Counter
 from collections.abc import Iterator
 
+import pandas as pd
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
@@ -250,3 +251,49 @@ def find_personal_data(
         own = keyed.join(hits.withColumnRenamed("doc_id", "own_key"), F.col("key").eqNullSafe(F.col("own_key")), "left").select(keyed["doc_id"], "text", "terms")
         out = own.mapInArrow(_spans(frozenset(), with_text), SPANS)
     return out if with_text else out.drop("clean")
+
+
+def sanitise(docs: DataFrame, *, text_col: str = "text", length_col: str | None = "n_chars", shipped_terms: int = 200_000, **thresholds) -> DataFrame:
+    """``docs`` with sanitised text; all columns stay, and ``length_col`` follows a changed text.
+
+    Null texts stay null.
+    """
+    text = F.col(text_col).cast("string")
+    terms = staged(disclosing_terms(docs.select(text.alias("text")), **thresholds).select("term").distinct(), "disclosing")
+    few = [r["term"] for r in terms.limit(shipped_terms + 1).collect()]
+    flagged = frozenset(few)
+
+    def clean(value: str | None, own: frozenset[str]) -> str | None:
+        if not value:
+            return value
+        spans = base_spans(value)
+        if own:
+            hidden = [(a, b) for _, a, b in spans]
+            spans += [("term", *m.span()) for m in WORD.finditer(value) if m[0].lower() in own and not any(x <= m.start() < y for x, y in hidden)]
+        return sanitised(value, spans) if spans else value
+
+    @F.pandas_udf("string")
+    def shipped(values: pd.Series) -> pd.Series:
+        return pd.Series([clean(v, flagged) for v in values], dtype=object)
+
+    @F.pandas_udf("string")
+    def joined(values: pd.Series, own: pd.Series) -> pd.Series:
+        return pd.Series([clean(v, frozenset(o if o is not None else ())) for v, o in zip(values, own)], dtype=object)
+
+    if len(few) <= shipped_terms:
+        out = docs.withColumn("__clean", shipped(text))
+    else:
+        h = F.xxhash64(text)
+        words = docs.select(h.alias("doc_id"), text.alias("text")).where(text.isNotNull()).distinct().mapInArrow(_words_of, "doc_id long, words array<string>")
+        hits = words.select(F.col("doc_id").alias("__h"), F.explode("words").alias("term")).join(terms, "term").groupBy("__h").agg(F.collect_set("term").alias("__own"))
+        out = docs.join(hits, h == F.col("__h"), "left").withColumn("__clean", joined(text, F.col("__own")))
+    changed = F.col("__clean") != text
+    columns = []
+    for c in docs.columns:
+        if c == text_col:
+            columns.append(F.col("__clean").alias(c))
+        elif c == length_col:
+            columns.append(F.when(changed, F.char_length("__clean").cast(docs.schema[c].dataType)).otherwise(F.col(c)).alias(c))
+        else:
+            columns.append(F.col(c))
+    return out.select(*columns)
