@@ -228,7 +228,7 @@ def pack(pieces: DataFrame, *, capacity: int = 2048, search_bins: int = 256, buc
     """
     counted = {r["length"]: r["n"] for r in pieces.groupBy("length").agg(F.count("*").alias("n")).collect()}  # at most capacity rows
     plan = _plan_arrays(plan_packing(counted, capacity, search_bins))
-    buckets = min(4096, max(64, sum(counted.values()) // bucket_rows))
+    buckets = min(4096, max(16, sum(counted.values()) // bucket_rows))
     keyed = pieces.withColumn("__bucket", F.pmod(F.xxhash64(*pieces.columns), F.lit(buckets)))
     tally = keyed.groupBy("length", "__bucket").agg(F.count("*").alias("n"))
     before = F.sum("n").over(Window.partitionBy("length").orderBy("__bucket").rowsBetween(Window.unboundedPreceding, -1))

@@ -1,52 +1,47 @@
-"""Token ids of texts by a public byte-level BPE vocabulary, with a cache of pre-tokens."""
+"""Token ids of texts by a public byte-level BPE vocabulary."""
 
 from __future__ import annotations
 
+import base64
 import os
 from functools import cache
-from itertools import chain
 
 import numpy as np
 import regex
 
 os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
 
-#: Characters for which every Unicode version splits alike: the cached path takes only these.
+#: Characters for which every Unicode version splits alike: the rank encoder takes only these.
 UNUSUAL = regex.compile("[^\t\n\r\x20-\x7e¡-ɏ]")
-CACHE_ITEMS = 500_000
 
 
 class ByteBpe:
     """``ids(text)`` equals the tokenizer's ids of the whole text.
 
-    Byte-level BPE never merges across pre-tokens, so ids of distinct pre-tokens are
-    cached and concatenated. Texts with unusual characters or with the text of
-    a special token go to the tokenizer whole.
+    The same vocabulary comes as merge ranks, for which a much faster encoder is at hand. It takes
+    texts of usual characters; texts with others, or with the text of a special token,
+    go to the tokenizer itself.
     """
 
-    def __init__(self, path: str, pattern: str) -> None:
+    def __init__(self, path: str, ranks: str | None, pattern: str) -> None:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
         self.special = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
-        self.split = regex.compile(pattern).findall
-        self.known: dict[str, tuple[int, ...]] = {}
+        self.encoder = None
+        if ranks:
+            import tiktoken
+
+            with open(ranks, "rb") as f:
+                held = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
+            self.encoder = tiktoken.Encoding("ranks", pat_str=pattern, mergeable_ranks=held, special_tokens={})
 
     def ids(self, text: str) -> np.ndarray:
         if not text:
             return np.empty(0, np.uint32)
-        if any(s in text for s in self.special) or UNUSUAL.search(text):
+        if self.encoder is None or UNUSUAL.search(text) or any(s in text for s in self.special):
             return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, np.uint32)
-        parts = self.split(text)
-        known = self.known
-        fresh = list({p for p in parts if p not in known})
-        if fresh:
-            if len(known) + len(fresh) > CACHE_ITEMS:
-                known.clear()
-                fresh = list(set(parts))
-            for p, e in zip(fresh, self.tokenizer.encode_batch_fast(fresh, add_special_tokens=False)):
-                known[p] = tuple(e.ids)
-        return np.fromiter(chain.from_iterable(map(known.__getitem__, parts)), np.uint32)
+        return self.encoder.encode_to_numpy(text, disallowed_special=()).astype(np.uint32)
 
 
 @cache
@@ -54,4 +49,6 @@ def byte_bpe(path: str | None = None) -> ByteBpe:
     """The tokenizer of one Python worker. Default: the 50k vocabulary installed on every node."""
     from spark_er import _tokenizer_assets
 
-    return ByteBpe(path or _tokenizer_assets.path("byte_bpe_50k.json"), _tokenizer_assets.PATTERN)
+    if path:
+        return ByteBpe(path, None, _tokenizer_assets.PATTERN)
+    return ByteBpe(_tokenizer_assets.path("byte_bpe_50k.json"), _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
