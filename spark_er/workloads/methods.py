@@ -37,10 +37,23 @@ def benchmark(spark: SparkSession, d: str) -> DataFrame:
     return canonicalise(load(spark, d, "benchmark"), "item_id", ["text"], src="S")
 
 
-PREFIX3, PREFIX8, SUFFIX8 = keys.prefix("text", 3), keys.prefix("text", 8), keys.suffix("text", 8)
-LANG_LEN = keys.attribute(["lang", F.floor(F.col("n_chars") / 50)])
-THREE = [PREFIX8, SUFFIX8, LANG_LEN]
-GRAMS = ngram_set(F.col("text"), 3, limit=2000)
+# Columns exist only inside a session, so keys are made when they are asked for.
+def prefix3():
+    return keys.prefix("text", 3)
+
+
+def prefix8():
+    return keys.prefix("text", 8)
+
+
+def suffix8():
+    return keys.suffix("text", 8)
+
+
+def three():
+    return [prefix8(), suffix8(), keys.attribute(["lang", F.floor(F.col("n_chars") / 50)])]
+
+
 NGRAM = Matcher("ngram", "text", "ngram", params={"n": 3, "limit": 2000})
 
 K3, K8, S8, LL = "lower(substr(text,1,3))", "lower(substr(text,1,8))", "lower(right(text,8))", "lang || chr(31) || (n_chars // 50)"
@@ -73,12 +86,12 @@ REFERENCE = f"ref as (select a.id as left_id, b.id as right_id from g a join g b
 
 @query(pairs_sql(K3))
 def m_standard_pairs(spark, d):
-    return blocking.standard_pairs(documents(spark, d), PREFIX3)
+    return blocking.standard_pairs(documents(spark, d), prefix3())
 
 
 @query(LINK3)
 def m_standard_link(spark, d):
-    return blocking.standard_link(documents(spark, d), benchmark(spark, d), PREFIX3, PREFIX3)
+    return blocking.standard_link(documents(spark, d), benchmark(spark, d), prefix3(), prefix3())
 
 
 @query("select a.item_id as left_id, b.item_id as right_id from benchmark a join benchmark b on a.item_id < b.item_id")
@@ -87,7 +100,7 @@ def m_cartesian(spark, d):
 
 
 def _multipass(how: str) -> Query:
-    return lambda spark, d: multipass.multipass_pairs(documents(spark, d), multipass.key_array(THREE), redundancy=how)
+    return lambda spark, d: multipass.multipass_pairs(documents(spark, d), multipass.key_array(three()), redundancy=how)
 
 
 query(NAIVE, "m_multipass_naive")(_multipass("none"))
@@ -155,12 +168,12 @@ STATS = "st as (select block_key, cast(sum(n) as bigint) as n, cast(sum(n) * (su
 
 @query(f"with {BDM} select * from bdm")
 def m_bdm(spark, d):
-    return distribution.block_distribution(documents(spark, d), PREFIX3)
+    return distribution.block_distribution(documents(spark, d), prefix3())
 
 
 @query(f"with {BDM} select block_key, {', '.join(f'cast(coalesce(sum(n) filter (part_no = {p}), 0) as bigint) as p{p}' for p in range(4))} from bdm group by 1")
 def m_bdm_matrix(spark, d):
-    return distribution.distribution_matrix(distribution.block_distribution(documents(spark, d), PREFIX3), 4)
+    return distribution.distribution_matrix(distribution.block_distribution(documents(spark, d), prefix3()), 4)
 
 
 @query(
@@ -168,12 +181,12 @@ def m_bdm_matrix(spark, d):
     f"(select {K3} as k, doc_id % 4 as p, 1 as l, 0 as r from documents union all select {K3}, item_id % 4, 0, 1 from benchmark) group by 1, 2"
 )
 def m_bdm_two_source(spark, d):
-    return distribution.block_distribution_linked(documents(spark, d), benchmark(spark, d), PREFIX3, PREFIX3)
+    return distribution.block_distribution_linked(documents(spark, d), benchmark(spark, d), prefix3(), prefix3())
 
 
 @query(f"with {BDM}, {STATS} select * from st")
 def m_block_stats(spark, d):
-    return distribution.block_stats(distribution.block_distribution(documents(spark, d), PREFIX3)).withColumn("pairs", F.col("pairs").cast("long"))
+    return distribution.block_stats(distribution.block_distribution(documents(spark, d), prefix3())).withColumn("pairs", F.col("pairs").cast("long"))
 
 
 @query(
@@ -181,14 +194,14 @@ def m_block_stats(spark, d):
     "cast(coalesce(sum(pairs) over (order by block_key rows between unbounded preceding and 1 preceding), 0) as bigint) as pair_offset from st"
 )
 def m_enumerate_blocks(spark, d):
-    out = distribution.enumerate_blocks(distribution.block_stats(distribution.block_distribution(documents(spark, d), PREFIX3)))
+    out = distribution.enumerate_blocks(distribution.block_stats(distribution.block_distribution(documents(spark, d), prefix3())))
     return out.withColumns({c: F.col(c).cast("long") for c in ("pairs", "pair_offset", "block_no")})
 
 
 @query(f"select {K3} as block_key, cast(doc_id % 4 as integer) as part_no, doc_id as eid, row_number() over (partition by {K3} order by doc_id % 4, doc_id) - 1 as pos from documents")
 def m_enumerate_entities(spark, d):
     ents = documents(spark, d)
-    return distribution.enumerate_entities(ents, PREFIX3, staged(distribution.block_distribution(ents, PREFIX3), "bdm")).withColumn("pos", F.col("pos").cast("long"))
+    return distribution.enumerate_entities(ents, prefix3(), staged(distribution.block_distribution(ents, prefix3()), "bdm")).withColumn("pos", F.col("pos").cast("long"))
 
 
 @query(
@@ -198,9 +211,9 @@ def m_enumerate_entities(spark, d):
 def m_enumerate_pairs(spark, d):
     """The number of every pair, from the enumeration alone."""
     ents = documents(spark, d)
-    bdm = staged(distribution.block_distribution(ents, PREFIX3), "bdm")
+    bdm = staged(distribution.block_distribution(ents, prefix3()), "bdm")
     blocks = distribution.enumerate_blocks(distribution.block_stats(bdm))
-    rows = staged(distribution.enumerate_entities(ents, PREFIX3, bdm).join(blocks, "block_key"), "positions")
+    rows = staged(distribution.enumerate_entities(ents, prefix3(), bdm).join(blocks, "block_key"), "positions")
     a = rows.select("block_key", "n", "pair_offset", F.col("eid").alias("a"), F.col("pos").alias("i"))
     b = rows.select("block_key", F.col("eid").alias("b"), F.col("pos").alias("j"))
     number = F.col("pair_offset") + distribution.pair_no(F.col("i"), F.col("j"), F.col("n"))
@@ -213,7 +226,7 @@ def m_enumerate_pairs(spark, d):
     "round((select sum((2 * i - 1) * n) / (count(*) * sum(n)) - 1 from (select n, row_number() over (order by n) as i from st)), 6) as gini from st"
 )
 def m_skew_report(spark, d):
-    out = distribution.skew_report(distribution.block_stats(distribution.block_distribution(documents(spark, d), PREFIX3)))
+    out = distribution.skew_report(distribution.block_stats(distribution.block_distribution(documents(spark, d), prefix3())))
     return out.withColumn("pairs", F.col("pairs").cast("long")).withColumns({c: F.round(c, 6) for c in ("largest_share", "variation", "gini")})
 
 
@@ -229,32 +242,32 @@ TASKS = (
 
 @query(f"with {TASKS} select * from tasks")
 def m_match_tasks(spark, d):
-    return balancing.plan_match_tasks(distribution.block_distribution(documents(spark, d), PREFIX3), 8)
+    return balancing.plan_match_tasks(distribution.block_distribution(documents(spark, d), prefix3()), 8)
 
 
 @query(pairs_sql(K3))
 def m_split_pairs(spark, d):
-    return balancing.split_pairs(documents(spark, d), PREFIX3, 8).drop("reducer")
+    return balancing.split_pairs(documents(spark, d), prefix3(), 8).drop("reducer")
 
 
 @query(LINK3)
 def m_split_link(spark, d):
-    return balancing.split_link(documents(spark, d), benchmark(spark, d), PREFIX3, PREFIX3, 8).drop("reducer")
+    return balancing.split_link(documents(spark, d), benchmark(spark, d), prefix3(), prefix3(), 8).drop("reducer")
 
 
 @query(pairs_sql(K3))
 def m_adaptive_pairs(spark, d):
-    return balancing.adaptive_pairs(documents(spark, d), PREFIX3, 8).drop("reducer")
+    return balancing.adaptive_pairs(documents(spark, d), prefix3(), 8).drop("reducer")
 
 
 @query(pairs_sql(K3))
 def m_unbalanced_pairs(spark, d):
-    return balancing.unbalanced_pairs(documents(spark, d), PREFIX3, 8).drop("reducer")
+    return balancing.unbalanced_pairs(documents(spark, d), prefix3(), 8).drop("reducer")
 
 
 @query(pairs_sql(K3))
 def m_aqe_pairs(spark, d):
-    return balancing.aqe_pairs(documents(spark, d), PREFIX3)
+    return balancing.aqe_pairs(documents(spark, d), prefix3())
 
 
 @query("select a.item_id as left_id, b.item_id as right_id from benchmark a join benchmark b on a.item_id < b.item_id")
@@ -265,7 +278,7 @@ def m_split_cartesian(spark, d):
 
 @query(pairs_sql(K3))
 def m_pair_range_pairs(spark, d):
-    return balancing.pair_range_pairs(documents(spark, d), PREFIX3, 8).drop("reducer")
+    return balancing.pair_range_pairs(documents(spark, d), prefix3(), 8).drop("reducer")
 
 
 @query(
@@ -273,11 +286,11 @@ def m_pair_range_pairs(spark, d):
     "select cast(r as integer) as reducer, cast(-((-p * (r + 1)) // 8) - -((-p * r) // 8) as bigint) as pairs_actual from t, range(8) as x(r)".replace("-((-p * (r + 1)) // 8) - -((-p * r) // 8)", "ceil(p * (r + 1) / 8) - ceil(p * r / 8)")
 )
 def m_pair_range_load(spark, d):
-    return balancing.actual_load(balancing.pair_range_pairs(documents(spark, d), PREFIX3, 8))
+    return balancing.actual_load(balancing.pair_range_pairs(documents(spark, d), prefix3(), 8))
 
 
 def _greedy(spark, d, m: int = 4, r: int = 8):
-    bdm = staged(distribution.block_distribution(documents(spark, d, m), PREFIX3), "bdm")
+    bdm = staged(distribution.block_distribution(documents(spark, d, m), prefix3()), "bdm")
     return balancing.assign_greedy(balancing.plan_match_tasks(bdm, r), r)
 
 
@@ -285,15 +298,15 @@ def _greedy(spark, d, m: int = 4, r: int = 8):
 def m_greedy_load(spark, d):
     """Planned and executed comparisons of each reducer."""
     plan = _greedy(spark, d)
-    done = balancing.execute_match_tasks(documents(spark, d), PREFIX3, *plan, 8)
+    done = balancing.execute_match_tasks(documents(spark, d), prefix3(), *plan, 8)
     return balancing.planned_load(*plan).join(balancing.actual_load(done), "reducer", "left").orderBy("reducer")
 
 
 # --- similarity, decision, quality ----------------------------------------------------------------------------
 
 
-def _scored(spark, d, key=PREFIX8, matchers=(NGRAM,)):
-    ents = documents(spark, d).select("src", "eid", "part_no", key.alias("bkey"), *(m.build().prepare(F.col(m.attr)).alias(f"f_{m.name}") for m in matchers))
+def _scored(spark, d, matchers=(NGRAM,)):
+    ents = documents(spark, d).select("src", "eid", "part_no", prefix8().alias("bkey"), *(m.build().prepare(F.col(m.attr)).alias(f"f_{m.name}") for m in matchers))
     pairs = blocking.standard_pairs(ents, F.col("bkey"), keep=[f"f_{m.name}" for m in matchers])
     return score(pairs, matchers)
 
@@ -329,7 +342,7 @@ def m_term_weights(spark, d):
 def m_tfidf_cosine(spark, d):
     ents = documents(spark, d)
     vectors = tfidf.term_vectors(ents, "text", tfidf.term_weights(ents, "text"))
-    rows = ents.select("eid", PREFIX8.alias("bkey")).join(vectors, "eid").withColumnRenamed("vector", "f_tfidf")
+    rows = ents.select("eid", prefix8().alias("bkey")).join(vectors, "eid").withColumnRenamed("vector", "f_tfidf")
     pairs = blocking.standard_pairs(rows, F.col("bkey"), keep=["f_tfidf"])
     return score(pairs, [Matcher("tfidf", "vector", "tfidf")]).withColumn("sim_tfidf", F.round("sim_tfidf", 5))
 
@@ -348,7 +361,7 @@ def m_threshold_weighted(spark, d):
 
 
 def reference(spark, d) -> DataFrame:
-    return similar_pairs(documents(spark, d), GRAMS, 0.8).select("left_id", "right_id")
+    return similar_pairs(documents(spark, d), ngram_set(F.col("text"), 3, limit=2000), 0.8).select("left_id", "right_id")
 
 
 @query(f"with {GRAM_SQL.format(key=K8)}, {REFERENCE} select * from ref")
@@ -371,7 +384,7 @@ def rounded(df: DataFrame) -> DataFrame:
 @query(_quality_sql("select a.id as left_id, b.id as right_id from g a join g b on a.k = b.k and a.id < b.id"))
 def m_quality(spark, d):
     """Quality of blocks taken for matches as they are: full recall of the key, low precision."""
-    return rounded(quality.match_quality(blocking.standard_pairs(documents(spark, d), PREFIX8), reference(spark, d)))
+    return rounded(quality.match_quality(blocking.standard_pairs(documents(spark, d), prefix8()), reference(spark, d)))
 
 
 @query(
@@ -381,7 +394,7 @@ def m_quality(spark, d):
 )
 def m_blocking_quality(spark, d):
     ents = documents(spark, d)
-    out = quality.blocking_quality(blocking.standard_pairs(ents, PREFIX8), reference(spark, d), ents.count())
+    out = quality.blocking_quality(blocking.standard_pairs(ents, prefix8()), reference(spark, d), ents.count())
     return out.withColumns({c: F.round(c, 6) for c in ("reduction", "completeness", "pair_quality")})
 
 

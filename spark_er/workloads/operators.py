@@ -40,7 +40,7 @@ def op_scan_json_roundtrip(spark, d):
 @query(m.pairs_sql(m.S8))
 def op_sink_partitioned(spark, d):
     """Matches written by pass; one pass read back with partition pruning."""
-    each = m.multipass.emit(documents(spark, d), m.multipass.key_array(m.THREE))
+    each = m.multipass.emit(documents(spark, d), m.multipass.key_array(m.three()))
     a = each.select("bkey", F.col("eid").alias("left_id"))
     pairs = a.join(each.select("bkey", F.col("eid").alias("right_id")), "bkey").where("left_id < right_id")
     path = shared_path(spark, "pairs")
@@ -116,22 +116,22 @@ def op_join_asof(spark, d):
 
 @query(f"with p as ({m.pairs_sql(K8)}) select doc_id from documents where doc_id in (select left_id from p union select right_id from p)")
 def op_join_semi(spark, d):
-    p = m.blocking.standard_pairs(documents(spark, d), m.PREFIX8)
+    p = m.blocking.standard_pairs(documents(spark, d), m.prefix8())
     ids = p.select(F.explode(F.array("left_id", "right_id")).alias("doc_id"))
     return load(spark, d, "documents").select("doc_id").join(ids, "doc_id", "left_semi")
 
 
 @query(f"with p as ({m.pairs_sql(K8)}) select doc_id from documents where doc_id not in (select left_id from p union select right_id from p)")
 def op_join_anti(spark, d):
-    p = m.blocking.standard_pairs(documents(spark, d), m.PREFIX8)
+    p = m.blocking.standard_pairs(documents(spark, d), m.prefix8())
     ids = p.select(F.explode(F.array("left_id", "right_id")).alias("doc_id"))
     return load(spark, d, "documents").select("doc_id").join(ids, "doc_id", "left_anti")
 
 
 @query(f"select d.k as dk, b.k as bk, d.n as dn, b.n as bn from (select {K3} as k, count(*) as n from documents group by 1) d full join (select {K3} as k, count(*) as n from benchmark group by 1) b on d.k = b.k")
 def op_join_outer(spark, d):
-    a = documents(spark, d).groupBy(m.PREFIX3.alias("dk")).agg(F.count("*").alias("dn"))
-    b = m.benchmark(spark, d).groupBy(m.PREFIX3.alias("bk")).agg(F.count("*").alias("bn"))
+    a = documents(spark, d).groupBy(m.prefix3().alias("dk")).agg(F.count("*").alias("dn"))
+    b = m.benchmark(spark, d).groupBy(m.prefix3().alias("bk")).agg(F.count("*").alias("bn"))
     return a.join(b, F.col("dk") == F.col("bk"), "full")
 
 
@@ -144,23 +144,23 @@ def op_agg_basic(spark, d):
 
 @query(f"select lang, count(distinct {K3}) as blocks, count(distinct source) as sources from documents group by 1")
 def op_agg_distinct(spark, d):
-    return documents(spark, d).groupBy("lang").agg(F.count_distinct(m.PREFIX3).alias("blocks"), F.count_distinct("source").alias("sources"))
+    return documents(spark, d).groupBy("lang").agg(F.count_distinct(m.prefix3()).alias("blocks"), F.count_distinct("source").alias("sources"))
 
 
 @query()
 def op_agg_approx(spark, d):
-    return documents(spark, d).groupBy("lang").agg(F.approx_count_distinct(m.PREFIX8).alias("blocks"), F.percentile_approx("n_chars", 0.5).alias("median"))
+    return documents(spark, d).groupBy("lang").agg(F.approx_count_distinct(m.prefix8()).alias("blocks"), F.percentile_approx("n_chars", 0.5).alias("median"))
 
 
 @query()
 def op_agg_heavy_hitters(spark, d):
     """A count-min sketch of block keys: how blocks are found to be large when keys are nearly unique."""
-    return documents(spark, d).agg(F.length(F.count_min_sketch(m.PREFIX3, F.lit(0.01), F.lit(0.95), F.lit(7))).alias("bytes"))
+    return documents(spark, d).agg(F.length(F.count_min_sketch(m.prefix3(), F.lit(0.01), F.lit(0.95), F.lit(7))).alias("bytes"))
 
 
 @query(f"select {K8} as block_key, string_agg(cast(doc_id as varchar), ',' order by doc_id) as members from documents group by 1")
 def op_agg_sort(spark, d):
-    return documents(spark, d).groupBy(m.PREFIX8.alias("block_key")).agg(F.array_join(F.transform(F.array_sort(F.collect_list("eid")), lambda x: x.cast("string")), ",").alias("members"))
+    return documents(spark, d).groupBy(m.prefix8().alias("block_key")).agg(F.array_join(F.transform(F.array_sort(F.collect_list("eid")), lambda x: x.cast("string")), ",").alias("members"))
 
 
 _LEVELS = "select lang, source, count(*) as n, cast(sum(n_chars) as bigint) as chars from documents group by "
@@ -184,14 +184,14 @@ def op_agg_rollup(spark, d):
 
 @query(m.SQL["m_bdm_matrix"])
 def op_agg_pivot(spark, d):
-    bdm = block_distribution(documents(spark, d), m.PREFIX3)
+    bdm = block_distribution(documents(spark, d), m.prefix3())
     wide = bdm.groupBy("block_key").pivot("part_no", [0, 1, 2, 3]).agg(F.sum("n")).fillna(0)
     return wide.select("block_key", *(F.col(str(p)).alias(f"p{p}") for p in range(4)))
 
 
 @query(f"select {K3} as block_key, count(*) as n from documents group by 1 having count(*) > 1 order by n desc, block_key limit 10")
 def op_agg_having_topk(spark, d):
-    return block_stats(block_distribution(documents(spark, d), m.PREFIX3)).where("n > 1").orderBy(F.desc("n"), "block_key").limit(10).select("block_key", "n")
+    return block_stats(block_distribution(documents(spark, d), m.prefix3())).where("n > 1").orderBy(F.desc("n"), "block_key").limit(10).select("block_key", "n")
 
 
 @query(
@@ -212,7 +212,7 @@ def op_window_lag(spark, d):
 @query(f"with {m.BDM} select block_key, part_no, cast(coalesce(sum(n) over (partition by block_key order by part_no rows between unbounded preceding and 1 preceding), 0) as bigint) as before from bdm")
 def op_window_running(spark, d):
     w = Window.partitionBy("block_key").orderBy("part_no").rowsBetween(Window.unboundedPreceding, -1)
-    return block_distribution(documents(spark, d), m.PREFIX3).select("block_key", "part_no", F.coalesce(F.sum("n").over(w), F.lit(0)).alias("before"))
+    return block_distribution(documents(spark, d), m.prefix3()).select("block_key", "part_no", F.coalesce(F.sum("n").over(w), F.lit(0)).alias("before"))
 
 
 @query("select event_id, count(*) over (partition by user_id order by epoch_us(ts) range between 3600000000 preceding and current row) as recent from events")
@@ -236,7 +236,7 @@ def op_topk_per_group(spark, d):
 
 def _two(spark, d):
     ents = documents(spark, d)
-    return m.blocking.standard_pairs(ents, m.PREFIX8), m.blocking.standard_pairs(ents, m.SUFFIX8)
+    return m.blocking.standard_pairs(ents, m.prefix8()), m.blocking.standard_pairs(ents, m.suffix8())
 
 
 @query(f"({m.pairs_sql(K8)}) union ({m.pairs_sql(m.S8)})")
@@ -334,25 +334,23 @@ def op_vector_cosine(spark, d):
     return a.join(b, "label").where("a <> b").groupBy("a").agg(F.max_by("b", F.struct(dot, -F.col("b"))).alias("b"))
 
 
-@F.pandas_udf("double")
-def _winkler(a: pd.Series, b: pd.Series) -> pd.Series:
-    return pd.Series([jaro_winkler_of(x, y) for x, y in zip(a, b)], dtype="float64")
-
-
 @query("with n as (select distinct p_name from part) select a.p_name as a, b.p_name as b, round(jaro_winkler_similarity(a.p_name, b.p_name), 6) as similarity from n a, n b")
 def op_udf_pandas(spark, d):
-    n = load(spark, d, "part").select("p_name").distinct()
-    return n.select(F.col("p_name").alias("a")).crossJoin(n.select(F.col("p_name").alias("b"))).withColumn("similarity", F.round(_winkler("a", "b"), 6))
+    @F.pandas_udf("double")
+    def winkler(a: pd.Series, b: pd.Series) -> pd.Series:
+        return pd.Series([jaro_winkler_of(x, y) for x, y in zip(a, b)], dtype="float64")
 
-
-@F.pandas_udf("double")
-def _mean(values: pd.Series) -> float:
-    return float(values.mean())
+    n = load(spark, d, "part").select("p_name").distinct()
+    return n.select(F.col("p_name").alias("a")).crossJoin(n.select(F.col("p_name").alias("b"))).withColumn("similarity", F.round(winkler("a", "b"), 6))
 
 
 @query("select lang, round(avg(n_chars), 4) as mean_chars from documents group by 1")
 def op_udaf(spark, d):
-    return load(spark, d, "documents").groupBy("lang").agg(F.round(_mean(F.col("n_chars").cast("double")), 4).alias("mean_chars"))
+    @F.pandas_udf("double")
+    def mean(values: pd.Series) -> float:
+        return float(values.mean())
+
+    return load(spark, d, "documents").groupBy("lang").agg(F.round(mean(F.col("n_chars").cast("double")), 4).alias("mean_chars"))
 
 
 @query("select p_partkey, unnest(list_transform(range(1, length(p_name) - 1), lambda i: substr(p_name, i, 3))) as gram from part where length(p_name) >= 3")

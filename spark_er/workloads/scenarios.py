@@ -69,46 +69,46 @@ def w_compare_runs(spark, d):
 @query(f"with {m.BDM}, {m.STATS} select block_key, n, pairs from st order by pairs desc, block_key limit 20")
 def w_skew_blocks(spark, d):
     """The largest blocks."""
-    stats = distribution.block_stats(distribution.block_distribution(documents(spark, d), m.PREFIX3))
+    stats = distribution.block_stats(distribution.block_distribution(documents(spark, d), m.prefix3()))
     return stats.withColumn("pairs", F.col("pairs").cast("long")).orderBy(F.desc("pairs"), "block_key").limit(20)
 
 
 @query(f"with {m.BDM}, {m.STATS}, b as (select *, row_number() over (order by block_key) - 1 as no from st) select cast(no % 8 as integer) as reducer, cast(sum(pairs) as bigint) as pairs_planned from b group by 1")
 def w_load_none(spark, d):
     """Comparisons of each reducer without balancing (blocks dealt out by number)."""
-    blocks = distribution.enumerate_blocks(distribution.block_stats(distribution.block_distribution(documents(spark, d), m.PREFIX3)))
+    blocks = distribution.enumerate_blocks(distribution.block_stats(distribution.block_distribution(documents(spark, d), m.prefix3())))
     return blocks.groupBy((F.col("block_no") % 8).cast("int").alias("reducer")).agg(F.sum("pairs").cast("long").alias("pairs_planned"))
 
 
 @query()
 def w_load_none_hash(spark, d):
     """The same by Spark's own placement, counted where the pairs are made."""
-    return balancing.actual_load(balancing.unbalanced_pairs(documents(spark, d), m.PREFIX3, 8))
+    return balancing.actual_load(balancing.unbalanced_pairs(documents(spark, d), m.prefix3(), 8))
 
 
 @query(f"with {m.TASKS} select count(*) filter (i is null) as whole_blocks, count(*) filter (i = j) as sub_blocks, count(*) filter (i < j) as products, cast(sum(cmp) as bigint) as pairs from tasks")
 def w_load_split(spark, d):
     """Match tasks by type."""
-    tasks = balancing.plan_match_tasks(distribution.block_distribution(documents(spark, d), m.PREFIX3), 8)
+    tasks = balancing.plan_match_tasks(distribution.block_distribution(documents(spark, d), m.prefix3()), 8)
     return tasks.agg(F.count_if(F.expr("i is null")).alias("whole_blocks"), F.count_if(F.expr("i = j")).alias("sub_blocks"), F.count_if(F.expr("i < j")).alias("products"), F.sum("cmp").alias("pairs"))
 
 
 @query(m.pairs_sql(K3))
 def w_balanced_pairs(spark, d):
     """The balanced run makes the same pairs."""
-    return balancing.split_pairs(documents(spark, d), m.PREFIX3, 8).drop("reducer")
+    return balancing.split_pairs(documents(spark, d), m.prefix3(), 8).drop("reducer")
 
 
 @query()
 def w_scalability(spark, d):
     """Imbalance (largest over mean load) for several numbers of reducers, with and without balancing."""
     out = None
-    stats = staged(distribution.block_stats(distribution.block_distribution(documents(spark, d), m.PREFIX3)), "stats")
+    stats = staged(distribution.block_stats(distribution.block_distribution(documents(spark, d), m.prefix3())), "stats")
     for r in (2, 4, 8, 16, 32):
         none = stats.groupBy(F.pmod(F.hash("block_key"), F.lit(r)).alias("reducer")).agg(F.sum("pairs").alias("pairs_planned"))
         split = balancing.planned_load(*m._greedy(spark, d, 4, r))
-        fine = balancing.adaptive_parts(documents(spark, d), m.PREFIX3, r)
-        adaptive = balancing.planned_load(*balancing.assign_greedy(balancing.plan_match_tasks(staged(distribution.block_distribution(fine, m.PREFIX3), "bdm"), r), r))
+        fine = balancing.adaptive_parts(documents(spark, d), m.prefix3(), r)
+        adaptive = balancing.planned_load(*balancing.assign_greedy(balancing.plan_match_tasks(staged(distribution.block_distribution(fine, m.prefix3()), "bdm"), r), r))
         for name, load in (("none", none), ("split", split), ("adaptive", adaptive)):
             row = balancing.load_summary(load, "pairs_planned", r).select(F.lit(r).alias("reducers"), F.lit(name).alias("balance"), "busy", F.round("imbalance", 4).alias("imbalance"))
             out = row if out is None else out.unionByName(row)
@@ -147,22 +147,22 @@ def w_robustness(spark, d):
 
 @query(f"{m.NAIVE.split('select a.id')[0]} select (select count(*) from k a join k b on a.p = b.p and a.k = b.k and a.id < b.id) as emitted, (select count(*) from ({m.DISTINCT.split(m.KEYED)[1]})) as distinct_pairs")
 def w_redundancy(spark, d):
-    return multipass.redundancy_report(documents(spark, d), multipass.key_array(m.THREE)).drop("saved")
+    return multipass.redundancy_report(documents(spark, d), multipass.key_array(m.three())).drop("saved")
 
 
 @query(f"select count(*) as pairs from ({m.NAIVE})")
 def w_redundancy_none(spark, d):
-    return multipass.multipass_pairs(documents(spark, d), multipass.key_array(m.THREE), redundancy="none").agg(F.count("*").alias("pairs"))
+    return multipass.multipass_pairs(documents(spark, d), multipass.key_array(m.three()), redundancy="none").agg(F.count("*").alias("pairs"))
 
 
 @query(f"select count(*) as pairs from ({m.DISTINCT})")
 def w_redundancy_smallest_key(spark, d):
-    return multipass.multipass_pairs(documents(spark, d), multipass.key_array(m.THREE)).agg(F.count("*").alias("pairs"))
+    return multipass.multipass_pairs(documents(spark, d), multipass.key_array(m.three())).agg(F.count("*").alias("pairs"))
 
 
 @query(LINK3)
 def w_link_documents_benchmark(spark, d):
-    return blocking.standard_link(documents(spark, d), m.benchmark(spark, d), m.PREFIX3, m.PREFIX3)
+    return blocking.standard_link(documents(spark, d), m.benchmark(spark, d), m.prefix3(), m.prefix3())
 
 
 @query("select c_custkey as left_id, s_suppkey as right_id from customer join supplier on c_nationkey = s_nationkey")
@@ -213,13 +213,13 @@ def w_pages_host(spark, d):
 @query(f"with k as (select conv_id * 1000 + turn as id, {K3} as k from conversations) select a.id as left_id, b.id as right_id from k a join k b on a.k = b.k and a.id < b.id")
 def w_conversations(spark, d):
     turns = load(spark, d, "conversations").withColumn("id", F.col("conv_id") * 1000 + F.col("turn"))
-    return blocking.standard_pairs(canonicalise(turns, "id", ["text"]), m.PREFIX3)
+    return blocking.standard_pairs(canonicalise(turns, "id", ["text"]), m.prefix3())
 
 
 def _count_blocks(table: str, id_col: str, attrs: list[str], key):
     def run(spark, d):
         ents = canonicalise(load(spark, d, table), id_col, attrs)
-        return balancing.split_pairs(ents, key, 8).agg(F.count("*").alias("pairs"), F.bit_xor(F.col("left_id") * 1000003 + F.col("right_id")).alias("checksum"))
+        return balancing.split_pairs(ents, key(), 8).agg(F.count("*").alias("pairs"), F.bit_xor(F.col("left_id") * 1000003 + F.col("right_id")).alias("checksum"))
 
     return run
 
@@ -228,9 +228,9 @@ def _count_sql(table: str, id_: str, key: str) -> str:
     return f"with k as (select {id_} as id, {key} as k from {table}) select count(*) as pairs, bit_xor(a.id * 1000003 + b.id) as checksum from k a join k b on a.k = b.k and a.id < b.id"
 
 
-query(_count_sql("part", "p_partkey", "substr(p_name, 1, 3)"), "w_part_blocks")(_count_blocks("part", "p_partkey", ["p_name"], keys.prefix("p_name", 3)))
+query(_count_sql("part", "p_partkey", "substr(p_name, 1, 3)"), "w_part_blocks")(_count_blocks("part", "p_partkey", ["p_name"], lambda: keys.prefix("p_name", 3)))
 query(_count_sql("orders", "o_orderkey", "substr(o_orderpriority, 1, 1) || strftime(o_orderdate, '%Y%m')"), "w_orders_blocks")(
-    _count_blocks("orders", "o_orderkey", ["o_orderpriority", "o_orderdate"], keys.attribute([F.substring("o_orderpriority", 1, 1), F.date_format("o_orderdate", "yyyyMM")]))
+    _count_blocks("orders", "o_orderkey", ["o_orderpriority", "o_orderdate"], lambda: keys.attribute([F.substring("o_orderpriority", 1, 1), F.date_format("o_orderdate", "yyyyMM")]))
 )
 query(_count_sql("(select l_orderkey * 8 + l_linenumber as id, * from lineitem)", "id", "l_partkey"), "w_lineitem_blocks")(
     lambda spark, d: balancing.split_pairs(
