@@ -11,6 +11,7 @@ from collections.abc import Sequence
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
+from spark_er.functions.similarity import ngram_set
 from spark_er.plans.registry import component
 
 SEPARATOR = "\x1f"
@@ -82,9 +83,8 @@ def token_keys(cols, pattern: str = r"\s+") -> Column:
 @component("key", "least_ngrams")
 def least_ngrams(cols, n: int = 4, k: int = 2) -> Column:
     """A set of keys: the k character n-grams of least hash (a small sketch of the text)."""
-    c = F.lower(F.coalesce(_many(cols)[0].cast("string"), F.lit("")))
-    grams = F.array_distinct(F.transform(F.sequence(F.lit(1), F.greatest(F.char_length(c) - n + 1, F.lit(1))), lambda i: c.substr(i, F.lit(n))))
-    ordered = F.array_sort(F.transform(F.filter(grams, lambda g: g != ""), lambda g: F.struct(F.xxhash64(g).alias("h"), g.alias("g"))))
+    grams = ngram_set(F.coalesce(_many(cols)[0].cast("string"), F.lit("")), n)
+    ordered = F.array_sort(F.transform(grams, lambda g: F.struct(F.xxhash64(g).alias("h"), g.alias("g"))))
     return F.transform(F.slice(ordered, 1, k), lambda x: x["g"])
 
 

@@ -5,7 +5,7 @@ import pytest
 from pyspark.sql import DataFrame
 
 from spark_er.sources.tables import TABLES
-from spark_er.workloads import methods, operators, scenarios, streams  # noqa: F401
+from spark_er.workloads import matchers, methods, operators, scenarios, streams  # noqa: F401
 
 SLOW = {"w_compare_runs", "w_scalability", "w_robustness", "m_learned_svm", "m_learned_logistic", "m_learned_forest", "m_feature_report", "w_learned"}
 
