@@ -3,7 +3,7 @@
 A pre-token is a run of non-blank characters with a word mark in front. Its count is the number of
 pieces on its best path: the piece scores' greatest sum, the fewest pieces among equals. Forward
 scores depend on the characters up to a point alone, so they are kept in the nodes of a trie:
-distinct pre-tokens of a partition are inserted in sorted order, each shared prefix is scored
+distinct pre-tokens of a partition are inserted as they come, each shared prefix is scored
 once, and the terminal node stores the pre-token's count. Texts then add up the stored counts.
 
 Pieces are those of a public vocabulary file; a piece's score is minus the log of its rank
@@ -22,85 +22,126 @@ from __future__ import annotations
 
 import math
 from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Collection, Iterator
 from functools import cache
+from operator import mul
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from spark_er.llm.arrow import text_batches, values
+
 MARK = "▁"
 
 
 class Unigram:
-    """Pieces with scores; the forward recursion over the last ``longest`` positions."""
+    """Pieces with scores, as an automaton that follows a text and knows the pieces that end at each character.
+
+    A state stands for the longest suffix read that begins some piece; ``ending[state]`` lists
+    (length, score) of the pieces that end there.
+    """
 
     def __init__(self, pieces: dict[str, float], unknown: float) -> None:
         self.pieces, self.unknown = pieces, unknown
-        self.longest = max(map(len, pieces), default=1)
-        self.ends: dict[str, int] = {}
-        for p in pieces:  # the longest piece that ends with a character
-            self.ends[p[-1]] = max(self.ends.get(p[-1], 0), len(p))
-
-    def extend(self, word: str, at: int, best: list[tuple[float, int]]) -> tuple[float, int]:
-        """Best (score, minus pieces) of word[: at + 1], given those of all shorter prefixes."""
-        reach = self.ends.get(word[at], 0)
+        self.next: list[dict[str, int]] = [{}]
+        self.ending: list[list[tuple[int, float]]] = [[]]
+        self.fall = [0]
+        for piece, score in pieces.items():
+            at = 0
+            for c in piece:
+                to = self.next[at].get(c)
+                if to is None:
+                    to = self.next[at][c] = len(self.next)
+                    self.next.append({})
+                    self.ending.append([])
+                    self.fall.append(0)
+                at = to
+            self.ending[at].append((len(piece), score))
+        layer = list(self.next[0].values())
+        while layer:
+            below = []
+            for at in layer:
+                for c, to in self.next[at].items():
+                    self.fall[to] = self.step(self.fall[at], c)
+                    self.ending[to] += self.ending[self.fall[to]]
+                    below.append(to)
+            layer = below
+
+    def step(self, state: int, c: str) -> int:
+        while True:
+            to = self.next[state].get(c)
+            if to is not None:
+                return to
+            if not state:
+                return 0
+            state = self.fall[state]
+
+    def extend(self, c: str, state: int, best: list[tuple[float, int]]) -> tuple[float, int]:
+        """Best (score, minus pieces) up to character c, given those of all shorter prefixes and the state after c."""
         found = None
-        for n in range(1, min(reach, at + 1) + 1):
-            s = self.pieces.get(word[at + 1 - n : at + 1])
-            if s is not None:
-                score, pieces = best[at + 1 - n]
-                now = (score + s, pieces - 1)
-                if found is None or now > found:
-                    found = now
-        if found is None or word[at] not in self.pieces:
-            size = len(word[at].encode("utf-8", "surrogatepass"))
-            score, pieces = best[at]
+        for n, s in self.ending[state]:
+            score, pieces = best[-n]
+            now = (score + s, pieces - 1)
+            if found is None or now > found:
+                found = now
+        if c not in self.pieces:
+            size = len(c.encode("utf-8", "surrogatepass"))
+            score, pieces = best[-1]
             now = (score + size * self.unknown, pieces - size)
             if found is None or now > found:
                 found = now
         return found
 
     def count(self, word: str) -> int:
-        """Plain forward pass; what the trie must agree with."""
-        best = [(0.0, 0)]
-        for at in range(len(word)):
-            best.append(self.extend(word, at, best))
+        """Forward pass over one word alone; what the trie must agree with."""
+        best, state = [(0.0, 0)], 0
+        for c in word:
+            state = self.step(state, c)
+            best.append(self.extend(c, state, best))
         return -best[-1][1]
 
 
 class CountingTrie:
-    """Node: [children, forward score, terminal count or -1]."""
+    """Pre-tokens with shared prefixes. A node has children, its forward score and its automaton state."""
 
     def __init__(self, model: Unigram, nodes: int, long_word: int) -> None:
         self.model, self.most, self.long_word = model, nodes, long_word
         self.clear()
 
     def clear(self) -> None:
-        self.top: list = [{}, (0.0, 0), 0]
-        self.size = 1
+        start = self.model.step(0, MARK)
+        zero = (0.0, 0)
+        self.children: list[dict[str, int]] = [{}]
+        self.score = [self.model.extend(MARK, start, [zero])]
+        self.state = [start]
+        self.first = [zero, self.score[0]]
         self.terminal: dict[str, int] = {}
 
     def add(self, words: list[str]) -> None:
-        """Insert new words; only the part below the longest known prefix is scored."""
-        for w in sorted(words):
+        """Insert new words; only what lies below the longest known prefix is scored."""
+        model, children, scores, states = self.model, self.children, self.score, self.state
+        for w in words:
             if len(w) > self.long_word:
-                self.terminal[w] = self.model.count(w)
-                self.size += 1
+                self.terminal[w] = model.count(MARK + w)
                 continue
-            node, best = self.top, [self.top[1]]
-            for at, c in enumerate(w):
-                child = node[0].get(c)
+            node, best = 0, self.first.copy()
+            for c in w:
+                child = children[node].get(c)
                 if child is None:
-                    child = node[0][c] = [{}, self.model.extend(w, at, best), -1]
-                    self.size += 1
-                best.append(child[1])
+                    state = model.step(states[node], c)
+                    child = children[node][c] = len(children)
+                    children.append({})
+                    states.append(state)
+                    scores.append(model.extend(c, state, best))
+                best.append(scores[child])
                 node = child
-            node[2] = self.terminal[w] = -node[1][1]
+            self.terminal[w] = -scores[node][1]
 
-    def counts(self, words: set[str]) -> dict[str, int]:
+    def counts(self, words: Collection[str]) -> dict[str, int]:
+        """Counts of at least these words."""
         fresh = [w for w in words if w not in self.terminal]
-        if self.size + sum(map(len, fresh)) > self.most:
+        if len(self.children) + sum(map(len, fresh)) > self.most:
             self.clear()
             fresh = list(words)
         self.add(fresh)
@@ -125,11 +166,11 @@ def _count(path: str | None, nodes: int, long_word: int):
         trie = CountingTrie(vocabulary(path), nodes, long_word)
         for b in batches:
             n_words, n_tokens, distinct = [], [], []
-            for text in b.column(b.num_columns - 1).to_pylist():
+            for text in values(b.column(b.num_columns - 1)):
                 words = Counter((text or "").split())
-                known = trie.counts({MARK + w for w in words})
+                known = trie.counts(words)
                 n_words.append(words.total())
-                n_tokens.append(sum(n * known[MARK + w] for w, n in words.items()))
+                n_tokens.append(sum(map(mul, words.values(), map(known.__getitem__, words))))
                 distinct.append(len(words))
             cols = [b.column(i) for i in range(b.num_columns - 1)]
             yield pa.RecordBatch.from_arrays([*cols, *(pa.array(x, pa.int64()) for x in (n_words, distinct, n_tokens))], names=[*b.schema.names[:-1], "n_words", "n_distinct", "n_tokens"])
@@ -139,5 +180,6 @@ def _count(path: str | None, nodes: int, long_word: int):
 
 def count_tokens(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", vocabulary_path: str | None = None, trie_nodes: int = 1_000_000, long_word: int = 64) -> DataFrame:
     """``doc_id, n_words, n_distinct, n_tokens``, one row per row of ``docs``."""
+    text_batches(docs.sparkSession)
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     return rows.mapInArrow(_count(vocabulary_path, trie_nodes, long_word), "doc_id long, n_words long, n_distinct long, n_tokens long")
