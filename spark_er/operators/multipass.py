@@ -16,13 +16,18 @@ from pyspark.sql import functions as F
 from spark_er.plans.registry import component
 
 
+def _tag(number: int):
+    # a function of one argument: transform() takes a second one for the element's place
+    return lambda v: F.struct(F.lit(number).alias("pass"), v.alias("key"))
+
+
 def key_array(keys: Sequence[Column], *, shared_namespace: bool = False, sets: bool = False) -> Column:
     """Sorted distinct keys. Unless the namespace is shared, equal texts of two passes are two keys.
 
     With ``sets`` each of ``keys`` is itself an array of keys.
     """
     if sets:
-        flat = [k if shared_namespace else F.transform(k, lambda v, p=p: F.struct(F.lit(p).alias("pass"), v.alias("key"))) for p, k in enumerate(keys)]
+        flat = [k if shared_namespace else F.transform(k, _tag(p)) for p, k in enumerate(keys)]
         whole = F.flatten(F.array(*flat))
     else:
         whole = F.array(*(k if shared_namespace else F.when(k.isNotNull(), F.struct(F.lit(p).alias("pass"), k.alias("key"))) for p, k in enumerate(keys)))

@@ -78,7 +78,11 @@ def sn_sql(window: int, bucket: int | None = None) -> str:
 GRAM_SQL = "g as (select doc_id as id, case when length(t) = 0 then [] when length(t) <= 3 then [t] else list_distinct(list_transform(range(1, length(t) - 1), lambda i: substr(t, i, 3))) end as g, k from (select doc_id, lower(substr(text, 1, 2000)) as t, {key} as k from documents))"
 INTER = "len(list_intersect(a.g, b.g))"
 JACCARD = f"({INTER} / (len(a.g) + len(b.g) - {INTER}))"
-REFERENCE = f"ref as (select a.id as left_id, b.id as right_id from g a join g b on a.id < b.id and least(len(a.g), len(b.g)) > 0.8 * greatest(len(a.g), len(b.g)) and {JACCARD} > 0.8)"
+REFERENCE = (
+    "n as (select id, len(g) as s from g), u as (select id, s, hash(unnest(g)) as t from g join n using (id)), "
+    "o as (select a.id as l, b.id as r, count(*) as c, any_value(a.s + b.s) as z from u a join u b on a.t = b.t and a.id < b.id and a.s > 0.8 * b.s and b.s > 0.8 * a.s group by 1, 2), "
+    "ref as (select l as left_id, r as right_id from o where c / (z - c) > 0.8)"
+)
 
 
 # --- blocking -------------------------------------------------------------------------------------------------

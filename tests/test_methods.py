@@ -88,6 +88,13 @@ def test_each_pair_once_in_shared_namespace(spark):
     assert len(pairs_of(multipass.multipass_pairs(rows, keys, redundancy="none"))) == 5
 
 
+def test_sets_of_keys_do_not_depend_on_places(spark):
+    rows = spark.createDataFrame([(1, ["b"]), (2, ["a", "b"]), (3, ["c", "a"])], "eid long, ks array<string>")
+    for shared in (True, False):
+        keys = multipass.key_array([F.col("ks")], shared_namespace=shared, sets=True)
+        assert pairs_of(multipass.multipass_pairs(rows, keys)) == [(1, 2), (2, 3)]
+
+
 @pytest.mark.parametrize("sizes,r", [([8, 7, 6, 5, 4], 2), ([3, 3, 2, 2, 2], 2), ([9, 1, 1, 1], 3), ([5], 4), ([], 2)])
 def test_greedy_bound(sizes, r):
     placed = balancing.greedy(sizes, r)
