@@ -74,17 +74,20 @@ def blocks_of(print_: Column, radius: int) -> Column:
     return F.array(*out)
 
 
-def weighted_jaccard(a: Column, b: Column) -> Column:
-    """Of two arrays of (hash, weight): repeated shingles count as often as they stand there."""
+def bag_of(weighted: Column) -> Column:
+    """Distinct shingles, each with its weight times its count."""
+    keys = F.array_distinct(F.transform(weighted, lambda s: s["h"]))
+    return F.transform(keys, lambda h: F.struct(h.alias("h"), F.aggregate(weighted, F.lit(0).cast("long"), lambda acc, s: acc + F.when(s["h"] == h, s["w"]).otherwise(0)).alias("w")))
 
-    def bag(x: Column) -> Column:
-        keys = F.array_distinct(F.transform(x, lambda s: s["h"]))
-        return F.transform(keys, lambda h: F.struct(h.alias("h"), F.aggregate(x, F.lit(0).cast("long"), lambda acc, s: acc + F.when(s["h"] == h, s["w"]).otherwise(0)).alias("w")))
 
-    total = lambda x: F.aggregate(x, F.lit(0).cast("long"), lambda acc, s: acc + s["w"])
-    mine, other = bag(a), bag(b)
-    both = F.aggregate(mine, F.lit(0).cast("long"), lambda acc, s: acc + F.aggregate(other, F.lit(0).cast("long"), lambda acc2, o: acc2 + F.when(o["h"] == s["h"], F.least(o["w"], s["w"])).otherwise(0)))
-    return both / (total(a) + total(b) - both)
+def total_weight(weighted: Column) -> Column:
+    return F.aggregate(weighted, F.lit(0).cast("long"), lambda acc, s: acc + s["w"])
+
+
+def common_weight(a: Column, b: Column) -> Column:
+    """Weight that two bags share: for each shingle the lesser of both."""
+    least = lambda s: F.aggregate(b, F.lit(0).cast("long"), lambda acc, o: acc + F.when(o["h"] == s["h"], F.least(o["w"], s["w"])).otherwise(0))
+    return F.aggregate(a, F.lit(0).cast("long"), lambda acc, s: acc + least(s))
 
 
 def contaminated_windows(
@@ -97,7 +100,8 @@ def contaminated_windows(
         raise ValueError("no session")
     bench = items.select(F.col(item_id).alias("item_id"), words_of(F.col(item_text)).alias("words")).where(F.size("words") >= shingle)
     bench = bench.select("item_id", F.size("words").alias("n_words"), _weighted(F.col("words"), shingle).alias("weighted"), "words")
-    bench = staged(bench.withColumn("print", simhash(F.col("weighted"))), "items")
+    bench = bench.select("item_id", "n_words", "words", bag_of(F.col("weighted")).alias("item_bag"), total_weight(F.col("weighted")).alias("item_total"), simhash(F.col("weighted")).alias("item_print"))
+    bench = staged(bench, "items")
     grams = bench.select("item_id", "n_words", F.posexplode(_tuples(F.col("words"), shingle)).alias("i", "g")).where(F.col(f"g.w{shingle - 1}").isNotNull())
     grams = staged(grams.select(F.xxhash64(*(F.col(f"g.w{k}") for k in range(shingle))).alias("h"), "item_id", "n_words", "i"), "item-shingles")
     held = small(grams, broadcast_rows)
@@ -116,15 +120,16 @@ def contaminated_windows(
 
     # equal windows (copies of one passage) are fingerprinted and compared once
     texts = window.select("window", "n_words").distinct().withColumn("weighted", _weighted(F.col("window"), shingle)).where(F.size("weighted") > 0)
-    prints = staged(texts.withColumn("print", simhash(F.col("weighted"))), "prints")
-    index = bench.select("item_id", "n_words", F.col("weighted").alias("item_weighted"), F.col("print").alias("item_print"), F.explode(blocks_of(F.col("print"), radius)).alias("b"))
-    probe = prints.select("window", "n_words", "weighted", "print", F.explode(blocks_of(F.col("print"), radius)).alias("b"))
+    # bags are written out once: inside the pairs' expressions they would be made again for every pair
+    prints = staged(texts.select("window", "n_words", bag_of(F.col("weighted")).alias("bag"), total_weight(F.col("weighted")).alias("total"), simhash(F.col("weighted")).alias("print")), "prints")
+    index = bench.select("item_id", "n_words", "item_bag", "item_total", "item_print", F.explode(blocks_of(F.col("item_print"), radius)).alias("b"))
+    probe = prints.select("window", "n_words", "bag", "total", "print", F.explode(blocks_of(F.col("print"), radius)).alias("b"))
     distance = F.bit_count(F.col("print").bitwiseXOR(F.col("item_print")))
     # a pair is kept in the first block that both agree on, so it is compared once
     agree = F.array_position(F.zip_with(blocks_of(F.col("print"), radius), blocks_of(F.col("item_print"), radius), lambda x, y: x["bits"] == y["bits"]), True) - 1
     near = probe.join(small(index, broadcast_rows // 10), ["n_words", "b"]).where((distance <= radius) & (agree == F.col("b.block")))
-    scored = near.select("window", "n_words", "item_id", distance.alias("distance"), weighted_jaccard(F.col("weighted"), F.col("item_weighted")).alias("similarity"))
-    scored = staged(scored.where(F.col("similarity") >= similarity), "scored")
+    both = near.select("window", "n_words", "item_id", distance.alias("distance"), (F.col("total") + F.col("item_total")).alias("sum"), common_weight(F.col("bag"), F.col("item_bag")).alias("both"))
+    scored = staged(both, "compared").withColumn("similarity", F.col("both") / (F.col("sum") - F.col("both"))).where(F.col("similarity") >= similarity)
     best = F.min(F.struct((-F.col("similarity")).alias("s"), F.col("start_word").alias("start"), F.col("n_words").alias("n"), F.col("distance").alias("d"))).alias("best")
     pairs = window.join(small(scored, broadcast_rows // 10), ["window", "n_words"]).groupBy("doc_id", "item_id").agg(best)
     return pairs.select("doc_id", "item_id", F.col("best.start").alias("start_word"), F.col("best.n").alias("n_words"), F.col("best.d").alias("distance"), (-F.col("best.s")).alias("similarity"))
