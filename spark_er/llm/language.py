@@ -7,7 +7,7 @@ profile lacks cost ``profile_size``. The language with the least distance is pre
 the score is one minus that distance over the greatest possible.
 
 Training takes at most ``sample_per_language`` labelled documents of each language, those with
-the least hash of their id: a bounded sample, the same at every run. Everything else reads all
+the least hash slot of their id: a bounded sample, the same at every run. Everything else reads all
 documents, whole. Profiles are languages x profile_size rows and go with the task.
 
 Defined results: a text that is null or has no letter is ``und`` with score 0, as is
@@ -22,16 +22,16 @@ from collections.abc import Iterator
 from functools import cache
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from spark_er.llm.arrow import text_batches, values
 from spark_er.llm.staging import small, staged
 
 UNDETERMINED = "und"
 BITS = 21
-CHUNK = 1 << 22
+HASH_SLOTS = 4096
 
 
 @cache
@@ -73,7 +73,7 @@ def top_ranked(codes: np.ndarray, counts: np.ndarray, size: int) -> np.ndarray:
 def _training_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     held: dict[str, dict[int, int]] = {}
     for b in batches:
-        for lang, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
+        for lang, text in zip(b.column(0).to_pylist(), values(b.column(1))):
             mine = held.setdefault(lang, {})
             codes, counts = ngram_counts(text)
             for k, n in zip(codes.tolist(), counts.tolist()):
@@ -84,8 +84,15 @@ def _training_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBat
 
 def learn_profiles(labelled: DataFrame, *, sample_per_language: int = 1000, profile_size: int = 300) -> dict[str, list[int]]:
     """Profiles from ``labelled`` (doc_id, text, lang; lang not null)."""
-    first = Window.partitionBy("lang").orderBy(F.xxhash64("doc_id"), "doc_id")
-    chosen = labelled.select("doc_id", "lang").withColumn("at", F.row_number().over(first)).where(F.col("at") <= sample_per_language).drop("at").distinct()
+    text_batches(labelled.sparkSession)
+    # where a language's sample ends is read off a histogram of hashes, so no task sorts a whole language
+    slot = F.pmod(F.xxhash64("doc_id"), F.lit(HASH_SLOTS))
+    counts = labelled.groupBy("lang", slot.alias("slot")).agg(F.count("*").alias("n"))
+    before = F.sum("n").over(Window.partitionBy("lang").orderBy("slot").rowsBetween(Window.unboundedPreceding, -1))
+    last = counts.withColumn("before", F.coalesce(before, F.lit(0))).where(F.col("before") < sample_per_language).groupBy("lang").agg(F.max("slot").alias("last"))
+    near = labelled.select("doc_id", "lang", slot.alias("slot")).join(small(staged(last, "language-slots"), 100_000), "lang").where("slot <= last")
+    first = Window.partitionBy("lang").orderBy("slot", F.xxhash64("doc_id"), "doc_id")
+    chosen = near.withColumn("at", F.row_number().over(first)).where(F.col("at") <= sample_per_language).select("doc_id", "lang").distinct()
     chosen = staged(chosen, "language-sample")
     texts = labelled.join(small(chosen, 1_000_000), ["doc_id", "lang"]).select("lang", "text")
     counted = texts.mapInArrow(_training_counts, "lang string, code long, n long").groupBy("lang", "code").agg(F.sum("n").alias("n"))
@@ -123,7 +130,7 @@ def _predict(profiles: dict[str, list[int]], size: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = RankOrder(profiles, size)
         for b in batches:
-            said = [model.predict(t) for t in b.column(b.num_columns - 1).to_pylist()]
+            said = [model.predict(t) for t in values(b.column(b.num_columns - 1))]
             cols = [b.column(i) for i in range(b.num_columns - 1)]
             yield pa.RecordBatch.from_arrays([*cols, pa.array([s[0] for s in said], pa.string()), pa.array([s[1] for s in said], pa.float64())], names=[*b.schema.names[:-1], "lang_pred", "score"])
 
@@ -154,11 +161,11 @@ def keep_identified(
     labelled = rows.where(F.col("lang").isNotNull() & ~held_out(F.col("doc_id")))
     profiles = learn_profiles(labelled, sample_per_language=sample_per_language, profile_size=profile_size)
 
-    @F.pandas_udf("boolean")
-    def known(text: pd.Series) -> pd.Series:
+    @F.arrow_udf("boolean")
+    def known(text: pa.Array) -> pa.Array:
         model = RankOrder(profiles, profile_size)
-        said = [model.predict(t) for t in text]
-        return pd.Series([lang != UNDETERMINED and score >= min_score for lang, score in said], dtype=bool)
+        said = (model.predict(t) for t in values(text))
+        return pa.array([lang != UNDETERMINED and score >= min_score for lang, score in said], pa.bool_())
 
     if not profiles:  # nothing was learned, so only a text without letters can be told
         return docs.where(F.coalesce(F.col(text_col).cast("string"), F.lit("")).rlike(r"\p{L}"))
