@@ -46,10 +46,11 @@ import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from spark_er.llm.arrow import slices, text_batches, values
 from spark_er.llm.staging import small, staged
 
 LOWER = bytes.maketrans(bytes(range(65, 91)), bytes(range(97, 123)))
-CACHE_WORDS = 400_000
+CACHE_WORDS = 150_000
 MULTIPLIER = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -98,9 +99,9 @@ def routing(n: int, t: Fraction, spare: float) -> tuple[int, int]:
 def _encode(words: int, t: Fraction, spare: float):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known: dict[bytes, int] = {}
-        for b in batches:
+        for b in slices(batches, 2000):
             sizes, digests, heads, ends, drops = [], [], [], [0], []
-            for text in b.column(1).to_pylist():
+            for text in values(b.column(1)):
                 u = shingle_set(text, words, known)
                 n = len(u)
                 sizes.append(n)
@@ -129,8 +130,8 @@ def _encode(words: int, t: Fraction, spare: float):
 def _sets(words: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known: dict[bytes, int] = {}
-        for b in batches:
-            out = [shingle_set(x, words, known).tobytes() for x in b.column(1).to_pylist()]
+        for b in slices(batches, 500):
+            out = [shingle_set(x, words, known).tobytes() for x in values(b.column(1))]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(out, pa.binary())], names=["rep", "elements"])
 
     return run
@@ -326,6 +327,7 @@ def jaccard_components(
     broadcast_rows: int = 200_000,
 ) -> DataFrame:
     """``doc_id, n_shingles, component_id``, one row per row of ``docs``."""
+    text_batches(docs.sparkSession)
     t = Fraction(threshold)
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     coded = staged(texts.mapInArrow(_encode(words, t, spare), "doc_id long, n_shingles long, digest binary, head array<long>, may_drop long"), "shingles")

@@ -24,6 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from spark_er.llm.arrow import text_batches, values
 from spark_er.llm.staging import small, staged
 from spark_er.llm.tokens import byte_bpe
 
@@ -35,7 +36,7 @@ def _pieces(capacity: int, separator: int, path: str | None, keep_ids: bool):
         bpe = byte_bpe(path)
         for b in batches:
             doc, piece, start, length, crc, kept = [], [], [], [], [], []
-            for i, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
+            for i, text in zip(b.column(0).to_pylist(), values(b.column(1))):
                 ids = np.append(bpe.ids(text or ""), np.uint32(separator)).astype("<u4")
                 at, n = 0, len(ids)
                 end = n % capacity or capacity
@@ -70,6 +71,7 @@ def token_pieces(
     Only longer documents are cut; all pieces but the first are then full. With
     ``keep_ids`` the ids come along as an array.
     """
+    text_batches(docs.sparkSession)
     texts = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
     return texts.mapInArrow(_pieces(capacity, separator, tokenizer, keep_ids), PIECES + (", ids array<int>" if keep_ids else ""))
 

@@ -29,12 +29,12 @@ import re
 from collections import Counter
 from collections.abc import Iterator
 
-import pandas as pd
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from spark_er.llm.arrow import slices, text_batches, values
 from spark_er.llm.staging import staged
 
 KINDS = ("email", "ip", "card", "phone")
@@ -47,7 +47,7 @@ PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 WORD = re.compile(r"[^\W_]+")
 DIGIT = re.compile(r"[0-9]")
 DOUBLED = (0, 2, 4, 6, 8, 1, 3, 5, 7, 9)
-FLUSH = 200_000
+FLUSH = 100_000
 
 
 def luhn(digits: str) -> bool:
@@ -115,7 +115,7 @@ def _statistics(window: int):
         seen: Counter = Counter()
         words: Counter = Counter()
         for b in batches:
-            for text in b.column(0).to_pylist():
+            for text in values(b.column(0)):
                 seen[None, None, None] += 1
                 if not text:
                     continue
@@ -162,6 +162,7 @@ def disclosing_terms(
 
     ``texts`` has one column, text.
     """
+    text_batches(texts.sparkSession)
     rows = texts.mapInArrow(_statistics(window), STATS).groupBy("term", "entity", "context").agg(F.sum("n").alias("n"))
     rows = staged(rows, "terms")
     total = rows.where("term is null and entity is null").agg(F.sum("n").alias("total"))
@@ -201,11 +202,11 @@ def _spans(terms: frozenset[str], with_text: bool):
     """Input columns: doc_id, text and, for the joined path, the row's own disclosing terms."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
+        for b in slices(batches, 2000):
             own = b.column(2).to_pylist() if b.num_columns > 2 else None
             counts: list[list[int]] = [[], [], [], []]
             digest, all_spans, n_term, clean = [], [], [], []
-            for i, text in enumerate(b.column(1).to_pylist()):
+            for i, text in enumerate(values(b.column(1))):
                 text = text or ""
                 spans = base_spans(text)
                 kinds = Counter(s[0] for s in spans)
@@ -229,8 +230,8 @@ def _spans(terms: frozenset[str], with_text: bool):
 
 
 def _words_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for b in batches:
-        found = [sorted(set(WORD.findall((t or "").lower()))) for t in b.column(1).to_pylist()]
+    for b in slices(batches, 500):
+        found = [sorted(set(WORD.findall((t or "").lower()))) for t in values(b.column(1))]
         yield pa.RecordBatch.from_arrays([b.column(0), pa.array(found, pa.list_(pa.string()))], names=["doc_id", "words"])
 
 
@@ -272,13 +273,13 @@ def sanitise(docs: DataFrame, *, text_col: str = "text", length_col: str | None
             spans += [("term", *m.span()) for m in WORD.finditer(value) if m[0].lower() in own and not any(x <= m.start() < y for x, y in hidden)]
         return sanitised(value, spans) if spans else value
 
-    @F.pandas_udf("string")
-    def shipped(values: pd.Series) -> pd.Series:
-        return pd.Series([clean(v, flagged) for v in values], dtype=object)
+    @F.arrow_udf("string")
+    def shipped(texts: pa.Array) -> pa.Array:
+        return pa.array((clean(v, flagged) for v in values(texts)), pa.string())
 
-    @F.pandas_udf("string")
-    def joined(values: pd.Series, own: pd.Series) -> pd.Series:
-        return pd.Series([clean(v, frozenset(o if o is not None else ())) for v, o in zip(values, own)], dtype=object)
+    @F.arrow_udf("string")
+    def joined(texts: pa.Array, own: pa.Array) -> pa.Array:
+        return pa.array((clean(v, frozenset(o or ())) for v, o in zip(values(texts), values(own))), pa.string())
 
     if len(few) <= shipped_terms:
         out = docs.withColumn("__clean", shipped(text))

@@ -3,8 +3,9 @@
 from __future__ import annotations
 
 import base64
+import json
 import os
-from functools import cache
+from functools import cache, cached_property
 
 import numpy as np
 import regex
@@ -24,10 +25,9 @@ class ByteBpe:
     """
 
     def __init__(self, path: str, ranks: str | None, pattern: str) -> None:
-        from tokenizers import Tokenizer
-
-        self.tokenizer = Tokenizer.from_file(path)
-        self.special = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
+        self.path = path
+        with open(path) as f:
+            self.special = [t["content"] for t in json.load(f)["added_tokens"]]
         self.encoder = None
         if ranks:
             import tiktoken
@@ -36,6 +36,13 @@ class ByteBpe:
                 held = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
             self.encoder = tiktoken.Encoding("ranks", pat_str=pattern, mergeable_ranks=held, special_tokens={})
 
+    @cached_property
+    def tokenizer(self):
+        """Loaded for the first unusual text: most workers never hold it."""
+        from tokenizers import Tokenizer
+
+        return Tokenizer.from_file(self.path)
+
     def ids(self, text: str) -> np.ndarray:
         if not text:
             return np.empty(0, np.uint32)
