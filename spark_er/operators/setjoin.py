@@ -15,7 +15,10 @@ from spark_er.sources.shared import staged
 
 def similar_pairs(ents: DataFrame, elements: Column, threshold: float) -> DataFrame:
     """``left_id, right_id, similarity`` of all pairs with Jaccard above the threshold (empty sets match nothing)."""
-    sets = staged(ents.select("eid", elements.alias("elements")).where(F.size("elements") > 0), "sets")
+    # 64-bit hashes of the elements: long arrays intersect far faster than strings
+    hashed = F.array_distinct(F.transform(elements, lambda e: F.xxhash64(e)))
+    # filtered after it is written: a filter above the expression would evaluate it twice
+    sets = staged(ents.select("eid", hashed.alias("elements")), "sets").where(F.size("elements") > 0)
     flat = sets.select("eid", F.size("elements").alias("n"), F.explode("elements").alias("element"))
     df = flat.groupBy("element").agg(F.count("*").alias("df"))
     at = F.row_number().over(Window.partitionBy("eid").orderBy("df", "element"))
