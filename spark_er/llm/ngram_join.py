@@ -48,6 +48,7 @@ from pyspark.sql import functions as F
 
 from spark_er.llm.arrow import slices, text_batches, values
 from spark_er.llm.staging import small, staged
+from spark_er.operators.components import connected_components
 
 LOWER = bytes.maketrans(bytes(range(65, 91)), bytes(range(97, 123)))
 CACHE_WORDS = 150_000
@@ -287,31 +288,10 @@ def _joined(rows: DataFrame, t: Fraction, bin_rows: int) -> DataFrame:
     return binned.groupBy("bin").applyInPandas(_link_task(t), LINKS)
 
 
-def components(vertices: DataFrame, edges: DataFrame, tag: str = "components") -> DataFrame:
-    """Least reachable vertex of each vertex: ``id`` -> ``(id, label)``.
-
-    Large-star and small-star rounds on edges alone; each round is two partial
-    aggregations, and the number of rounds grows with the logarithm of the diameter.
-    A round's edges are written to the shared folder; the driver sees one count per
-    round. ``edges`` has columns a, b.
-    """
-    e = staged(edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), tag)
-    before = None
-    while True:
-        # large star: neighbours above u are tied to the least neighbour of u
-        both = e.select("a", "b").union(e.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        low = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
-        large = both.join(low, "a").where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b"))
-        # small star: u and its lower neighbours are tied to the least of them
-        least = large.groupBy("a").agg(F.min("b").alias("m"))
-        tied = large.join(least, "a").select(F.explode(F.array(F.struct("a", F.col("m").alias("b")), F.struct(F.col("b").alias("a"), F.col("m").alias("b")))).alias("x"))
-        e = staged(tied.select("x.a", "x.b").where("a <> b").distinct(), tag)
-        now = e.agg(F.count("*"), F.bit_xor(F.xxhash64("a", "b"))).first()
-        if tuple(now) == before:
-            break
-        before = tuple(now)
-    labels = e.groupBy("a").agg(F.min("b").alias("label")).withColumnRenamed("a", "id")
-    return vertices.join(labels, "id", "left").select("id", F.coalesce("label", "id").alias("label"))
+def components(vertices: DataFrame, edges: DataFrame) -> DataFrame:
+    """``id, label``: the least reachable vertex of each vertex (column id); edges have columns a, b."""
+    found = connected_components(edges.select(F.col("a").alias("left_id"), F.col("b").alias("right_id")))
+    return vertices.join(found.withColumnRenamed("eid", "id"), "id", "left").select("id", F.coalesce("component", "id").alias("label"))
 
 
 def jaccard_components(

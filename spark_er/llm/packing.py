@@ -117,7 +117,7 @@ def best_fit(histogram: dict[int, int], capacity: int) -> list[Run]:
     return done
 
 
-def improve(bins: list[list[int]], capacity: int, rounds: int = 10_000) -> list[list[int]]:
+def improve(bins: list[list[int]], capacity: int, rounds: int = 500) -> list[list[int]]:
     """Local search on single bins: each step raises the sum of squared fills.
 
     The emptiest bin gives pieces to fuller ones: a plain move, else two of its
@@ -136,25 +136,27 @@ def improve(bins: list[list[int]], capacity: int, rounds: int = 10_000) -> list[
 
 def _step(source: list[int], others: list[list[int]], capacity: int) -> bool:
     fill = sum(source)
+    # equal pieces are alike; a bin of distinct lengths has few of them (63 of 2048)
+    kinds = sorted(set(source), reverse=True)
+    pairs = [(a, b) for k, a in enumerate(kinds) for b in [0, *kinds[k + (source.count(a) < 2) :]]]
     for other in others:
         room = capacity - sum(other)
         if not room or sum(other) < fill:
             continue
-        for give in source:  # falling: the largest that fits
+        for give in kinds:  # falling: the largest that fits
             if give <= room:
                 source.remove(give)
                 insort(other, give, key=lambda v: -v)
                 return True
         best = None
         held = sorted(set(other))
-        for k, a in enumerate(source):
-            for b in [0, *source[k + 1 :]]:
-                # the piece to take back: the least that still lets a + b in
-                at = bisect_left(held, max(a + b - room, 1))
-                if at < len(held) and held[at] < a + b:
-                    gain = a + b - held[at]
-                    if best is None or gain > best[0]:
-                        best = gain, a, b, held[at]
+        for a, b in pairs:
+            # the piece to take back: the least that still lets a + b in
+            at = bisect_left(held, max(a + b - room, 1))
+            if at < len(held) and held[at] < a + b:
+                gain = a + b - held[at]
+                if best is None or gain > best[0]:
+                    best = gain, a, b, held[at]
         if best:
             _, a, b, back = best
             for v in (a, b):
@@ -170,7 +172,8 @@ def _step(source: list[int], others: list[list[int]], capacity: int) -> bool:
 def plan_packing(histogram: dict[int, int], capacity: int, search_bins: int = 256) -> list[Run]:
     """Runs of equal bins that hold every piece of the histogram.
 
-    ``search_bins`` bounds how many of the least full bins the local search takes.
+    ``search_bins`` bounds how many of the least full bins the local search takes; all other bins stay as best
+    fit made them.
     """
     runs = best_fit(histogram, capacity)
     total = sum(k * n for k, n in histogram.items())

@@ -1,59 +1,5 @@
 """Tables written between the passes of an operator, and size-checked broadcasts."""
 
-from __future__ import annotations
+from spark_er.sources.shared import shared_dir, small, staged
 
-import atexit
-import tempfile
-import uuid
-
-from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share.
-
-    It is the session's ``spark.checkpoint.dir``. Only where that is unset (a
-    local test session) a temporary folder is made and registered.
-    """
-    path = spark.conf.get("spark.checkpoint.dir", None)
-    if not path:
-        held = spark.sparkContext.getCheckpointDir()
-        if held is None:
-            spark.sparkContext.setCheckpointDir("file://" + tempfile.mkdtemp(prefix="spark-shared-"))
-            held = spark.sparkContext.getCheckpointDir()
-        path = held
-    return path.rstrip("/")
-
-
-def staged(df: DataFrame, tag: str) -> DataFrame:
-    """Write ``df`` as Parquet to the shared folder and read it back.
-
-    Cuts the lineage, so later passes see one fixed set of rows and a lost
-    executor costs no more than a re-read.
-    """
-    spark = df.sparkSession
-    path = f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    _forget_at_exit(spark, path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
-def _forget_at_exit(spark: SparkSession, path: str) -> None:
-    def drop() -> None:
-        try:
-            where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
-            where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
-        except Exception:  # the session may already be gone
-            pass
-
-    atexit.register(drop)
-
-
-def small(df: DataFrame, rows: int) -> DataFrame:
-    """``df`` with a broadcast hint if a count proves it has at most ``rows`` rows.
-
-    Beyond that Spark plans an ordinary shuffle join, with the same result.
-    """
-    held = df.limit(rows + 1).count()
-    return F.broadcast(df) if held <= rows else df
+__all__ = ["shared_dir", "small", "staged"]
