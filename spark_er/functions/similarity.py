@@ -60,8 +60,11 @@ def set_similarity(a: Column, b: Column, sim: str) -> Column:
 
 @component("matcher", "ngram")
 def ngram(n: int = 3, sim: str = "jaccard", pad: bool = False, limit: int | None = None) -> Metric:
-    """Sets of character n-grams by Jaccard, Dice, overlap or cosine."""
-    return Metric(lambda c: ngram_set(c, n, pad, limit), lambda a, b: set_similarity(a, b, sim))
+    """Sets of character n-grams by Jaccard, Dice, overlap or cosine.
+
+    Features are 64-bit hashes of the grams: less to shuffle, and long arrays intersect far faster than strings.
+    """
+    return Metric(lambda c: F.transform(ngram_set(c, n, pad, limit), lambda g: F.xxhash64(g)), lambda a, b: set_similarity(a, b, sim))
 
 
 @component("matcher", "token_jaccard")
@@ -186,6 +189,17 @@ class Matcher:
         return find("matcher", self.metric).make(**self.params)
 
 
+def size_bound(matchers: Sequence[Matcher], threshold: float) -> Column | None:
+    """A condition that every pair above the threshold meets, where sizes alone bound the similarity.
+
+    Jaccard of two sets is at most the smaller size over the larger. Only a single n-gram matcher decides alone.
+    """
+    if len(matchers) != 1 or matchers[0].metric != "ngram" or matchers[0].params.get("sim", "jaccard") != "jaccard":
+        return None
+    a, b = F.size(f"left_f_{matchers[0].name}"), F.size(f"right_f_{matchers[0].name}")
+    return F.least(a, b) >= F.greatest(a, b) * threshold
+
+
 def features(ents: DataFrame, matchers: Sequence[Matcher], side: str = "left") -> DataFrame:
     """``src, eid, part_no`` and ``f_<name>`` of each matcher: all that has to travel."""
     cols = []

@@ -38,7 +38,9 @@ def standard_pairs(ents: DataFrame, key: Column, *, keep: Sequence[str] = (), nu
     """
     rows, block = with_null_policy(ents, key, null_keys)
     a, b = side(rows, block, "left", keep), side(rows, block, "right", keep)
-    pairs = a.join(b, "bkey").where("left_id < right_id").drop("bkey")
+    # a merge join: both sides are one exchange, used twice, so features are made once, and pairs, which are the
+    # work, are spread by key instead of staying where the input happened to lie
+    pairs = a.hint("merge").join(b, "bkey").where("left_id < right_id").drop("bkey")
     if null_keys != "compare_all":
         return pairs
     lost = side(ents.where(key.isNull()), None, "left", keep)

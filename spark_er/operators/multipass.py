@@ -53,7 +53,7 @@ def multipass_pairs(ents: DataFrame, keys: Column, *, redundancy: str = "smalles
     b = a if right is None else emit(right, right_keys if right_keys is not None else keys, keep)
     a = a.select("bkey", F.col("eid").alias("left_id"), F.col("smaller").alias("sa"), F.col("keys").alias("ka"), *(F.col(c).alias(f"left_{c}") for c in keep))
     b = b.select("bkey", F.col("eid").alias("right_id"), F.col("smaller").alias("sb"), F.col("keys").alias("kb"), *(F.col(c).alias(f"right_{c}") for c in keep))
-    pairs = a.join(b, "bkey")
+    pairs = (a.hint("merge") if right is None else a).join(b, "bkey")
     if right is None:
         pairs = pairs.where("left_id < right_id")
     if redundancy == "smallest_key":

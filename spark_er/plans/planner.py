@@ -13,7 +13,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from spark_er.functions.similarity import attach, feature_names, score
+from spark_er.functions.similarity import attach, feature_names, score, size_bound
 from spark_er.operators import balancing, blocking, multipass, neighborhood
 from spark_er.operators.decision import LearnedClassifier, ThresholdClassifier
 from spark_er.operators.distribution import block_distribution, block_distribution_linked, block_stats, block_stats_linked
@@ -138,7 +138,11 @@ def _candidates(w: Workflow, feats: list[DataFrame], ctx: dict) -> DataFrame:
 def _match(w: Workflow):
     def run(spark: SparkSession, ctx: dict) -> dict:
         feats = _featured(w, _entities(spark, w, ctx))
-        scored = score(_candidates(w, feats, ctx), w.matching.matchers)
+        candidates = _candidates(w, feats, ctx)
+        bound = None if w.matching.learner else size_bound(w.matching.matchers, w.matching.threshold)
+        if bound is not None:  # part of the join condition: no intersection is made for a pair that cannot match
+            candidates = candidates.where(bound)
+        scored = score(candidates, w.matching.matchers)
         if w.matching.learner:
             matches = ctx["classifier"].apply(scored)
         else:

@@ -33,6 +33,13 @@ def w_matches_single_key(spark, d):
     return execute(spark, single_key(d)).matches.select("left_id", "right_id")
 
 
+@query(f"with {m.GRAM_SQL.format(key=K8)} {BLOCK8}")
+def w_matches_balanced(spark, d):
+    """The same workflow with sub-blocks by block size."""
+    adaptive = Blocking("standard", (KeySpec("prefix", {"cols": "text", "k": 8}),), balance="adaptive")
+    return execute(spark, single_key(d, blocking=adaptive)).matches.select("left_id", "right_id")
+
+
 @query(m._quality_sql(BLOCK8))
 def w_quality_single_key(spark, d):
     return rounded(quality.match_quality(execute(spark, single_key(d)).matches, m.reference(spark, d)))
