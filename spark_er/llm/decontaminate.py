@@ -95,9 +95,6 @@ def contaminated_windows(
     shingle: int = 5, radius: int = 20, similarity: float = 0.8, broadcast_rows: int = 1_000_000,
 ) -> DataFrame:
     """``doc_id, item_id, start_word, n_words, distance, similarity`` of the best window of each pair."""
-    spark = docs.sparkSession
-    if spark is None:
-        raise ValueError("no session")
     bench = items.select(F.col(item_id).alias("item_id"), words_of(F.col(item_text)).alias("words")).where(F.size("words") >= shingle)
     bench = bench.select("item_id", F.size("words").alias("n_words"), _weighted(F.col("words"), shingle).alias("weighted"), "words")
     bench = bench.select("item_id", "n_words", "words", bag_of(F.col("weighted")).alias("item_bag"), total_weight(F.col("weighted")).alias("item_total"), simhash(F.col("weighted")).alias("item_print"))
