@@ -9,7 +9,7 @@ from spark_er.functions.similarity import Matcher, score
 from spark_er.operators import blocking
 from spark_er.sources.tables import canonicalise, inspect_matches, load
 from spark_er.workloads import methods as m
-from spark_er.workloads.methods import GRAM_SQL, INTER, JACCARD, K8, documents, pairs_sql, query  # noqa: F401
+from spark_er.workloads.methods import JACCARD, K8, documents, pairs_sql, query
 
 
 def part_pairs(spark, d, matcher: Matcher):
@@ -77,7 +77,7 @@ def m_term_weights_ngram(spark, d):
     return tfidf.term_weights(documents(spark, d), "text", tokenizer="ngram").withColumn("idf", F.round("idf", 6))
 
 
-@query(m.SQL["m_tfidf_cosine"].replace("round(coalesce(", "round(coalesce(").replace("as sim_tfidf from p", "as cosine from p where exists (select 1 from nv a join nv b on a.term = b.term where a.id = l and b.id = r)"))
+@query(m.SQL["m_tfidf_cosine"].replace("as sim_tfidf from p", "as cosine from p where exists (select 1 from nv a join nv b on a.term = b.term where a.id = l and b.id = r)"))
 def m_tfidf_join(spark, d):
     """The cosine by an inverted join of terms, for the pairs of a blocking that share one."""
     ents = documents(spark, d)

@@ -287,7 +287,7 @@ def m_pair_range_pairs(spark, d):
 
 @query(
     f"with {BDM}, {STATS}, t as (select cast(sum(pairs) as bigint) as p from st) "
-    "select cast(r as integer) as reducer, cast(-((-p * (r + 1)) // 8) - -((-p * r) // 8) as bigint) as pairs_actual from t, range(8) as x(r)".replace("-((-p * (r + 1)) // 8) - -((-p * r) // 8)", "ceil(p * (r + 1) / 8) - ceil(p * r / 8)")
+    "select cast(r as integer) as reducer, cast(ceil(p * (r + 1) / 8) - ceil(p * r / 8) as bigint) as pairs_actual from t, range(8) as x(r)"
 )
 def m_pair_range_load(spark, d):
     return balancing.actual_load(balancing.pair_range_pairs(documents(spark, d), prefix3(), 8))

@@ -12,7 +12,7 @@ from spark_er.plans.workflow import Blocking, KeySpec, Matching, Source, StepCon
 from spark_er.sources.shared import staged
 from spark_er.sources.tables import canonicalise, load
 from spark_er.workloads import methods as m
-from spark_er.workloads.methods import K3, K8, LINK3, S8, documents, query, rounded
+from spark_er.workloads.methods import K3, K8, LINK3, documents, query, rounded
 
 
 def single_key(d: str, **changes) -> Workflow:
