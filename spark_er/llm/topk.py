@@ -30,8 +30,9 @@ from pyspark.sql import functions as F
 
 from spark_er.llm.staging import staged
 
-DEPTHS = (16, 8, 4, 2)
+DEPTHS = (8, 2)
 FEW = 64
+EXACT = 1 << 52  # whole numbers below this are exact as doubles, which are much faster to multiply
 
 
 class SortedLists:
@@ -40,41 +41,44 @@ class SortedLists:
     def __init__(self, ids: np.ndarray, vectors: np.ndarray) -> None:
         by_id = np.argsort(ids, kind="stable")
         self.ids, self.vectors = ids[by_id], vectors[by_id]
+        self.most = int(np.abs(self.vectors).max())
+        self.doubles = self.vectors.astype(np.float64)
         self.order = np.argsort(self.vectors.T, axis=1, kind="stable").astype(np.int32)  # (dims, m), rising
-        self.values = np.take_along_axis(self.vectors.T, self.order, axis=1)
+        self.values = np.take_along_axis(self.doubles.T, self.order, axis=1)
 
     def search(self, query: np.ndarray, own: int, k: int, floor: int | None) -> tuple[np.ndarray, np.ndarray]:
         """Ids and scores of all vectors that may be among the k best, given a score ``floor`` to reach."""
         dims, m = self.order.shape
-        up = query < 0  # read from the small end
-        far = query * np.where(up, self.values[:, -1], self.values[:, 0])
-        # top[d] is list d from its best end; a view on the sorted list
         left = np.arange(m)
+        if 2 * dims * self.most * int(np.abs(query).max()) >= EXACT:  # bounds in doubles would round: resolve all
+            left = left[self.ids != own]
+            return self.ids[left], self.vectors[left] @ query
+        q = query.astype(np.float64)
+        up = query < 0  # read from the small end
         for part in DEPTHS:
             depth = m // part
             if depth < max(4 * k, 16):
                 continue
-            read = np.where(up[:, None], self.order[:, :depth], self.order[:, m - depth :])
-            got = query[:, None] * np.where(up[:, None], self.values[:, :depth], self.values[:, m - depth :])
+            read = np.where(up[:, None], self.order[:, :depth], self.order[:, m - depth :]).ravel()
+            got = q[:, None] * np.where(up[:, None], self.values[:, :depth], self.values[:, m - depth :])
             frontier = np.where(up, got[:, -1], got[:, 0])
-            unseen = int(frontier.sum())
-            flat = read.ravel()
-            upper = unseen + np.bincount(flat, weights=(got - frontier[:, None]).ravel(), minlength=m)
+            unseen = frontier.sum()
             need = floor
-            if m > k:
-                lower = far.sum() + np.bincount(flat, weights=(got - far[:, None]).ravel(), minlength=m)
+            if need is None and m > k:  # the k-th lower bound: what a list does not show counts as its far end
+                far = q * np.where(up, self.values[:, -1], self.values[:, 0])
+                lower = far.sum() + np.bincount(read, weights=(got - far[:, None]).ravel(), minlength=m)
                 lower[self.ids == own] = -np.inf
                 kth = np.partition(lower, m - k)[m - k]
-                if np.isfinite(kth):
-                    need = int(kth) if need is None else max(need, int(kth))
-            if need is None:
-                continue
+                need = kth if np.isfinite(kth) else None
+            if need is None or unseen >= need:
+                continue  # a vector that no list has shown could still qualify
+            upper = unseen + np.bincount(read, weights=(got - frontier[:, None]).ravel(), minlength=m)
             left = np.flatnonzero(upper >= need)
-            if unseen < need and len(left) <= max(FEW, 2 * k):
+            if len(left) <= max(FEW, 2 * k):
                 break
         # resolve the final scores of what no bound excludes
         left = left[self.ids[left] != own]
-        return self.ids[left], self.vectors[left] @ query
+        return self.ids[left], np.rint(self.doubles[left] @ q).astype(np.int64)
 
 
 def _blocks(rows_per_block: int):
