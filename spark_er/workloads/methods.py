@@ -54,7 +54,9 @@ def three():
     return [prefix8(), suffix8(), keys.attribute(["lang", F.floor(F.col("n_chars") / 50)])]
 
 
+# Queries whose SQL reads the first 2,000 characters do the same; each has a twin, <name>_whole, on whole texts.
 NGRAM = Matcher("ngram", "text", "ngram", params={"n": 3, "limit": 2000})
+WHOLE = Matcher("ngram", "text", "ngram", params={"n": 3})
 
 K3, K8, S8, LL = "lower(substr(text,1,3))", "lower(substr(text,1,8))", "lower(right(text,8))", "lang || chr(31) || (n_chars // 50)"
 
@@ -76,6 +78,13 @@ def sn_sql(window: int, bucket: int | None = None) -> str:
 
 
 GRAM_SQL = "g as (select doc_id as id, case when length(t) = 0 then [] when length(t) <= 3 then [t] else list_distinct(list_transform(range(1, length(t) - 1), lambda i: substr(t, i, 3))) end as g, k from (select doc_id, lower(substr(text, 1, 2000)) as t, {key} as k from documents))"
+
+
+def on_whole_texts(name: str, f: Query) -> Query:
+    """Registers ``<name>_whole`` with the SQL of ``name``, less its cut."""
+    return query(SQL[name].replace("substr(text, 1, 2000)", "text"), f"{name}_whole")(f)
+
+
 INTER = "len(list_intersect(a.g, b.g))"
 JACCARD = f"({INTER} / (len(a.g) + len(b.g) - {INTER}))"
 REFERENCE = (
@@ -320,12 +329,16 @@ def m_ngram_jaccard(spark, d):
     return _scored(spark, d).withColumn("sim_ngram", F.round("sim_ngram", 6))
 
 
-def _set_metric(sim: str) -> Query:
-    return lambda spark, d: _scored(spark, d, matchers=[Matcher("s", "text", "ngram", params={"n": 3, "limit": 2000, "sim": sim})]).withColumn("sim_s", F.round("sim_s", 6))
+on_whole_texts("m_ngram_jaccard", lambda spark, d: _scored(spark, d, [WHOLE]).withColumn("sim_ngram", F.round("sim_ngram", 6)))
+
+
+def _set_metric(sim: str, like: Matcher = NGRAM) -> Query:
+    return lambda spark, d: _scored(spark, d, matchers=[Matcher("s", "text", "ngram", params=like.params | {"sim": sim})]).withColumn("sim_s", F.round("sim_s", 6))
 
 
 for _sim, _sql in (("dice", f"2 * {INTER} / (len(a.g) + len(b.g))"), ("overlap", f"{INTER} / least(len(a.g), len(b.g))"), ("cosine", f"{INTER} / sqrt(len(a.g) * len(b.g))")):
     query(f"with {GRAM_SQL.format(key=K8)} select a.id as left_id, b.id as right_id, round({_sql}, 6) as sim_s from g a join g b on a.k = b.k and a.id < b.id", f"m_ngram_{_sim}")(_set_metric(_sim))
+    on_whole_texts(f"m_ngram_{_sim}", _set_metric(_sim, WHOLE))
 
 
 WORDS = "w as (select doc_id as id, unnest(string_split_regex(lower(text), '\\s+')) as term from documents), tw as (select * from w where term <> '')"
@@ -359,18 +372,25 @@ LEN_RATIO = Matcher("ratio", "text", "length_ratio", weight=1.0)
     "from g a join g b on a.k = b.k and a.id < b.id join (select doc_id, length(text) as n_chars from documents) x on x.doc_id = a.id join (select doc_id, length(text) as n_chars from documents) y on y.doc_id = b.id) "
     "select left_id, right_id, round(score, 6) as score from s where score > 0.75"
 )
-def m_threshold_weighted(spark, d):
-    scored = _scored(spark, d, matchers=[NGRAM, LEN_RATIO])
+def m_threshold_weighted(spark, d, grams=NGRAM):
+    scored = _scored(spark, d, matchers=[grams, LEN_RATIO])
     return decision.ThresholdClassifier({"ngram": 3.0, "ratio": 1.0}, 0.75).apply(scored, bounded=True).select("left_id", "right_id", F.round("score", 6).alias("score"))
 
 
-def reference(spark, d) -> DataFrame:
-    return similar_pairs(documents(spark, d), ngram_set(F.col("text"), 3, limit=2000), 0.8).select("left_id", "right_id")
+on_whole_texts("m_threshold_weighted", lambda spark, d: m_threshold_weighted(spark, d, WHOLE))
+
+
+def reference(spark, d, grams: Matcher = WHOLE) -> DataFrame:
+    """All pairs of documents above 0.8 by the n-grams of ``grams``."""
+    return similar_pairs(documents(spark, d), ngram_set(F.col("text"), **grams.params), 0.8).select("left_id", "right_id")
 
 
 @query(f"with {GRAM_SQL.format(key=K8)}, {REFERENCE} select * from ref")
 def m_reference_result(spark, d):
-    return reference(spark, d)
+    return reference(spark, d, NGRAM)
+
+
+on_whole_texts("m_reference_result", reference)
 
 
 def _quality_sql(result: str) -> str:
@@ -386,9 +406,12 @@ def rounded(df: DataFrame) -> DataFrame:
 
 
 @query(_quality_sql("select a.id as left_id, b.id as right_id from g a join g b on a.k = b.k and a.id < b.id"))
-def m_quality(spark, d):
+def m_quality(spark, d, grams=NGRAM):
     """Quality of blocks taken for matches as they are: full recall of the key, low precision."""
-    return rounded(quality.match_quality(blocking.standard_pairs(documents(spark, d), prefix8()), reference(spark, d)))
+    return rounded(quality.match_quality(blocking.standard_pairs(documents(spark, d), prefix8()), reference(spark, d, grams)))
+
+
+on_whole_texts("m_quality", lambda spark, d: m_quality(spark, d, WHOLE))
 
 
 @query(
@@ -396,13 +419,16 @@ def m_quality(spark, d):
     "c as (select (select count(*) from cand) as candidates, (select count(*) * (count(*) - 1) // 2 from documents) as all_pairs, (select count(*) from cand join ref using (left_id, right_id)) as found, (select count(*) from ref) as nref) "
     "select candidates, cast(all_pairs as bigint) as all_pairs, found, round(1 - candidates / all_pairs, 6) as reduction, round(found / nref, 6) as completeness, round(found / candidates, 6) as pair_quality from c"
 )
-def m_blocking_quality(spark, d):
+def m_blocking_quality(spark, d, grams=NGRAM):
     ents = documents(spark, d)
-    out = quality.blocking_quality(blocking.standard_pairs(ents, prefix8()), reference(spark, d), ents.count())
+    out = quality.blocking_quality(blocking.standard_pairs(ents, prefix8()), reference(spark, d, grams), ents.count())
     return out.withColumns({c: F.round(c, 6) for c in ("reduction", "completeness", "pair_quality")})
 
 
-FEATURES = [NGRAM, LEN_RATIO, Matcher("lang", "lang", "exact"), Matcher("words", "text", "token_jaccard")]
+on_whole_texts("m_blocking_quality", lambda spark, d: m_blocking_quality(spark, d, WHOLE))
+
+
+FEATURES = [WHOLE, LEN_RATIO, Matcher("lang", "lang", "exact"), Matcher("words", "text", "token_jaccard")]
 
 
 def _learned(learner: str, **params) -> Query:
@@ -432,7 +458,7 @@ def m_feature_report(spark, d):
 
 @query()
 def m_tune_threshold(spark, d):
-    scored = decision.sample_training_pairs(_scored(spark, d).withColumn("score", F.col("sim_ngram")), reference(spark, d))
+    scored = decision.sample_training_pairs(_scored(spark, d, [WHOLE]).withColumn("score", F.col("sim_ngram")), reference(spark, d))
     return decision.tune_threshold(scored, [x / 20 for x in range(1, 20)]).orderBy("threshold")
 
 
@@ -441,6 +467,9 @@ def m_tune_threshold(spark, d):
     "e as (select l, r from e0 union select r, l from e0), w(x, y) as (select l, l from e union select w.x, e.r from w join e on e.l = w.y) "
     "select x as eid, min(y) as component from w group by 1"
 )
-def m_components(spark, d):
-    matches = _scored(spark, d).where("sim_ngram > 0.8")
+def m_components(spark, d, grams=NGRAM):
+    matches = _scored(spark, d, [grams]).where("sim_ngram > 0.8")
     return components.connected_components(matches)
+
+
+on_whole_texts("m_components", lambda spark, d: m_components(spark, d, WHOLE))

@@ -301,11 +301,14 @@ def op_date_math(spark, d):
 
 
 @query(f"with {m.GRAM_SQL.format(key=K8)} select id as doc_id, len(g) as grams, len(list_filter(g, lambda x: contains(x, ' '))) as at_blanks from g")
-def op_array_functions(spark, d):
-    g = ngram_set(F.col("text"), 3, limit=2000)
+def op_array_functions(spark, d, grams=m.NGRAM):
+    g = ngram_set(F.col("text"), **grams.params)
     return load(spark, d, "documents").select("doc_id", F.size(g).cast("long").alias("grams"), F.size(F.filter(g, lambda x: F.contains(x, F.lit(" ")))).cast("long").alias("at_blanks"))
 
 
+m.on_whole_texts("op_array_functions", lambda spark, d: op_array_functions(spark, d, m.WHOLE))
+
+
 @query("with w as (select doc_id, unnest(string_split_regex(lower(text), '\\s+')) as t from documents) select doc_id, count(distinct t) as terms, count(*) filter (t = 'the') as n_the from w where t <> '' group by 1")
 def op_map_functions(spark, d):
     words = F.filter(F.split(F.lower("text"), r"\s+"), lambda t: t != "")

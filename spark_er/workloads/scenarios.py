@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import partial
+
 from pyspark.sql import functions as F
 
 from spark_er.functions import keys
@@ -15,11 +17,11 @@ from spark_er.workloads import methods as m
 from spark_er.workloads.methods import K3, K8, LINK3, documents, query, rounded
 
 
-def single_key(d: str, **changes) -> Workflow:
+def single_key(d: str, grams: Matcher = m.NGRAM, **changes) -> Workflow:
     """Key: first 8 characters; 3-gram Jaccard above 0.8."""
     made = {
         "name": "single-key", "sources": (Source(f"{d}/documents.parquet", "doc_id"),), "blocking": Blocking("standard", (KeySpec("prefix", {"cols": "text", "k": 8}),)),
-        "matching": Matching((m.NGRAM,), threshold=0.8), "config": StepConfig(),
+        "matching": Matching((grams,), threshold=0.8), "config": StepConfig(),
     }
     return Workflow(**(made | changes))
 
@@ -29,29 +31,29 @@ BLOCK8 = f"select a.id as left_id, b.id as right_id from g a join g b on a.k = b
 
 
 @query(f"with {m.GRAM_SQL.format(key=K8)} {BLOCK8}")
-def w_matches_single_key(spark, d):
-    return execute(spark, single_key(d)).matches.select("left_id", "right_id")
+def w_matches_single_key(spark, d, grams=m.NGRAM):
+    return execute(spark, single_key(d, grams)).matches.select("left_id", "right_id")
 
 
 @query(f"with {m.GRAM_SQL.format(key=K8)} {BLOCK8}")
-def w_matches_balanced(spark, d):
+def w_matches_balanced(spark, d, grams=m.NGRAM):
     """The same workflow with sub-blocks by block size."""
     adaptive = Blocking("standard", (KeySpec("prefix", {"cols": "text", "k": 8}),), balance="adaptive")
-    return execute(spark, single_key(d, blocking=adaptive)).matches.select("left_id", "right_id")
+    return execute(spark, single_key(d, grams, blocking=adaptive)).matches.select("left_id", "right_id")
 
 
 @query(m._quality_sql(BLOCK8))
-def w_quality_single_key(spark, d):
-    return rounded(quality.match_quality(execute(spark, single_key(d)).matches, m.reference(spark, d)))
+def w_quality_single_key(spark, d, grams=m.NGRAM):
+    return rounded(quality.match_quality(execute(spark, single_key(d, grams)).matches, m.reference(spark, d, grams)))
 
 
 TWO_SQL = "select left_id, right_id from ref join documents x on x.doc_id = left_id join documents y on y.doc_id = right_id where lower(substr(x.text,1,8)) = lower(substr(y.text,1,8)) or lower(right(x.text,8)) = lower(right(y.text,8))"
 
 
 @query(m._quality_sql(TWO_SQL))
-def w_quality_two_keys(spark, d):
+def w_quality_two_keys(spark, d, grams=m.NGRAM):
     """A second key raises recall."""
-    return rounded(quality.match_quality(execute(spark, single_key(d, blocking=TWO_KEYS)).matches, m.reference(spark, d)))
+    return rounded(quality.match_quality(execute(spark, single_key(d, grams, blocking=TWO_KEYS)).matches, m.reference(spark, d, grams)))
 
 
 @query()
@@ -68,8 +70,8 @@ def w_learned(spark, d):
 @query()
 def w_compare_runs(spark, d):
     """Definitions changed one after the other: quality of each run."""
-    runs = [("prefix8", single_key(d)), ("prefix8+suffix8", single_key(d, blocking=TWO_KEYS)), ("prefix3", single_key(d, blocking=Blocking("standard", (KeySpec("prefix", {"cols": "text", "k": 3}),))))]
-    runs += [(f"neighborhood-{w}", single_key(d, blocking=Blocking("neighborhood", (KeySpec("prefix", {"cols": "text", "k": 4000}),), params={"window": w}))) for w in (2, 5, 10, 20)]
+    runs = [("prefix8", single_key(d, m.WHOLE)), ("prefix8+suffix8", single_key(d, m.WHOLE, blocking=TWO_KEYS)), ("prefix3", single_key(d, m.WHOLE, blocking=Blocking("standard", (KeySpec("prefix", {"cols": "text", "k": 3}),))))]
+    runs += [(f"neighborhood-{w}", single_key(d, m.WHOLE, blocking=Blocking("neighborhood", (KeySpec("prefix", {"cols": "text", "k": 4000}),), params={"window": w}))) for w in (2, 5, 10, 20)]
     return rounded(quality.compare_runs([(name, execute(spark, w).matches) for name, w in runs], m.reference(spark, d)))
 
 
@@ -186,10 +188,10 @@ def w_link_part(spark, d):
     return balancing.split_link(part.where("eid % 2 = 0"), part.where("eid % 2 = 1"), key, key, 8).drop("reducer")
 
 
-def _sn_found(window: int):
+def _sn_found(window: int, grams: Matcher = m.NGRAM):
     def run(spark, d):
         pairs = neighborhood.neighborhood_pairs(documents(spark, d), F.lower("text"), window)
-        ref = m.reference(spark, d)
+        ref = m.reference(spark, d, grams)
         return pairs.agg(F.count("*").alias("pairs")).crossJoin(ref.join(pairs, ["left_id", "right_id"], "left_semi").agg(F.count("*").alias("found")))
 
     return run
@@ -197,6 +199,7 @@ def _sn_found(window: int):
 
 for _w in (2, 5, 10, 20):
     query(f"with {m.GRAM_SQL.format(key=K8)}, {m.REFERENCE}, sn as (select * from ({m.sn_sql(_w)})) select (select count(*) from sn) as pairs, (select count(*) from ref join sn using (left_id, right_id)) as found", f"w_sn_{_w}")(_sn_found(_w))
+    m.on_whole_texts(f"w_sn_{_w}", _sn_found(_w, m.WHOLE))
 
 
 @query(f"select (select count(*) from ({m.sn_sql(5)})) as exact, (select count(*) from ({m.sn_sql(5, 250)})) as isolated")
@@ -267,11 +270,15 @@ query(m.SQL["m_term_weights"], "w_term_weights")(m.QUERIES["m_term_weights"])
 
 
 @query(m._quality_sql(BLOCK8))
-def w_match_quality(spark, d):
+def w_match_quality(spark, d, grams=m.NGRAM):
     """Quality as a job after the workflow, on a shared context."""
 
     def measure(spark, ctx):
-        ctx["quality"] = rounded(quality.match_quality(ctx["matches"], m.reference(spark, d)))
+        ctx["quality"] = rounded(quality.match_quality(ctx["matches"], m.reference(spark, d, grams)))
         return ctx
 
-    return execute(spark, single_key(d, post=(measure,))).context["quality"]
+    return execute(spark, single_key(d, grams, post=(measure,))).context["quality"]
+
+
+for _f in (w_matches_single_key, w_matches_balanced, w_quality_single_key, w_quality_two_keys, w_match_quality):
+    m.on_whole_texts(_f.__name__, partial(_f, grams=m.WHOLE))

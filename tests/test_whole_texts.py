@@ -1,0 +1,47 @@
+"""N-gram queries named _whole read texts to their end."""
+
+import random
+
+import pytest
+
+from spark_er.workloads import methods, scenarios
+
+
+def grams(t):
+    t = t.lower()
+    return {t} if 0 < len(t) <= 3 else {t[i : i + 3] for i in range(len(t) - 2)}
+
+
+def jaccard(a, b):
+    return len(a & b) / len(a | b)
+
+
+@pytest.fixture(scope="module")
+def long_texts(spark, tmp_path_factory):
+    """Equal for 2,000 characters: 0 and 1 differ after them, 2 is 0 but for its last word."""
+    head = "".join(f"shared{i} " for i in range(2000))[:2000]
+    tails = ["".join(random.Random(seed).choices("abcdefghijklmnopqrstuvwxyz", k=6000)) for seed in (1, 2)]
+    texts = [head + tails[0], head + tails[1], head + tails[0] + "end"]
+    d = str(tmp_path_factory.mktemp("long"))
+    rows = [(i, t, "en", "a", len(t)) for i, t in enumerate(texts)]
+    spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long").write.parquet(f"{d}/documents.parquet")
+    return d, [grams(t) for t in texts]
+
+
+def test_whole_texts_equal_brute_force(spark, long_texts):
+    d, sets = long_texts
+    want = {(a, b): round(jaccard(sets[a], sets[b]), 6) for a in range(3) for b in range(a + 1, 3)}
+    got = {(r["left_id"], r["right_id"]): r["sim_ngram"] for r in methods.QUERIES["m_ngram_jaccard_whole"](spark, d).collect()}
+    assert got == want
+    close = {p for p, s in want.items() if s > 0.8}
+    assert close == {(0, 2)}
+    for name in ("m_reference_result_whole", "w_matches_single_key_whole", "w_matches_balanced_whole"):
+        assert {(r["left_id"], r["right_id"]) for r in methods.QUERIES[name](spark, d).collect()} == close, name
+    sizes = {r["doc_id"]: r["grams"] for r in methods.QUERIES["op_array_functions_whole"](spark, d).collect()}
+    assert sizes == {i: len(s) for i, s in enumerate(sets)}
+
+
+def test_queries_without_sql_use_whole_texts(spark, long_texts):
+    d, _ = long_texts
+    assert "limit" not in scenarios.m.FEATURES[0].params
+    assert {(r["left_id"], r["right_id"]) for r in scenarios.m.reference(spark, d).collect()} == {(0, 2)}
