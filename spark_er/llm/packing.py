@@ -2,9 +2,9 @@
 
 Lengths are whole numbers up to ``capacity``, so a packing is decided on the histogram of
 lengths alone: at most ``capacity`` counts reach the driver however many pieces there are.
-Best fit in falling order works on runs of equal bins. The least full bins are then
-improved by moving a piece, or exchanging one for one or two for one, whenever that raises
-the sum of squared fills, until bins run empty. The plan is a list of rank intervals
+Best fit in falling order works on runs of equal bins. All bins are then improved, in such runs too:
+one or two pieces move to a fuller bin, for one piece back or none, until no pair of bins
+has a step that raises the sum of squared fills. The plan is a list of rank intervals
 for each length; pieces are ranked inside their length in two steps (bucket counts,
 then row numbers inside a bucket), so a length that a third of all pieces have is
 still spread, and look their place up in the plan.
@@ -17,7 +17,9 @@ from __future__ import annotations
 
 import zlib
 from bisect import bisect_left, insort
+from collections import Counter
 from collections.abc import Iterator
+from heapq import heapify, heappop, heappush
 
 import numpy as np
 import pyarrow as pa
@@ -76,7 +78,8 @@ def token_pieces(
     return texts.mapInArrow(_pieces(capacity, separator, tokenizer, keep_ids), PIECES + (", ids array<int>" if keep_ids else ""))
 
 
-Run = tuple[tuple[tuple[int, int], ...], int]  # ((length, times), ...) of one bin; number of such bins
+Kind = tuple[tuple[int, int], ...]  # ((length, times), ...) of one bin
+Run = tuple[Kind, int]  # a kind of bin; number of such bins
 
 
 def best_fit(histogram: dict[int, int], capacity: int) -> list[Run]:
@@ -117,83 +120,143 @@ def best_fit(histogram: dict[int, int], capacity: int) -> list[Run]:
     return done
 
 
-def improve(bins: list[list[int]], capacity: int, rounds: int = 500) -> list[list[int]]:
-    """Local search on single bins: each step raises the sum of squared fills.
-
-    The emptiest bin gives pieces to fuller ones: a plain move, else two of its
-    pieces for one, else one for one. Ends when no step helps.
-    """
-    bins = sorted((sorted(b, reverse=True) for b in bins if b), key=sum)
-    for _ in range(rounds):
-        if len(bins) < 2 or len(bins) <= -(-sum(map(sum, bins)) // capacity):
-            break
-        source, others = bins[0], bins[:0:-1]
-        if not _step(source, others, capacity):
-            break
-        bins = sorted((b for b in bins if b), key=sum)
-    return bins
-
-
-def _step(source: list[int], others: list[list[int]], capacity: int) -> bool:
-    fill = sum(source)
-    # equal pieces are alike; a bin of distinct lengths has few of them (63 of 2048)
-    kinds = sorted(set(source), reverse=True)
-    pairs = [(a, b) for k, a in enumerate(kinds) for b in [0, *kinds[k + (source.count(a) < 2) :]]]
-    for other in others:
-        room = capacity - sum(other)
-        if not room or sum(other) < fill:
-            continue
-        for give in kinds:  # falling: the largest that fits
-            if give <= room:
-                source.remove(give)
-                insort(other, give, key=lambda v: -v)
-                return True
+class _Targets:
+    """Kinds of bins that may take pieces, by the room left in those that hold a piece of each length."""
+
+    def __init__(self, capacity: int) -> None:
+        self.capacity, self.live = capacity, set()
+        self.heaps: dict[int, list] = {}  # length (0: any bin) -> (-room, kind), emptied lazily
+        self.most = np.full(capacity + 1, -1, np.int64)  # the most room beside a piece of each length
+
+    def add(self, kind: Kind) -> None:
+        self.live.add(kind)
+        room = self.capacity - _fill(kind)
+        for size in (0, *(s for s, _ in kind)):
+            heappush(self.heaps.setdefault(size, []), (-room, kind))
+            self.most[size] = max(self.most[size], room)
+
+    def remove(self, kind: Kind) -> None:
+        self.live.discard(kind)
+        for size in (0, *(s for s, _ in kind)):
+            heap = self.heaps.get(size)
+            while heap and heap[0][1] not in self.live:
+                heappop(heap)
+            self.most[size] = -heap[0][0] if heap else -1
+
+    def step(self, source: Kind) -> tuple[Kind, list[int], int] | None:
+        """The step that moves most: the bin that takes, the pieces it is given and the one it gives back (0: none)."""
+        if not self.live:
+            return None
+        sizes = [s for s, _ in source]
+        gives = {}
+        for k, (a, n) in enumerate(source):
+            for b in (0, *sizes[k if n > 1 else k + 1 :]):
+                gives.setdefault(a + b, [a, b] if b else [a])
+        held = np.flatnonzero(self.most >= 0)
+        reach = held + self.most[held]
+        sums = np.array(sorted(gives, reverse=True), np.int64)
         best = None
-        held = sorted(set(other))
-        for a, b in pairs:
-            # the piece to take back: the least that still lets a + b in
-            at = bisect_left(held, max(a + b - room, 1))
-            if at < len(held) and held[at] < a + b:
-                gain = a + b - held[at]
+        for at in range(0, len(sums), 256):
+            some = sums[at : at + 256, None]
+            if best and some[0, 0] <= best[0]:
+                break
+            fits = (held < some) & (reach >= some)
+            first = fits.argmax(axis=1)  # the least piece back
+            for i in np.flatnonzero(fits.any(axis=1)).tolist():
+                gain = int(some[i, 0] - held[first[i]])
                 if best is None or gain > best[0]:
-                    best = gain, a, b, held[at]
-        if best:
-            _, a, b, back = best
-            for v in (a, b):
-                if v:
-                    source.remove(v)
-                    insort(other, v, key=lambda v: -v)
-            other.remove(back)
-            insort(source, back, key=lambda v: -v)
-            return True
-    return False
-
-
-def plan_packing(histogram: dict[int, int], capacity: int, search_bins: int = 256) -> list[Run]:
-    """Runs of equal bins that hold every piece of the histogram.
-
-    ``search_bins`` bounds how many of the least full bins the local search takes; all other bins stay as best
-    fit made them.
+                    best = gain, int(some[i, 0]), int(held[first[i]])
+        if best is None:
+            return None
+        _, given, back = best
+        return self.heaps[back][0][1], gives[given], back
+
+
+def _fill(kind: Kind) -> int:
+    return sum(s * t for s, t in kind)
+
+
+def _changed(kind: Kind, less: list[int], more: list[int]) -> Kind:
+    held = dict(kind)
+    for s in less:
+        held[s] -= 1
+    for s in more:
+        held[s] = held.get(s, 0) + 1
+    return tuple((s, held[s]) for s in sorted(held, reverse=True) if held[s])
+
+
+def improve_runs(runs: list[Run], capacity: int) -> list[Run]:
+    """Local search on runs of equal bins, until no pair of bins has a step or the bins are as few as can be.
+
+    Of two bins the emptier gives one or two pieces and takes back none or one, so that it loses in sum and
+    the other is not overfilled. Every step raises the sum of squared fills, so the search ends.
+    A round takes each bin as the giver, emptiest first; a round without a step ends the search.
     """
-    runs = best_fit(histogram, capacity)
-    total = sum(k * n for k, n in histogram.items())
-    if sum(n for _, n in runs) <= -(-total // capacity):
-        return runs
-    fill = lambda r: sum(s * t for s, t in r[0])
-    runs.sort(key=fill, reverse=True)
-    loose: list[list[int]] = []
-    while runs and len(loose) < search_bins:
-        content, n = runs.pop()
-        if fill((content, n)) == capacity:
-            runs.append((content, n))
-            break
-        take = min(n, search_bins - len(loose))
-        loose += [[s for s, t in content for _ in range(t)] for _ in range(take)]
-        if take < n:
-            runs.append((content, n - take))
-    for b in improve(loose, capacity):
-        runs.append((tuple((s, b.count(s)) for s in sorted(set(b), reverse=True)), 1))
-    return runs
+    count: dict[Kind, int] = {}
+    for content, n in runs:
+        kind = _changed(content, [], [])
+        count[kind] = count.get(kind, 0) + n
+    least = -(-sum(_fill(k) * n for k, n in count.items()) // capacity)
+    bins, moved = sum(count.values()), True
+    while moved and bins > least:
+        moved = False
+        targets = _Targets(capacity)
+        queue = []
+        for kind in count:
+            if _fill(kind) < capacity:
+                targets.add(kind)
+                queue.append((_fill(kind), kind))
+        heapify(queue)
+        passed: list[Kind] = []  # had no step; takers still for bins of equal fill
+        while queue and bins > least:
+            fill, kind = heappop(queue)
+            n = count.get(kind, 0)
+            if not n:
+                continue
+            while passed and _fill(passed[-1]) < fill:
+                targets.remove(passed.pop())
+            alone = n == 1 and kind in targets.live
+            if alone:  # no taker of its own pieces
+                targets.remove(kind)
+            found = targets.step(kind)
+            if found is None:
+                if alone:
+                    targets.add(kind)
+                passed.append(kind)
+                continue
+            moved = True
+            taker, given, back = found
+            times = n // 2 if taker == kind else min(n, count[taker])
+            for old in (kind, taker):
+                count[old] -= times
+                if not count[old]:
+                    del count[old]
+                    targets.remove(old)
+            for new in (_changed(kind, given, [back] if back else []), _changed(taker, [back] if back else [], given)):
+                if not new:
+                    bins -= times
+                    continue
+                count[new] = count.get(new, 0) + times
+                if _fill(new) < capacity:
+                    heappush(queue, (_fill(new), new))
+                    if _fill(new) >= fill and new not in targets.live:
+                        targets.add(new)
+            if kind in count:
+                if kind not in targets.live:
+                    targets.add(kind)
+                heappush(queue, (fill, kind))
+    return list(count.items())
+
+
+def improve(bins: list[list[int]], capacity: int) -> list[list[int]]:
+    """``improve_runs`` on single bins."""
+    runs = improve_runs([(tuple(sorted(Counter(b).items())), 1) for b in bins if b], capacity)
+    return [[s for s, t in content for _ in range(t)] for content, n in runs for _ in range(n)]
+
+
+def plan_packing(histogram: dict[int, int], capacity: int) -> list[Run]:
+    """Runs of equal bins that hold every piece of the histogram."""
+    return improve_runs(best_fit(histogram, capacity), capacity)
 
 
 def _plan_arrays(runs: list[Run]) -> tuple[np.ndarray, ...]:
@@ -226,13 +289,13 @@ def _place(plan: tuple[np.ndarray, ...]):
     return run
 
 
-def pack(pieces: DataFrame, *, capacity: int = 2048, search_bins: int = 256, bucket_rows: int = 100_000, broadcast_rows: int = 500_000) -> DataFrame:
+def pack(pieces: DataFrame, *, capacity: int = 2048, bucket_rows: int = 100_000, broadcast_rows: int = 500_000) -> DataFrame:
     """``pieces`` (with column length, each 1 to ``capacity``) plus ``sequence_id, offset``.
 
     ``pieces`` must be a written table (see ``staged``): it is read twice.
     """
     counted = {r["length"]: r["n"] for r in pieces.groupBy("length").agg(F.count("*").alias("n")).collect()}  # at most capacity rows
-    plan = _plan_arrays(plan_packing(counted, capacity, search_bins))
+    plan = _plan_arrays(plan_packing(counted, capacity))
     buckets = min(4096, max(16, sum(counted.values()) // bucket_rows))
     keyed = pieces.withColumn("__bucket", F.pmod(F.xxhash64(*pieces.columns), F.lit(buckets)))
     tally = keyed.groupBy("length", "__bucket").agg(F.count("*").alias("n"))

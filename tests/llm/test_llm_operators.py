@@ -1,6 +1,7 @@
 """Training-data operators against brute force, round trips and edge cases."""
 
 import hashlib
+import itertools
 import random
 import re
 import zlib
@@ -230,6 +231,31 @@ def test_local_search_empties_a_bin():
     assert len(packing.improve([[6], [5, 2], [4, 3]], 10)) == 2
 
 
+def has_step(bins, capacity):
+    """Whether some bin can give one or two pieces to a fuller one for none or one, and lose by it."""
+    for s, source in enumerate(bins):
+        gives = {sum(g) for k in (1, 2) for g in itertools.combinations(source, k)}
+        for t, taker in enumerate(bins):
+            if s != t and sum(source) <= sum(taker):
+                room = capacity - sum(taker)
+                if any(0 < g - c <= room for g in gives for c in (0, *taker)):
+                    return True
+    return False
+
+
+@pytest.mark.parametrize("seed", range(3))
+def test_local_search_leaves_no_step(seed):
+    # more than 256 bins, the emptiest of which is soon stuck
+    rng = random.Random(seed)
+    sizes = [rng.randint(42, 90) for _ in range(1000)]
+    hist = {s: sizes.count(s) for s in set(sizes)}
+    plan = packing.plan_packing(hist, 204)
+    held = [[s for s, t in content for _ in range(t)] for content, n in plan for _ in range(n)]
+    assert sorted(s for b in held for s in b) == sorted(sizes) and max(map(sum, held)) <= 204
+    assert len(held) < sum(n for _, n in packing.best_fit(hist, 204))
+    assert len(held) == -(-sum(sizes) // 204) or not has_step(held, 204)
+
+
 def test_rank_encoder_equals_tokenizer():
     bpe = tokens.byte_bpe()
     rng = random.Random(4)
