@@ -82,8 +82,8 @@ def _training_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBat
         yield pa.RecordBatch.from_arrays([pa.array([lang] * len(mine), pa.string()), pa.array(list(mine), pa.int64()), pa.array(list(mine.values()), pa.int64())], names=["lang", "code", "n"])
 
 
-def learn_profiles(labelled: DataFrame, *, sample_per_language: int = 1000, profile_size: int = 300) -> dict[str, list[int]]:
-    """Profiles from ``labelled`` (doc_id, text, lang; lang not null)."""
+def _sample(labelled: DataFrame, sample_per_language: int) -> DataFrame:
+    """``lang, text`` that languages are learned from."""
     text_batches(labelled.sparkSession)
     # where a language's sample ends is read off a histogram of hashes, so no task sorts a whole language
     slot = F.pmod(F.xxhash64("doc_id"), F.lit(HASH_SLOTS))
@@ -94,7 +94,15 @@ def learn_profiles(labelled: DataFrame, *, sample_per_language: int = 1000, prof
     first = Window.partitionBy("lang").orderBy("slot", F.xxhash64("doc_id"), "doc_id")
     chosen = near.withColumn("at", F.row_number().over(first)).where(F.col("at") <= sample_per_language).select("doc_id", "lang").distinct()
     chosen = staged(chosen, "language-sample")
-    texts = labelled.join(small(chosen, 1_000_000), ["doc_id", "lang"]).select("lang", "text")
+    return labelled.join(small(chosen, 1_000_000), ["doc_id", "lang"]).select("lang", "text")
+
+
+def learn_profiles(labelled: DataFrame, *, sample_per_language: int = 1000, profile_size: int = 300) -> dict[str, list[int]]:
+    """Profiles from ``labelled`` (doc_id, text, lang; lang not null)."""
+    return _profiles(_sample(labelled, sample_per_language), profile_size)
+
+
+def _profiles(texts: DataFrame, profile_size: int) -> dict[str, list[int]]:
     counted = texts.mapInArrow(_training_counts, "lang string, code long, n long").groupBy("lang", "code").agg(F.sum("n").alias("n"))
     best = Window.partitionBy("lang").orderBy(F.desc("n"), "code")
     rows = counted.withColumn("at", F.row_number().over(best)).where(F.col("at") <= profile_size).select("lang", "code", "at").collect()
@@ -112,18 +120,56 @@ class RankOrder:
         for i, lang in enumerate(self.languages):
             self.rank[i, np.searchsorted(self.codes, profiles[lang])] = np.arange(len(profiles[lang]))
 
-    def predict(self, text: str | None) -> tuple[str, float]:
+    def scores(self, text: str | None) -> np.ndarray | None:
+        """Score of each language in order; none for a text without a letter."""
         codes, counts = ngram_counts(text)
         if not len(codes) or not self.languages:
-            return UNDETERMINED, 0.0
+            return None
         own = top_ranked(codes, counts, self.size)
         at = np.searchsorted(self.codes, own)
         at[at == len(self.codes)] = 0
         known = self.codes[at] == own
         there = self.rank[:, np.where(known, at, len(self.codes))]
         distance = np.where(there < 0, self.size, np.minimum(np.abs(there - np.arange(len(own))), self.size)).sum(axis=1)
-        best = int(distance.argmin())
-        return self.languages[best], 1.0 - float(distance[best]) / (self.size * len(own))
+        return 1.0 - distance / (self.size * len(own))
+
+    def predict(self, text: str | None) -> tuple[str, float]:
+        scores = self.scores(text)
+        if scores is None:
+            return UNDETERMINED, 0.0
+        best = int(scores.argmax())
+        return self.languages[best], float(scores[best])
+
+
+def _floor_scores(profiles: dict[str, list[int]], size: int):
+    """Best score of each text, and its best without its own language."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        model = RankOrder(profiles, size)
+        for b in batches:
+            known, unlearned = [], []
+            for lang, text in zip(b.column(0).to_pylist(), values(b.column(1))):
+                scores = model.scores(text)
+                if scores is None:
+                    continue
+                known.append(float(scores.max()))
+                others = [float(v) for k, v in zip(model.languages, scores) if k != lang]
+                unlearned.append(max(others) if others else None)
+            yield pa.RecordBatch.from_arrays([pa.array(known, pa.float64()), pa.array(unlearned, pa.float64())], names=["known", "unlearned"])
+
+    return run
+
+
+def score_floor(texts: DataFrame, profiles: dict[str, list[int]], profile_size: int) -> float:
+    """Least score of a text in a learned language, from the sample ``texts`` (lang, text).
+
+    A text scored without the profile of its own language stands for one in an unlearned language. The
+    floor is halfway between the score that 90 % of these stay below and the one that 99 % of the sample reach; where
+    the former is not the lower one, it is the latter.
+    """
+    scored = texts.mapInArrow(_floor_scores(profiles, profile_size), "known double, unlearned double")
+    low, high = scored.agg(F.percentile("known", F.lit(0.01)), F.coalesce(F.percentile("unlearned", F.lit(0.9)), F.lit(0.0))).first()
+    return 0.0 if low is None else low - max(0.0, low - high) / 2
 
 
 def _predict(profiles: dict[str, list[int]], size: int):
@@ -151,21 +197,24 @@ def identify_languages(docs: DataFrame, *, id_col: str = "doc_id", text_col: str
 
 
 def keep_identified(
-    docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", min_score: float = 0.1, sample_per_language: int = 1000, profile_size: int = 300
+    docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", min_score: float | None = None, sample_per_language: int = 1000, profile_size: int = 300
 ) -> DataFrame:
     """``docs`` without the rows that are undetermined or score below ``min_score``; all columns stay.
 
+    Without ``min_score`` it is the ``score_floor`` of the training sample.
     Only the text goes to Python; nothing is joined or shuffled.
     """
     rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text"), F.col(lang_col).cast("string").alias("lang"))
     labelled = rows.where(F.col("lang").isNotNull() & ~held_out(F.col("doc_id")))
-    profiles = learn_profiles(labelled, sample_per_language=sample_per_language, profile_size=profile_size)
+    sample = staged(_sample(labelled, sample_per_language), "language-texts")
+    profiles = _profiles(sample, profile_size)
+    floor = score_floor(sample, profiles, profile_size) if profiles and min_score is None else min_score or 0.0
 
     @F.arrow_udf("boolean")
     def known(text: pa.Array) -> pa.Array:
         model = RankOrder(profiles, profile_size)
         said = (model.predict(t) for t in values(text))
-        return pa.array([lang != UNDETERMINED and score >= min_score for lang, score in said], pa.bool_())
+        return pa.array([lang != UNDETERMINED and score >= floor for lang, score in said], pa.bool_())
 
     if not profiles:  # nothing was learned, so only a text without letters can be told
         return docs.where(F.coalesce(F.col(text_col).cast("string"), F.lit("")).rlike(r"\p{L}"))

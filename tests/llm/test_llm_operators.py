@@ -402,6 +402,20 @@ def test_language_edges(spark, edge, none):
     assert [r["doc_id"] for r in rows(language.keep_identified(unlabelled))] == [1]
 
 
+def test_gibberish_and_unlearned_languages_go(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    rng = random.Random(3)
+    odd = ["".join(rng.choices("abcdefghijklmnopqrstuvwxyz ", k=k)) for k in (60, 300, 3000)]
+    odd += [
+        "Wszyscy ludzie rodzą się wolni i równi pod względem swej godności i swych praw",
+        "Kaikki ihmiset syntyvät vapaina ja tasavertaisina arvoltaan ja oikeuksiltaan",
+    ]
+    made = spark.createDataFrame([(10**9 + i, t, None, "a", len(t)) for i, t in enumerate(odd)], DOCS).select(*(F.col(c).cast(docs.schema[c].dataType) for c in docs.columns))
+    kept = {r["doc_id"] for r in rows(language.keep_identified(docs.unionByName(made)))}
+    assert not {i for i in kept if i >= 10**9}
+    assert len(kept) >= 0.99 * docs.count()
+
+
 def test_ngrams_by_hand():
     codes, counts = language.ngram_counts("Ab, ab1")
     b = language.BITS
