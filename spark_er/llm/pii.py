@@ -3,14 +3,15 @@
 Patterns find e-mail addresses, IPv4 addresses, payment cards and phone numbers. Each
 distinct value of a match is a *protected entity*. A corpus pass then estimates how
 strongly a word reveals an entity: words within ``window`` words of a mention
-co-occur with it, and with ``df(t)`` documents holding term t, ``both`` documents holding t near
-entity e and ``df(e)`` holding e,
+co-occur with it. With ``df(t)`` documents holding term t, ``both`` documents holding t near
+entity e, ``df(e)`` holding e and ``w`` *different* surroundings of e among the ``both`` (so copies of
+one text count once),
 
-    disclosure(t, e) = log2(both * N / (df(t) * df(e)))   and   P(e | t) = both / df(t).
+    P(e | t) = w / (w + df(t) - both + prior)   and   disclosure(t, e) = log2(P(e | t) * N / df(e)).
 
-A term whose disclosure and probability both reach their thresholds, with ``min_contexts``
-*different* surroundings (so copies of one text count once), is a disclosing
-term wherever it stands. The spans of patterns and of terms are returned and, in the
+The prior counts so many documents more that hold t without e: few witnesses weigh less, and a term that
+stands beside a rare entity only still counts. A term whose disclosure and probability both reach their
+thresholds is a disclosing term wherever it stands. The spans of patterns and of terms are returned and, in the
 sanitised text, patterns are generalised to a kind label and terms are removed
 to ``[TERM]``.
 
@@ -156,7 +157,7 @@ def _near(text: str, spans: list[tuple[str, int, int]], window: int) -> set[tupl
 
 
 def disclosing_terms(
-    texts: DataFrame, *, window: int = 8, min_contexts: int = 3, min_bits: float = 6.0, min_probability: float = 0.5
+    texts: DataFrame, *, window: int = 8, prior: float = 1.0, min_bits: float = 6.0, min_probability: float = 0.5
 ) -> DataFrame:
     """``term, entity, df, both, contexts, probability, bits`` of the terms that exceed the thresholds.
 
@@ -167,14 +168,15 @@ def disclosing_terms(
     rows = staged(rows, "terms")
     total = rows.where("term is null and entity is null").agg(F.sum("n").alias("total"))
     pairs = rows.where("term is not null and entity is not null").groupBy("term", "entity").agg(F.sum("n").alias("both"), F.count("*").alias("contexts"))
-    pairs = pairs.where(F.col("contexts") >= min_contexts)
     df = rows.where("term is not null and entity is null").select(F.col("term").alias("t"), F.col("n").alias("df"))
     of_entity = rows.where("term is null and entity is not null").select(F.col("entity").alias("e"), F.col("n").alias("entity_df"))
     joined = pairs.join(df, F.col("term") == F.col("t")).join(of_entity, F.col("entity") == F.col("e")).join(F.broadcast(total))
     # both counts mentions' surroundings; a document with two of them counts once at most
     both = F.least("both", "df", "entity_df")
+    seen = F.least("contexts", both)
+    probability = seen / (seen + F.col("df") - both + F.lit(prior))
     scored = joined.select(
-        "term", "entity", "df", both.alias("both"), "contexts", (both / F.col("df")).alias("probability"), F.log2(both * F.col("total") / (F.col("df") * F.col("entity_df"))).alias("bits")
+        "term", "entity", "df", both.alias("both"), "contexts", probability.alias("probability"), F.log2(probability * F.col("total") / F.col("entity_df")).alias("bits")
     )
     return scored.where((F.col("probability") >= min_probability) & (F.col("bits") >= min_bits))
 

@@ -306,6 +306,19 @@ def test_disclosing_terms_are_flagged_everywhere(spark):
     assert clean == {r["doc_id"]: r["text"] for r in rows(pii.sanitise(docs, shipped_terms=0))} == {i: r["clean"] for i, r in fast.items()}
 
 
+def test_terms_of_entities_in_one_document(spark):
+    docs = [(i, f"common words of every day about note number {i % 50} and more", "en", "a", 0) for i in range(1000)]
+    docs += [(5000, "Thistlewick writes common words from box@host.org about every note", "en", "a", 0)]
+    # one text five times, with a word that other texts hold as well
+    docs += [(6000 + i, "Rare brambles about crate@host.org and more", "en", "a", 0) for i in range(5)]
+    docs += [(7000 + i, f"brambles and note {i}", "en", "a", 0) for i in range(2)]
+    got = {r["term"]: r for r in rows(pii.disclosing_terms(spark.createDataFrame(docs, DOCS).select("text")))}
+    assert got["thistlewick"]["probability"] == 0.5 and "rare" in got
+    assert {"brambles", "common", "note", "about"}.isdisjoint(got)
+    spans = by_id(pii.find_personal_data(spark.createDataFrame(docs, DOCS)))
+    assert "term:0:11" in spans[5000]["spans"] and spans[7000]["n_term"] == 0
+
+
 def test_pii_edges(edge, none):
     got = rows(pii.find_personal_data(edge))
     assert len(got) == len(EDGE) and not rows(pii.find_personal_data(none))
