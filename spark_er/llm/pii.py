@@ -19,16 +19,18 @@ Terms are counted over all documents by per-partition counters and one
 aggregation. The disclosing terms are shipped to the second pass if a count proves them
 few; beyond that the words of all texts meet them in a join on the term.
 
-Defined results: null text is an empty text with no spans; repeated rows get equal results;
-offsets are code points, ends exclusive.
+Defined results: null text is an empty text with no spans; repeated rows get equal results; a term that
+reaches both thresholds exactly is a disclosing one; an empty table gives no rows; offsets are code points, ends
+exclusive.
 """
 
 from __future__ import annotations
 
 import hashlib
 import re
+from bisect import bisect_right
 from collections import Counter
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import pyarrow as pa
 import xxhash
@@ -59,6 +61,30 @@ def luhn(digits: str) -> bool:
     return total % 10 == 0
 
 
+def _at_most_255(digits: str) -> bool:
+    """Whatever the number of leading zeros."""
+    plain = digits.lstrip("0")
+    return len(plain) <= 3 and int(plain or "0") <= 255
+
+
+class Covered:
+    """The places that spans cover, as disjoint intervals in order."""
+
+    def __init__(self, spans: Iterable[tuple[str, int, int]]) -> None:
+        self.starts: list[int] = []
+        self.ends: list[int] = []
+        for a, b in sorted((a, b) for _, a, b in spans):
+            if self.ends and a <= self.ends[-1]:
+                self.ends[-1] = max(self.ends[-1], b)
+            else:
+                self.starts.append(a)
+                self.ends.append(b)
+
+    def __contains__(self, place: int) -> bool:
+        i = bisect_right(self.starts, place) - 1
+        return i >= 0 and place < self.ends[i]
+
+
 def _emails(text: str) -> Iterator[tuple[int, int]]:
     """Leftmost non-overlapping matches, found from each at sign: linear in long runs."""
     end, at = 0, text.find("@")
@@ -78,7 +104,7 @@ def base_spans(text: str) -> list[tuple[str, int, int]]:
     out = [("email", a, b) for a, b in _emails(text)] if "@" in text else []
     if DIGIT.search(text):
         for m in IP.finditer(text):
-            if all(len(p.lstrip("0")) <= 3 and int(p) <= 255 for p in m[0].split(".")):
+            if all(_at_most_255(part) for part in m[0].split(".")):
                 out.append(("ip", *m.span()))
         for m in CARD.finditer(text):
             digits = m[0].replace(" ", "").replace("-", "")
@@ -91,6 +117,14 @@ def base_spans(text: str) -> list[tuple[str, int, int]]:
     return out
 
 
+def term_spans(text: str, spans: list[tuple[str, int, int]], terms: frozenset[str]) -> list[tuple[str, int, int]]:
+    """Spans of disclosing terms that start outside the pattern spans."""
+    if not terms:
+        return []
+    hidden = Covered(spans)
+    return [("term", *m.span()) for m in WORD.finditer(text) if m[0].lower() in terms and m.start() not in hidden]
+
+
 def entity_of(kind: str, value: str) -> int:
     """64-bit id of a protected value; numbers are compared by their digits."""
     plain = value.lower() if kind == "email" else value if kind == "ip" else re.sub("[^0-9]", "", value)
@@ -138,7 +172,7 @@ def _statistics(window: int):
 def _near(text: str, spans: list[tuple[str, int, int]], window: int) -> set[tuple]:
     """Distinct (term, entity, context) and (null, entity, null) of one text."""
     out: set[tuple] = set()
-    hidden = [(a, b) for _, a, b in spans]
+    hidden = Covered(spans)
     reach = 40 * window
     for kind, a, b in spans:
         e = entity_of(kind, text[a:b])
@@ -150,7 +184,7 @@ def _near(text: str, spans: list[tuple[str, int, int]], window: int) -> set[tupl
             after.append((m.start(), m[0].lower()))
             if len(after) == window:
                 break
-        terms = {w for p, w in before + after if not any(x <= p < y for x, y in hidden)}
+        terms = {w for p, w in before + after if p not in hidden}
         context = xxhash.xxh64_intdigest(" ".join(sorted(terms))) - (1 << 63)
         out |= {(t, e, context) for t in terms}
     return out
@@ -191,7 +225,7 @@ def joined_spans(spans: list[tuple[str, int, int]]) -> str:
 def sanitised(text: str, spans: list[tuple[str, int, int]]) -> str:
     """Text with each span replaced by its kind's label; of overlapping spans the longer earlier one rules."""
     out, at = [], 0
-    for k, a, b in sorted(spans, key=lambda s: (s[1], -s[2])):
+    for k, a, b in sorted(spans, key=lambda s: (s[1], -s[2], s[0])):
         if a >= at:
             out += [text[at:a], f"[{k.upper()}]"]
             at = b
@@ -216,10 +250,7 @@ def _spans(terms: frozenset[str], with_text: bool):
                     c.append(kinds[k])
                 digest.append(hashlib.sha256(joined_spans(spans).encode()).hexdigest())
                 flagged = terms if own is None else frozenset(own[i] or ())
-                extra = []
-                if flagged:
-                    hidden = sorted((a, z) for _, a, z in spans)
-                    extra = [("term", *m.span()) for m in WORD.finditer(text) if m[0].lower() in flagged and not any(x <= m.start() < y for x, y in hidden)]
+                extra = term_spans(text, spans, flagged)
                 n_term.append(len(extra))
                 all_spans.append(joined_spans(spans + extra))
                 clean.append(sanitised(text, spans + extra) if with_text else None)
@@ -270,9 +301,7 @@ def sanitise(docs: DataFrame, *, text_col: str = "text", length_col: str | None
         if not value:
             return value
         spans = base_spans(value)
-        if own:
-            hidden = [(a, b) for _, a, b in spans]
-            spans += [("term", *m.span()) for m in WORD.finditer(value) if m[0].lower() in own and not any(x <= m.start() < y for x, y in hidden)]
+        spans += term_spans(value, spans, own)
         return sanitised(value, spans) if spans else value
 
     @F.arrow_udf("string")

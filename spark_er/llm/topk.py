@@ -1,20 +1,20 @@
 """Exact top-k by inner product, by no-random-access aggregation of sorted lists.
 
-Vectors are whole numbers. Candidates are packed, partition by partition, into blocks of
-``block_rows`` with one sorted list per dimension; queries into blocks of
-``query_rows``. Every query block meets every candidate block once, in tasks that read the
-candidate blocks of a query block one after the other.
-
-For a query, list d is read from the end that its sign asks for, all lists to the same depth. A
-vector seen in a list adds its product there; where it is not seen, the list's frontier bounds
-it from above and the list's far end from below. Reading stops when the k-th
-lower bound is above what unseen vectors and all but a few seen ones can reach; the k-th best
-score of earlier blocks serves as a lower bound too. The final scores of those that are left
-are then resolved. Ties stay in play until the end and go to the smaller id.
+Vectors are whole numbers. Candidates are packed, partition by partition, into blocks of ``block_rows`` with one
+sorted list per dimension; queries into blocks of ``query_rows``. Every query block meets every candidate block in
+one cell of a grid of (candidate part, query group) numbers. A cell holds ``chain`` candidate blocks at most, and
+the query blocks of its group come to it one after the other.
+
+For a query, list d is read from the end that its sign asks for, all lists to the same depth, an eighth
+of the block at a time. A vector seen in a list adds its product there; where it is not seen, the list's frontier
+bounds it from above. After the first step the vectors that lead by what is read are resolved: the
+k-th best of these and of earlier blocks is a lower bound of the k-th best score, and rises with each step. Reading
+goes on while a vector that no list has shown could still qualify, and stops when all but a few others cannot. The
+final scores of what is left are then resolved. Ties stay in play until the end and go to the smaller id.
 
 Defined results: a vector that is null, empty, or holds a null, NaN or infinite component takes no
 part; vectors of other lengths than the query's are not compared with it; a query never meets
-a row with its own id; repeated rows count once each.
+a row with its own id; repeated rows count once each; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -24,14 +24,15 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.compute
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from spark_er.llm.arrow import text_batches
 from spark_er.llm.staging import staged
 
-DEPTHS = (8, 2)
+STEPS = 8
 FEW = 64
+CELL_TASKS = 100_000
 EXACT = 1 << 52  # whole numbers below this are exact as doubles, which are much faster to multiply
 
 
@@ -40,45 +41,55 @@ class SortedLists:
 
     def __init__(self, ids: np.ndarray, vectors: np.ndarray) -> None:
         by_id = np.argsort(ids, kind="stable")
-        self.ids, self.vectors = ids[by_id], vectors[by_id]
+        self.ids, self.vectors = ids[by_id], vectors[by_id].astype(np.int64)
         self.most = int(np.abs(self.vectors).max())
         self.doubles = self.vectors.astype(np.float64)
         self.order = np.argsort(self.vectors.T, axis=1, kind="stable").astype(np.int32)  # (dims, m), rising
         self.values = np.take_along_axis(self.doubles.T, self.order, axis=1)
+        self.resolved = 0  # final scores worked out, over all searches
+
+    def _resolve(self, rows: np.ndarray, q: np.ndarray) -> np.ndarray:
+        self.resolved += len(rows)
+        return self.doubles[rows] @ q
 
     def search(self, query: np.ndarray, own: int, k: int, floor: int | None) -> tuple[np.ndarray, np.ndarray]:
         """Ids and scores of all vectors that may be among the k best, given a score ``floor`` to reach."""
         dims, m = self.order.shape
-        left = np.arange(m)
+        query = query.astype(np.int64)
+        other = np.flatnonzero(self.ids != own)
         if 2 * dims * self.most * int(np.abs(query).max()) >= EXACT:  # bounds in doubles would round: resolve all
-            left = left[self.ids != own]
-            return self.ids[left], self.vectors[left] @ query
+            self.resolved += len(other)
+            return self.ids[other], self.vectors[other] @ query
         q = query.astype(np.float64)
         up = query < 0  # read from the small end
-        for part in DEPTHS:
-            depth = m // part
-            if depth < max(4 * k, 16):
+        left, need = other, -np.inf if floor is None else floor
+        for step in range(1, STEPS):
+            if len(left) <= max(FEW, 2 * k):
+                break
+            depth = m * step // STEPS
+            if not depth:
                 continue
-            read = np.where(up[:, None], self.order[:, :depth], self.order[:, m - depth :]).ravel()
-            got = q[:, None] * np.where(up[:, None], self.values[:, :depth], self.values[:, m - depth :])
-            frontier = np.where(up, got[:, -1], got[:, 0])
+            frontier = q * np.where(up, self.values[:, depth - 1], self.values[:, m - depth])
             unseen = frontier.sum()
-            need = floor
-            if need is None and m > k:  # the k-th lower bound: what a list does not show counts as its far end
-                far = q * np.where(up, self.values[:, -1], self.values[:, 0])
-                lower = far.sum() + np.bincount(read, weights=(got - far[:, None]).ravel(), minlength=m)
-                lower[self.ids == own] = -np.inf
-                kth = np.partition(lower, m - k)[m - k]
-                need = kth if np.isfinite(kth) else None
-            if need is None or unseen >= need:
+            if step > 1 and unseen >= need:
                 continue  # a vector that no list has shown could still qualify
+            read = np.where(up[:, None], self.order[:, :depth], self.order[:, m - depth :]).ravel()
+            got = q[:, None] * np.where(up[:, None], self.values[:, :depth], self.values[:, m - depth :])
             upper = unseen + np.bincount(read, weights=(got - frontier[:, None]).ravel(), minlength=m)
-            left = np.flatnonzero(upper >= need)
-            if len(left) <= max(FEW, 2 * k):
-                break
-        # resolve the final scores of what no bound excludes
-        left = left[self.ids[left] != own]
-        return self.ids[left], np.rint(self.doubles[left] @ q).astype(np.int64)
+            left = left[upper[left] >= need]
+            if len(left) > 2 * k:
+                leaders = left[np.argpartition(upper[left], len(left) - 2 * k)[-2 * k :]]
+                need = max(need, np.partition(self._resolve(leaders, q), k)[k])
+                left = left[upper[left] >= need]
+        return self.ids[left], np.rint(self._resolve(left, q)).astype(np.int64)
+
+
+def _narrow(vectors: np.ndarray) -> np.ndarray:
+    """The least type that holds the values: what a block weighs on its way."""
+    for kind in (np.int16, np.int32):
+        if np.abs(vectors).max() <= np.iinfo(kind).max:
+            return vectors.astype(kind)
+    return vectors
 
 
 def _blocks(rows_per_block: int):
@@ -89,9 +100,8 @@ def _blocks(rows_per_block: int):
 
         def out(dims: int) -> pa.RecordBatch:
             ids, vectors = zip(*held.pop(dims))
-            data = pickle.dumps((np.array(ids, np.int64), np.array(vectors, np.int64)))
-            # a name of the content: the same on a retry
-            return pa.RecordBatch.from_arrays([pa.array([dims], pa.int32()), pa.array([min(ids)], pa.int64()), pa.array([data], pa.binary())], names=["dims", "name", "data"])
+            data = pickle.dumps((np.array(ids, np.int64), _narrow(np.array(vectors, np.int64))))
+            return pa.RecordBatch.from_arrays([pa.array([dims], pa.int32()), pa.array([data], pa.binary())], names=["dims", "data"])
 
         for b in batches:
             for i, v in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
@@ -105,40 +115,39 @@ def _blocks(rows_per_block: int):
     return run
 
 
-def _search(k: int):
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        name, queries, best = None, None, {}
+def best_in_chain(blocks: list[SortedLists], query: np.ndarray, own: int, k: int) -> list[tuple[int, int]]:
+    """(-score, id) of the k best of all blocks; the k-th best so far is the floor of the next block."""
+    top: list[tuple[int, int]] = []
+    for block in blocks:
+        ids, scores = block.search(query, own, k, -top[-1][0] if len(top) == k else None)
+        if len(ids) > k:  # sorted by id within a block, so a stable sort breaks ties by id
+            pick = np.lexsort((ids, -scores))[:k]
+            ids, scores = ids[pick], scores[pick]
+        top = sorted(top + [(-s, i) for s, i in zip(scores.tolist(), ids.tolist())])[:k]
+    return top
 
-        def done() -> pa.RecordBatch:
-            rows = [(q, i, s) for q, top in best.items() for s, i in top]
-            cols = list(zip(*rows)) if rows else [[], [], []]
-            return pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in cols], names=["query_id", "vec_id", "score"])
 
+def _search(k: int):
+    """Rows come cell by cell, the candidate blocks of a cell before its query blocks."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        cell, lists = None, {}
         for b in batches:
-            for r in b.to_pylist():
-                if r["q_name"] != name:
-                    if name is not None:
-                        yield done()
-                    name, queries, best = r["q_name"], pickle.loads(r["q_data"]), {}
-                block = SortedLists(*pickle.loads(r["c_data"]))
-                for n, (q, v) in enumerate(zip(*queries)):
-                    q = int(q)
-                    top = best.get(q, [])
-                    floor = -top[-1][0] if len(top) == k else None
-                    ids, scores = block.search(v, q, k, floor)
-                    if len(ids) > k:  # sorted by id within a block, so a stable sort breaks ties by id
-                        pick = np.lexsort((ids, -scores))[:k]
-                        ids, scores = ids[pick], scores[pick]
-                    best[q] = sorted(top + [(-s, i) for s, i in zip(scores.tolist(), ids.tolist())])[:k]
-        if name is not None:
-            best_rows = done()
-            yield best_rows
-
-    def signed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in run(batches):
-            yield b.set_column(2, "score", pa.compute.negate(b.column(2)))
-
-    return signed
+            for part, group, is_query, dims, data in zip(*(b.column(i) for i in range(5))):
+                at = (part.as_py(), group.as_py())
+                if at != cell:
+                    cell, lists = at, {}
+                held = pickle.loads(data.as_py())
+                if not is_query.as_py():
+                    lists.setdefault(dims.as_py(), []).append(SortedLists(*held))
+                    continue
+                rows = []
+                for q, v in zip(*held):
+                    rows += [(int(q), i, -s) for s, i in best_in_chain(lists.get(dims.as_py(), []), v, int(q), k)]
+                if rows:
+                    yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*rows)], names=["query_id", "vec_id", "score"])
+
+    return run
 
 
 def whole_vectors(vectors: DataFrame, *, id_col: str = "vec_id", vector_col: str = "embedding", scale: int = 256) -> DataFrame:
@@ -148,21 +157,24 @@ def whole_vectors(vectors: DataFrame, *, id_col: str = "vec_id", vector_col: str
     return vectors.where(usable).select(F.col(id_col).cast("long").alias("vec_id"), F.transform(x, lambda e: F.floor(e * scale).cast("long")).alias("v"))
 
 
-def exact_top_k(vectors: DataFrame, queries: DataFrame, *, k: int = 5, block_rows: int = 4096, query_rows: int = 512, chain: int = 8) -> DataFrame:
+def exact_top_k(vectors: DataFrame, queries: DataFrame, *, k: int = 5, block_rows: int = 4096, query_rows: int = 512, chain: int = 8, group: int = 64) -> DataFrame:
     """``query_id, rank, vec_id, score`` of each row of ``queries`` against all rows of ``vectors``.
 
-    Both have columns vec_id, v. ``chain`` candidate blocks are read by one task with a running floor.
+    Both have columns vec_id, v. A cell holds about ``chain`` candidate blocks and is met by ``group`` query blocks; so
+    both sides are copied, block by block, to the cells of the grid, and no two blocks are joined by a key.
     """
-    kinds = "dims int, name long, data binary"
+    text_batches(vectors.sparkSession, 64)  # rows are whole blocks
     queries = queries.groupBy("vec_id").agg(F.min("v").alias("v"))  # a repeated query is asked once
+    kinds = "dims int, data binary"
     spread = lambda df, size: df.select("vec_id", "v").repartition(max(1, -(-df.count() // size)))
     c = staged(spread(vectors, block_rows).mapInArrow(_blocks(block_rows), kinds), "lists")
     q = staged(spread(queries, query_rows).mapInArrow(_blocks(query_rows), kinds), "queries")
-    n = c.count()
-    # blocks against blocks: a grid of (rows / block_rows) x (queries / query_rows) cells
-    c = c.select(F.col("dims"), F.col("data").alias("c_data"), F.pmod(F.xxhash64("name", "data"), F.lit(max(1, -(-n // chain)))).alias("c_part"))
-    grid = q.select("dims", F.xxhash64("name", "data").alias("q_name"), F.col("data").alias("q_data")).join(c, "dims")
-    cells = grid.repartition("q_name", "c_part").sortWithinPartitions("q_name", "c_part")
-    found = cells.select("q_name", "q_data", "c_data").mapInArrow(_search(k), "query_id long, vec_id long, score long")
+    parts, groups = max(1, -(-c.count() // chain)), max(1, -(-q.count() // group))
+    dealt = lambda n: F.pmod(F.xxhash64("dims", "data"), F.lit(n)).cast("int")
+    every = lambda n: F.explode(F.sequence(F.lit(0), F.lit(n - 1)))
+    here = c.select(dealt(parts).alias("part"), every(groups).alias("group"), F.lit(False).alias("is_query"), "dims", "data")
+    moved = q.select(every(parts).alias("part"), dealt(groups).alias("group"), F.lit(True).alias("is_query"), "dims", "data")
+    cells = here.unionByName(moved).repartition(min(parts * groups, CELL_TASKS), "part", "group").sortWithinPartitions("part", "group", "is_query")
+    found = cells.mapInArrow(_search(k), "query_id long, vec_id long, score long")
     best = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
