@@ -19,6 +19,7 @@ import zlib
 from bisect import bisect_left, insort
 from collections import Counter
 from collections.abc import Iterator
+from functools import lru_cache
 from heapq import heapify, heappop, heappush
 
 import numpy as np
@@ -121,55 +122,84 @@ def best_fit(histogram: dict[int, int], capacity: int) -> list[Run]:
 
 
 class _Targets:
-    """Kinds of bins that may take pieces, by the room left in those that hold a piece of each length."""
+    """Kinds of bins that may take pieces, by the room left in those that can give a sum of lengths back."""
 
     def __init__(self, capacity: int) -> None:
         self.capacity, self.live = capacity, set()
-        self.heaps: dict[int, list] = {}  # length (0: any bin) -> (-room, kind), emptied lazily
-        self.most = np.full(capacity + 1, -1, np.int64)  # the most room beside a piece of each length
+        # for none or one piece back, and for two: sum -> (-room, kind), emptied lazily, and the most room beside each sum
+        self.heaps: tuple[dict[int, list], ...] = ({}, {})
+        self.most = np.full((2, capacity + 1), -1, np.int64)
 
     def add(self, kind: Kind) -> None:
         self.live.add(kind)
         room = self.capacity - _fill(kind)
-        for size in (0, *(s for s, _ in kind)):
-            heappush(self.heaps.setdefault(size, []), (-room, kind))
-            self.most[size] = max(self.most[size], room)
+        for heaps, most, sums in zip(self.heaps, self.most, _backs(kind)):
+            for size in sums:
+                heappush(heaps.setdefault(size, []), (-room, kind))
+                if room > most[size]:
+                    most[size] = room
 
     def remove(self, kind: Kind) -> None:
         self.live.discard(kind)
-        for size in (0, *(s for s, _ in kind)):
-            heap = self.heaps.get(size)
-            while heap and heap[0][1] not in self.live:
-                heappop(heap)
-            self.most[size] = -heap[0][0] if heap else -1
-
-    def step(self, source: Kind) -> tuple[Kind, list[int], int] | None:
-        """The step that moves most: the bin that takes, the pieces it is given and the one it gives back (0: none)."""
+        for heaps, most, sums in zip(self.heaps, self.most, _backs(kind)):
+            for size in sums:
+                heap = heaps.get(size)
+                while heap and heap[0][1] not in self.live:
+                    heappop(heap)
+                most[size] = -heap[0][0] if heap else -1
+
+    def step(self, source: Kind) -> tuple[Kind, list[int], list[int]] | None:
+        """The step that moves most: the bin that takes, the pieces it is given and those it gives back."""
         if not self.live:
             return None
         sizes = [s for s, _ in source]
-        gives = {}
+        one = {s: [s] for s in sizes}
+        two: dict[int, list[int]] = {}
         for k, (a, n) in enumerate(source):
-            for b in (0, *sizes[k if n > 1 else k + 1 :]):
-                gives.setdefault(a + b, [a, b] if b else [a])
-        held = np.flatnonzero(self.most >= 0)
-        reach = held + self.most[held]
-        sums = np.array(sorted(gives, reverse=True), np.int64)
+            for b in sizes[k if n > 1 else k + 1 :]:
+                two.setdefault(a + b, [a, b])
         best = None
-        for at in range(0, len(sums), 256):
-            some = sums[at : at + 256, None]
-            if best and some[0, 0] <= best[0]:
-                break
-            fits = (held < some) & (reach >= some)
-            first = fits.argmax(axis=1)  # the least piece back
-            for i in np.flatnonzero(fits.any(axis=1)).tolist():
-                gain = int(some[i, 0] - held[first[i]])
-                if best is None or gain > best[0]:
-                    best = gain, int(some[i, 0]), int(held[first[i]])
+        for given, most, pairs in ((one | {s: g for s, g in two.items() if s not in one}, self.most[0], False), (one, self.most[1], True)):
+            found = _best_gain(np.array(sorted(given, reverse=True), np.int64), most, best[0] if best else 0)
+            if found:
+                best = (found[0], given[found[1]], found[2], pairs)
         if best is None:
             return None
-        _, given, back = best
-        return self.heaps[back][0][1], gives[given], back
+        _, given, back, pairs = best
+        taker = self.heaps[pairs][back][0][1]
+        return taker, given, _pair_of(taker, back) if pairs else [back] if back else []
+
+
+def _best_gain(sums: np.ndarray, most: np.ndarray, floor: int) -> tuple[int, int, int] | None:
+    """(gain, given, back) of the greatest gain above ``floor``: given less back, where the room beside back takes it."""
+    held = np.flatnonzero(most >= 0)
+    reach = held + most[held]
+    best = None
+    for at in range(0, len(sums), 256):
+        some = sums[at : at + 256, None]
+        if not len(held) or some[0, 0] - held[0] <= floor:
+            break
+        fits = (held < some) & (reach >= some)
+        first = fits.argmax(axis=1)  # the least back
+        gains = np.where(fits.any(axis=1), some[:, 0] - held[first], 0)
+        i = int(gains.argmax())
+        if gains[i] > floor:
+            floor = int(gains[i])
+            best = floor, int(some[i, 0]), int(held[first[i]])
+    return best
+
+
+@lru_cache(100_000)
+def _backs(kind: Kind) -> tuple[list[int], list[int]]:
+    """What a bin can give back: nothing or a piece, and sums of two pieces."""
+    sizes = [s for s, _ in kind]
+    pairs = {a + b for k, (a, n) in enumerate(kind) for b in sizes[k if n > 1 else k + 1 :]}
+    return [0, *sizes], list(pairs)
+
+
+def _pair_of(kind: Kind, total: int) -> list[int]:
+    held = dict(kind)
+    return next([a, total - a] for a, n in kind if total - a in held and (total != 2 * a or n > 1))
 
 
 def _fill(kind: Kind) -> int:
@@ -188,8 +218,8 @@ def _changed(kind: Kind, less: list[int], more: list[int]) -> Kind:
 def improve_runs(runs: list[Run], capacity: int) -> list[Run]:
     """Local search on runs of equal bins, until no pair of bins has a step or the bins are as few as can be.
 
-    Of two bins the emptier gives one or two pieces and takes back none or one, so that it loses in sum and
-    the other is not overfilled. Every step raises the sum of squared fills, so the search ends.
+    Of two bins the emptier gives one or two pieces and takes back none or one, or gives one and takes back two, so
+    that it loses in sum and the other is not overfilled. Every step raises the sum of squared fills, so the search ends.
     A round takes each bin as the giver, emptiest first; a round without a step ends the search.
     """
     count: dict[Kind, int] = {}
@@ -232,7 +262,7 @@ def improve_runs(runs: list[Run], capacity: int) -> list[Run]:
                 if not count[old]:
                     del count[old]
                     targets.remove(old)
-            for new in (_changed(kind, given, [back] if back else []), _changed(taker, [back] if back else [], given)):
+            for new in (_changed(kind, given, back), _changed(taker, back, given)):
                 if not new:
                     bins -= times
                     continue
