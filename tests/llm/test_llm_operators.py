@@ -483,16 +483,43 @@ def test_contamination(spark):
 
 
 def test_hamming_blocks_cover_the_radius(spark):
+    """Any two fingerprints within the radius meet in the index: a block of one is a near pattern of the other's."""
     rng = random.Random(7)
     data = []
     for i in range(300):
-        a = rng.getrandbits(64) - (1 << 63)
-        b = (a + (1 << 63)) ^ sum(1 << k for k in rng.sample(range(64), 20))
-        data.append((a, b - (1 << 63)))
+        a = rng.getrandbits(64)
+        b = a ^ sum(1 << k for k in rng.sample(range(64), 15))
+        data.append((a - (1 << 63), b - (1 << 63)))
     df = spark.createDataFrame(data, "a long, b long")
-    shared = F.size(F.array_intersect(decontaminate.blocks_of(F.col("a"), 20), decontaminate.blocks_of(F.col("b"), 20)))
-    assert df.where(shared == 0).count() == 0
-    assert df.where(F.bit_count(F.col("a").bitwiseXOR(F.col("b"))) != 20).count() == 0
+    apart = F.array_min(F.transform(decontaminate.blocks_of(F.col("a").bitwiseXOR(F.col("b")), 4), F.bit_count))
+    assert df.where(apart > 15 // 4).count() == 0
+    patterns = decontaminate.near_patterns(16, 3)
+    assert len(set(patterns)) == len(patterns) == 1 + 16 + 120 + 560 and max(bin(p).count("1") for p in patterns) == 3
+
+
+def test_contamination_goes_by_row(spark):
+    """A repeated id with another text, and null ids, hide no copy of an item."""
+    rng = random.Random(11)
+    word = lambda: "".join(rng.choice("abcdefgh") for _ in range(6))
+    item = [word() for _ in range(30)]
+    clean = lambda: " ".join(word() for _ in range(40))
+    docs = [(1, " ".join(item)), (1, clean()), (1, " ".join(item[:5]) + " " + clean()), (None, " ".join(item)), (None, clean()), (2, clean()), (2, clean() + " " + " ".join(item)), (3, None)]
+    bench = spark.createDataFrame([(7, " ".join(item))], ITEM)
+    d = spark.createDataFrame(docs, "doc_id long, text string")
+    for options in ({}, {"broadcast_rows": 0}, {"exact": True}, {"exact": True, "broadcast_rows": 0}):
+        assert sorted((r["doc_id"] or 0, r["similarity"]) for r in rows(decontaminate.contaminated_windows(d, bench, **options))) == [(0, 1.0), (1, 1.0), (2, 1.0)]
+        kept = [(r["doc_id"], r["text"]) for r in rows(decontaminate.decontaminated(d, bench, **options))]
+        assert sorted(kept, key=str) == sorted((x for x in docs if not x[1] or " ".join(item) not in x[1]), key=str)
+    long = spark.createDataFrame([(1, (clean() + " ") * 2000 + " ".join(item))], "doc_id long, text string")
+    assert [(r["doc_id"], r["start_word"]) for r in rows(decontaminate.contaminated_windows(long, bench))] == [(1, 80_000)]
+
+
+def test_index_recall_on_the_tables(spark, sf):
+    """Pairs found by fingerprints against those of the exact way."""
+    docs, items = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/benchmark.parquet")
+    pairs = lambda **o: {(r["doc_id"], r["item_id"]) for r in rows(decontaminate.contaminated_windows(docs, items, **o))}
+    want = pairs(exact=True)
+    assert want and len(pairs() & want) >= 0.9 * len(want) and pairs() <= want
 
 
 # --- top-k ----------------------------------------------------------------------------------------------------
