@@ -5,25 +5,27 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from spark_er.sources.shared import staged
+from spark_er.sources.shared import discard, skew_join, staged
 
 
 def connected_components(pairs: DataFrame, *, max_rounds: int = 64) -> DataFrame:
     """``eid, component``: the least id reachable, for each id of ``left_id, right_id``.
 
     Star contraction: ids above u are tied to u's least neighbour, then u and its lesser neighbours to their
-    least. Each round is two partial aggregations; rounds grow with the logarithm of the longest path. Edges are
+    least. An id that is in a large share of the edges, such as the least one of a giant component, is joined without a
+    shuffle. Each round is two partial aggregations; rounds grow with the logarithm of the longest path. Edges are
     written once a round and the driver reads one checksum.
     """
     e = staged(pairs.select(F.greatest("left_id", "right_id").alias("a"), F.least("left_id", "right_id").alias("b")).where("a <> b").distinct(), "edges")
-    before = None
+    before = (e.count(), None)
     for _ in range(max_rounds):
         both = e.union(e.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        least = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
-        large = both.join(least, "a").where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b"))
-        low = large.groupBy("a").agg(F.min("b").alias("m"))
-        tied = large.join(low, "a").select(F.explode(F.array(F.struct("a", F.col("m").alias("b")), F.struct(F.col("b").alias("a"), F.col("m").alias("b")))).alias("x"))
-        e = staged(tied.select("x.a", "x.b").where("a <> b").distinct(), "edges")
+        least = both.groupBy("a").agg(F.min("b").alias("m"), F.count("*").alias("n")).select("a", F.least("a", "m").alias("m"), "n")
+        large = skew_join(both, least, "a", 2 * before[0]).where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b"))
+        low = large.groupBy("a").agg(F.min("b").alias("m"), F.count("*").alias("n"))
+        tied = skew_join(large, low, "a", 2 * before[0]).select(F.explode(F.array(F.struct("a", F.col("m").alias("b")), F.struct(F.col("b").alias("a"), F.col("m").alias("b")))).alias("x"))
+        old, e = e, staged(tied.select("x.a", "x.b").where("a <> b").distinct(), "edges")
+        discard(old)
         now = tuple(e.agg(F.count("*"), F.bit_xor(F.xxhash64("a", "b"))).first())
         if now == before:
             break

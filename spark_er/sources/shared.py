@@ -13,12 +13,15 @@ from pyspark.sql import functions as F
 def shared_dir(spark: SparkSession) -> str:
     """The session's ``spark.checkpoint.dir``.
 
-    Only where that is unset (a local test session) a temporary folder is made and registered.
+    Only where that is unset in a local session (a test) a temporary folder is made and registered; a cluster must
+    name a folder that all its machines share.
     """
     path = spark.conf.get("spark.checkpoint.dir", None)
     if not path:
         held = spark.sparkContext.getCheckpointDir()
         if held is None:
+            if not spark.sparkContext.master.startswith("local"):
+                raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
             spark.sparkContext.setCheckpointDir("file://" + tempfile.mkdtemp(prefix="spark-shared-"))
             held = spark.sparkContext.getCheckpointDir()
         path = held
@@ -29,17 +32,18 @@ def shared_path(spark: SparkSession, tag: str) -> str:
     """A new path in the shared folder; what is written there goes when the driver's Python ends."""
     path = f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
 
-    def drop() -> None:
-        try:
-            where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
-            where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
-        except Exception:  # the session may already be gone
-            pass
-
-    atexit.register(drop)
+    atexit.register(_delete, spark, path)
     return path
 
 
+def _delete(spark: SparkSession, path: str) -> None:
+    try:
+        where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+        where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+    except Exception:  # the session may already be gone
+        pass
+
+
 def staged(df: DataFrame, tag: str) -> DataFrame:
     """Write ``df`` as Parquet to the shared folder and read it back.
 
@@ -49,7 +53,14 @@ def staged(df: DataFrame, tag: str) -> DataFrame:
     spark = df.sparkSession
     path = shared_path(spark, tag)
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.staged_path = path
+    return out
+
+
+def discard(df: DataFrame) -> None:
+    """Delete the table behind a result of ``staged`` that no later plan reads."""
+    _delete(df.sparkSession, df.staged_path)
 
 
 def small(df: DataFrame, rows: int) -> DataFrame:
@@ -59,3 +70,18 @@ def small(df: DataFrame, rows: int) -> DataFrame:
     """
     held = df.limit(rows + 1).count()
     return F.broadcast(df) if held <= rows else df
+
+
+def skew_join(left: DataFrame, right: DataFrame, on: str, rows: int, *, share: int = 1000) -> DataFrame:
+    """Inner join on one column, where a few keys may hold most of ``left``.
+
+    ``right`` has one row for each key, with the key's number of left rows in column ``n``; ``rows`` is the number of all
+    left rows. Fewer than ``share`` keys can hold more than 1 / share of these: their rows of ``right`` are broadcast, so
+    the left rows stay where they are. Only the other keys are shuffled.
+    """
+    if rows < 10 * share:  # no task is large
+        return left.join(right, on)
+    cut = rows // share
+    heavy = F.broadcast(right.where(F.col("n") > cut))
+    rest = left.join(heavy.select(on), on, "left_anti").join(right.where(F.col("n") <= cut), on)
+    return left.join(heavy, on).unionByName(rest)

@@ -153,3 +153,31 @@ def test_scan_is_pruned(spark, sf):
 
     text = op_scan_parquet(spark, sf)._jdf.queryExecution().executedPlan().toString()
     assert "PushedFilters: [IsNotNull" in text and "l_extendedprice" not in text
+
+
+def test_components_of_a_giant_star(spark):
+    """An id with most of the edges, the least or the greatest of its component."""
+    for hub in (0, 50_000):
+        star = spark.range(1, 12_001).selectExpr(f"least(id, {hub}) as left_id", f"greatest(id, {hub}) as right_id")
+        got = components.connected_components(star)
+        assert got.count() == 12_001 and [r["component"] for r in got.select("component").distinct().collect()] == [min(hub, 1)]
+
+
+def test_skew_join_equals_join(spark):
+    from spark_er.sources.shared import skew_join
+
+    left = spark.range(20_000).selectExpr("id", "case when id % 3 = 0 then 7 else id % 4000 end as k")
+    right = left.groupBy("k").agg(F.count("*").alias("n")).withColumn("v", F.col("k") * 2)
+    for share in (10, 1000, 100_000):
+        got = skew_join(left, right.where("k % 5 <> 1"), "k", 20_000, share=share)
+        assert got.count() == left.where("k % 5 <> 1").count() and got.where("v <> 2 * k").count() == 0
+
+
+def test_a_cluster_must_name_its_shared_folder():
+    from types import SimpleNamespace
+
+    from spark_er.sources.shared import shared_dir
+
+    bare = SimpleNamespace(conf=SimpleNamespace(get=lambda k, d: d), sparkContext=SimpleNamespace(getCheckpointDir=lambda: None, master="spark://host:7077"))
+    with pytest.raises(RuntimeError):
+        shared_dir(bare)
