@@ -47,7 +47,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from spark_er.llm.arrow import slices, text_batches, values
-from spark_er.llm.staging import small, staged
+from spark_er.llm.staging import skew_join, small, staged
 from spark_er.operators.components import connected_components
 
 LOWER = bytes.maketrans(bytes(range(65, 91)), bytes(range(97, 123)))
@@ -314,27 +314,32 @@ def jaccard_components(
     classes = staged(
         coded.where("digest is not null")
         .groupBy("digest")
-        .agg(F.min("doc_id").alias("rep"), F.first("head").alias("head"), F.first("may_drop").alias("may_drop")),
+        .agg(F.min("doc_id").alias("rep"), F.first("head").alias("head"), F.first("may_drop").alias("may_drop"), F.count("*").alias("n")),
         "classes",
     )
     links = _links(texts, classes.where("rep is not null"), words, t, block_rows, pivots, broadcast_rows)
     ends = links.select(F.col("a").alias("id")).union(links.select(F.col("b").alias("id"))).distinct()
     label = components(ends, links)
-    named = classes.join(label, classes["rep"] == label["id"], "left").select("digest", F.coalesce("label", "rep").alias("component_id"))
-    return coded.join(named, "digest", "left").select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
+    named = classes.join(label, classes["rep"] == label["id"], "left").select("digest", "n", F.coalesce("label", "rep").alias("component_id"))
+    texts_of = coded.select("doc_id", "n_shingles", "digest")
+    rows = classes.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
+    # copies of one text may be a third of all rows, and so may rows without a word, which are linked with nothing
+    filled = skew_join(texts_of.where("digest is not null"), named, "digest", rows).select("doc_id", "n_shingles", "component_id")
+    return filled.unionByName(texts_of.where("digest is null").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id")))
 
 
 def _candidates(classes: DataFrame) -> DataFrame:
     """``(rep, group)``: sets that share what is left of their routing prefixes."""
     routed = classes.select("rep", "may_drop", F.explode("head").alias("element"))
-    seen = staged(routed.groupBy("element").agg(F.count("*").alias("df")).where("df > 1"), "seen")
-    by_df = Window.partitionBy("rep").orderBy(F.desc("df"), F.desc("element"))
+    seen = staged(routed.groupBy("element").agg(F.count("*").alias("n")).where("n > 1"), "seen")
+    rows = classes.agg(F.coalesce(F.sum(F.size("head")), F.lit(0))).first()[0]
+    by_df = Window.partitionBy("rep").orderBy(F.desc("n"), F.desc("element"))
     kept = staged(
-        routed.join(seen, "element").withColumn("at", F.row_number().over(by_df)).where("at > may_drop").select("rep", "element"),
+        skew_join(routed, seen, "element", rows).withColumn("at", F.row_number().over(by_df)).where("at > may_drop").select("rep", "element"),
         "kept",
     )
-    hubs = staged(kept.groupBy("element").agg(F.min("rep").alias("hub"), F.count("*").alias("n")).where("n > 1").drop("n"), "hubs")
-    stars = kept.join(hubs, "element").where("rep <> hub").select(F.col("rep").alias("a"), F.col("hub").alias("b")).distinct()
+    hubs = staged(kept.groupBy("element").agg(F.min("rep").alias("hub"), F.count("*").alias("n")).where("n > 1"), "hubs")
+    stars = skew_join(kept, hubs, "element", kept.count()).where("rep <> hub").select(F.col("rep").alias("a"), F.col("hub").alias("b")).distinct()
     stars = staged(stars, "stars")
     ends = stars.select(F.col("a").alias("id")).union(stars.select(F.col("b").alias("id"))).distinct()
     return components(ends, stars).select(F.col("id").alias("rep"), F.col("label").alias("grp"))
@@ -342,12 +347,13 @@ def _candidates(classes: DataFrame) -> DataFrame:
 
 def _links(texts, classes, words, t, block_rows, pivots, broadcast_rows) -> DataFrame:
     groups = staged(_candidates(classes), "groups")
-    sizes = staged(groups.groupBy("grp").agg(F.count("*").alias("size")), "sizes")
+    sizes = staged(groups.groupBy("grp").agg(F.count("*").alias("n")).withColumn("size", F.col("n")), "sizes")
+    groups = skew_join(groups, sizes, "grp", groups.count()).drop("n")
     ids = small(groups.select(F.col("rep").alias("doc_id")), broadcast_rows)
     sets = texts.join(ids, "doc_id").mapInArrow(_sets(words), "rep long, elements binary")
     blocks = F.ceil(F.col("size") / block_rows)
     member = staged(
-        sets.join(groups, "rep").join(sizes, "grp").withColumn("block", F.pmod(F.xxhash64("rep"), blocks)), "members"
+        sets.join(groups, "rep").withColumn("block", F.pmod(F.xxhash64("rep"), blocks)), "members"
     )
     plain = member.select(F.concat_ws(":", "grp", "block").alias("unit"), "rep", F.col("rep").alias("comp"), "elements", F.lit(0).alias("role"))
     large = sizes.where(F.col("size") > block_rows)
