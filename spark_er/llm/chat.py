@@ -30,7 +30,7 @@ OPEN, CLOSE = "<|im_start|>", "<|im_end|>"
 
 
 def numbered_turns(turns: DataFrame, *, conv_col: str, turn_col: str, role_col: str, text_col: str, slice_turns: int) -> DataFrame:
-    """``conv_id, turn, role, text, position, h1, h2``: h are the hashes of all turns up to this one."""
+    """``conv_id, part, turn, role, text, position, h1, h2``: part is the slice, h are the hashes of all turns up to this one."""
     clean = turns.select(
         F.col(conv_col).alias("conv_id"), F.col(turn_col).cast("long").alias("turn"), F.coalesce(F.col(role_col), F.lit("user")).alias("role"), F.coalesce(F.col(text_col), F.lit("")).alias("text")
     ).where(F.col("conv_id").isNotNull() & F.col("turn").isNotNull())
@@ -48,15 +48,20 @@ def numbered_turns(turns: DataFrame, *, conv_col: str, turn_col: str, role_col:
     running = Window.partitionBy("conv_id", "part").orderBy("position").rowsBetween(Window.unboundedPreceding, 0)
     summed = hashed.select("*", *(F.bit_xor(f"x{k}").over(running).alias(f"r{k}") for k in (1, 2)))
     return summed.join(carried, ["conv_id", "part"]).select(
-        "conv_id", "turn", "role", "text", "position", *(F.col(f"r{k}").bitwiseXOR(F.col(f"c{k}")).alias(f"h{k}") for k in (1, 2))
+        "conv_id", "part", "turn", "role", "text", "position", *(F.col(f"r{k}").bitwiseXOR(F.col(f"c{k}")).alias(f"h{k}") for k in (1, 2))
     )
 
 
+def per_slice(numbered: DataFrame, conversations: DataFrame) -> DataFrame:
+    """A row of ``conversations`` for each slice of its turns, so that turns meet it slice by slice."""
+    return numbered.select("conv_id", "part").distinct().join(conversations, "conv_id")
+
+
 def maximal_conversations(numbered: DataFrame) -> DataFrame:
     """``conv_id, n_turns, n_copies`` of conversations that no other one contains as its first turns."""
     size = numbered.groupBy("conv_id").agg(F.max("position").alias("n_turns"), F.max_by(F.struct("h1", "h2"), "position").alias("h"))
     full = staged(size.groupBy("n_turns", "h").agg(F.min("conv_id").alias("conv_id"), F.count("*").alias("n_copies")), "full")
-    ends = numbered.join(full.select("conv_id", "n_turns"), "conv_id")
+    ends = numbered.join(per_slice(numbered, full.select("conv_id", "n_turns")), ["conv_id", "part"])
     goes_on = ends.where("position < n_turns").select(F.col("position").alias("n_turns"), F.struct("h1", "h2").alias("h")).distinct()
     return full.join(goes_on, ["n_turns", "h"], "left_anti").select("conv_id", "n_turns", "n_copies")
 
@@ -71,7 +76,7 @@ def format_chats(
     numbered = staged(numbered_turns(turns, conv_col=conv_col, turn_col=turn_col, role_col=role_col, text_col=text_col, slice_turns=slice_turns), "numbered")
     kept = staged(maximal_conversations(numbered), "maximal")
     text = F.concat(F.lit(OPEN), F.col("role"), F.lit("\n"), F.col("text"), F.lit(CLOSE + "\n"))
-    return numbered.join(kept, "conv_id").select("conv_id", "position", "n_turns", "n_copies", text.alias("rendered"))
+    return numbered.join(per_slice(numbered, kept), ["conv_id", "part"]).select("conv_id", "position", "n_turns", "n_copies", text.alias("rendered"))
 
 
 ORACLE = """
