@@ -12,17 +12,17 @@ not trained here. A character that no piece covers counts as its UTF-8 bytes.
 
 Every partition works alone: there is no shuffle, and a trie is dropped when it holds
 ``trie_nodes`` nodes, so memory is bounded however many words there are. Longer pre-tokens than
-``long_word`` are scored along a plain path that is not kept.
+``long_word`` are scored along a plain path, each time they come, and nothing of them is kept.
 
-Defined results: null and blank texts have no pre-tokens and no tokens; repeated rows get equal
-results.
+Defined results: null and blank texts have no pre-tokens and no tokens; of paths with equal scores and equal numbers of
+pieces the count is the same; repeated rows get equal results; an empty table gives no rows.
 """
 
 from __future__ import annotations
 
 import math
 from collections import Counter
-from collections.abc import Collection, Iterator
+from collections.abc import Iterator
 from functools import cache
 from operator import mul
 
@@ -122,9 +122,6 @@ class CountingTrie:
         """Insert new words; only what lies below the longest known prefix is scored."""
         model, children, scores, states = self.model, self.children, self.score, self.state
         for w in words:
-            if len(w) > self.long_word:
-                self.terminal[w] = model.count(MARK + w)
-                continue
             node, best = 0, self.first.copy()
             for c in w:
                 child = children[node].get(c)
@@ -138,14 +135,25 @@ class CountingTrie:
                 node = child
             self.terminal[w] = -scores[node][1]
 
-    def counts(self, words: Collection[str]) -> dict[str, int]:
-        """Counts of at least these words."""
-        fresh = [w for w in words if w not in self.terminal]
-        if len(self.children) + sum(map(len, fresh)) > self.most:
-            self.clear()
-            fresh = list(words)
-        self.add(fresh)
-        return self.terminal
+    def total(self, words: Counter[str]) -> int:
+        """Tokens of a bag of words."""
+        total, held = 0, self.terminal
+        if max(map(len, words), default=0) > self.long_word:
+            total = sum(n * self.model.count(MARK + w) for w, n in words.items() if len(w) > self.long_word)
+            words = {w: n for w, n in words.items() if len(w) <= self.long_word}
+        fresh = [w for w in words if w not in held]
+        if len(self.children) + sum(map(len, fresh)) <= self.most:
+            self.add(fresh)
+            return total + sum(map(mul, words.values(), map(held.__getitem__, words)))
+        # no room for them all: the trie starts anew, and again whenever it is full
+        self.clear()
+        for w, n in words.items():
+            if len(self.children) + len(w) > self.most:
+                self.clear()
+            if w not in self.terminal:
+                self.add([w])
+            total += n * self.terminal[w]
+        return total
 
 
 @cache
@@ -168,9 +176,8 @@ def _count(path: str | None, nodes: int, long_word: int):
             n_words, n_tokens, distinct = [], [], []
             for text in values(b.column(b.num_columns - 1)):
                 words = Counter((text or "").split())
-                known = trie.counts(words)
                 n_words.append(words.total())
-                n_tokens.append(sum(map(mul, words.values(), map(known.__getitem__, words))))
+                n_tokens.append(trie.total(words))
                 distinct.append(len(words))
             cols = [b.column(i) for i in range(b.num_columns - 1)]
             yield pa.RecordBatch.from_arrays([*cols, *(pa.array(x, pa.int64()) for x in (n_words, distinct, n_tokens))], names=[*b.schema.names[:-1], "n_words", "n_distinct", "n_tokens"])
