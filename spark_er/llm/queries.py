@@ -17,7 +17,10 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def op1_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return secrets.scan_secrets(table(spark, sf_dir, "documents"))
+    """The table names no repositories: the owner is the source, and its documents of one language are a repository."""
+    docs = table(spark, sf_dir, "documents")
+    docs = docs.select("doc_id", "text", F.col("source").alias("owner"), F.concat_ws("/", "source", "lang").alias("repository"))
+    return secrets.scan_secrets(docs, repo_col="repository", owner_col="owner")
 
 
 def op2_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -23,7 +23,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from spark_er.llm.staging import staged
+from spark_er.llm.staging import skew_join, staged
 
 # The candidate patterns by kind, with the group that holds the value.
 PATTERNS = {
@@ -33,6 +33,7 @@ PATTERNS = {
     "opaque": (r"[A-Za-z0-9+/_]{28,}", 0),
 }
 ORDER = list(PATTERNS)
+CHUNK = 256
 CANDIDATE = "array<struct<start:int,at:int,kind:string,stop:int,hash:binary>>"
 
 
@@ -43,7 +44,6 @@ def _candidates(text: Column, kind: str) -> Column:
     value = F.regexp_extract_all(text, F.lit(pattern), F.lit(group)) if group else whole
     between = F.split(text, pattern, -1)
     parts = F.arrays_zip(F.slice(between, 1, F.size(whole)).alias("gap"), whole.alias("whole"), value.alias("value"))
-    start = F.struct(F.lit(0).alias("pos"), F.array().cast(CANDIDATE).alias("out"))
 
     def step(acc: Column, x: Column) -> Column:
         low = acc["pos"] + F.char_length(x["gap"])
@@ -57,7 +57,14 @@ def _candidates(text: Column, kind: str) -> Column:
         return F.struct(high.alias("pos"), F.when(keep, F.array_append(acc["out"], found)).otherwise(acc["out"]).alias("out"))
 
     named = F.transform(parts, lambda x: F.struct(x["gap"].alias("gap"), x["whole"].alias("whole"), x["value"].alias("value")))
-    return F.when(text.rlike(pattern), F.aggregate(named, start, step, lambda acc: acc["out"])).otherwise(F.array().cast(CANDIDATE))
+    # matches go in chunks: an array that grows by one match at a time is copied each time, so it must stay short
+    width = lambda x: F.char_length(x["gap"]) + F.char_length(x["whole"])
+    chunks = F.transform(F.sequence(F.lit(0), F.floor((F.size(whole) - 1) / CHUNK).cast("int")), lambda k: F.slice(named, k * CHUNK + 1, F.lit(CHUNK)))
+    begin = F.struct(F.lit(0).alias("pos"), F.array().cast("array<int>").alias("out"))
+    lengths = F.transform(chunks, lambda c: F.aggregate(c, F.lit(0), lambda acc, x: acc + width(x)))
+    starts = F.aggregate(lengths, begin, lambda acc, n: F.struct((acc["pos"] + n).alias("pos"), F.array_append(acc["out"], acc["pos"]).alias("out")), lambda acc: acc["out"])
+    found = F.zip_with(chunks, starts, lambda c, at: F.aggregate(c, F.struct(at.alias("pos"), F.array().cast(CANDIDATE).alias("out")), step, lambda acc: acc["out"]))
+    return F.when(text.rlike(pattern), F.flatten(found)).otherwise(F.array().cast(CANDIDATE))
 
 
 def _listed(spans: Column) -> Column:
@@ -79,9 +86,9 @@ def candidates(docs: DataFrame, *, id_col: str, text_col: str, repo_col: str, ow
 def ownership(found: DataFrame, *, max_live_repos: int, min_shared_owners: int) -> DataFrame:
     """``hash, n_owners, n_repos, n_rows, verdict`` of every candidate value."""
     each = found.select("repo", "owner", F.explode(F.array_distinct(F.transform(F.concat("base", "opaque"), lambda s: s["hash"]))).alias("hash"))
-    held = each.groupBy("hash", "owner", "repo").agg(F.count("*").alias("n"))
+    held = each.groupBy("hash", "owner", "repo").agg(F.count("*").alias("rows"))
     unnamed = lambda c: F.coalesce(c, F.lit("\0"))
-    counted = held.groupBy("hash").agg(F.count_distinct(unnamed(F.col("owner"))).alias("n_owners"), F.count_distinct(unnamed(F.col("repo"))).alias("n_repos"), F.sum("n").alias("n_rows"))
+    counted = held.groupBy("hash").agg(F.count_distinct(unnamed(F.col("owner"))).alias("n_owners"), F.count_distinct(unnamed(F.col("repo"))).alias("n_repos"), F.sum("rows").alias("n_rows"))
     verdict = F.when((F.col("n_owners") == 1) & (F.col("n_repos") <= max_live_repos), "live").when(F.col("n_owners") >= min_shared_owners, "shared").otherwise("unclear")
     return counted.withColumn("verdict", verdict)
 
@@ -94,11 +101,13 @@ def scan_secrets(
     Columns: doc_id, n_assign, n_access, n_hex, base_sha256, spans, n_live, n_shared, live_spans.
     """
     found = staged(candidates(docs, id_col=id_col, text_col=text_col, repo_col=repo_col, owner_col=owner_col), "candidates")
-    owned = staged(ownership(found, max_live_repos=max_live_repos, min_shared_owners=min_shared_owners).where("verdict <> 'unclear'").select("hash", "verdict"), "owned")
+    owned = ownership(found, max_live_repos=max_live_repos, min_shared_owners=min_shared_owners)
+    owned = staged(owned.where("verdict <> 'unclear'").select("hash", "verdict", F.col("n_rows").alias("n")), "owned")
     hashes = F.array_distinct(F.transform(F.concat("base", "opaque"), lambda s: s["hash"]))
     # values are public to a row by its id; rows that repeat an id share one answer
     wanted = found.where(F.size(hashes) > 0).select("doc_id", F.explode(hashes).alias("hash")).distinct()
-    judged = wanted.join(owned, "hash").groupBy("doc_id").agg(
+    rows = owned.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
+    judged = skew_join(wanted, owned, "hash", rows).groupBy("doc_id").agg(
         F.collect_set(F.when(F.col("verdict") == "live", F.col("hash"))).alias("live"), F.collect_set(F.when(F.col("verdict") == "shared", F.col("hash"))).alias("shared")
     )
     none = F.array().cast("array<binary>")
