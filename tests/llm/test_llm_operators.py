@@ -2,9 +2,11 @@
 
 import hashlib
 import itertools
+import math
 import random
 import re
 import zlib
+from collections import Counter
 from fractions import Fraction
 
 import numpy as np
@@ -83,8 +85,42 @@ def test_secret_ownership(spark):
     assert [got[i]["n_live"] for i in range(8)] == [1, 1, 1, 0, 0, 0, 0, 0] and all(got[i]["n_shared"] == 1 for i in range(8))
 
 
+def test_ownership_of_repositories_and_owners(spark):
+    """Two different columns, both with nulls, against a plain count."""
+    rng = random.Random(12)
+    values = [f"secretvalue{k}" for k in range(12)]
+    data = []
+    for i in range(120):
+        k = min(int(rng.expovariate(0.4)), 11)
+        owner = rng.choice(["o1", "o2", "o3", None]) if k < 3 else f"o{k % 3}" if k < 8 else rng.choice(["o1", "o2"])
+        data.append((i, f"x token={values[k]} y", rng.choice([None, "r1", "r2"]) if k % 2 else f"r{rng.randint(0, 5)}", owner))
+    held = {}
+    for i, t, repo, owner in data:
+        held.setdefault(t, []).append((repo, owner))
+    want = {}
+    for t, found in held.items():
+        owners, repos = len({o for _, o in found}), len({r for r, _ in found})
+        want[t] = "live" if owners == 1 and repos <= 3 else "shared" if owners >= 3 else "unclear"
+    assert set(want.values()) == {"live", "shared", "unclear"}
+    docs = spark.createDataFrame(data, "doc_id long, text string, repo string, owner string")
+    got = by_id(secrets.scan_secrets(docs, repo_col="repo", owner_col="owner"))
+    for i, t, _, _ in data:
+        assert (got[i]["n_live"], got[i]["n_shared"]) == (want[t] == "live", want[t] == "shared"), t
+
+
 def test_secrets_edges(edge, none):
     assert len(rows(secrets.scan_secrets(edge))) == len(EDGE) and not rows(secrets.scan_secrets(none))
+    got = rows(secrets.scan_secrets(edge))
+    blank = hashlib.sha256(b"").hexdigest()
+    assert all(r["base_sha256"] == blank and r["spans"] == "" and r["n_assign"] == r["n_live"] == 0 for r in got)
+
+
+def test_secrets_of_a_long_text(spark):
+    """More matches than a chunk holds: offsets go on across chunks."""
+    text = "".join(f"é token=value{i:05d}; AKIA{'Q' * 16} {'0123456789abcdef' * 2}\n" for i in range(700))
+    got = rows(secrets.scan_secrets(spark.createDataFrame([(1, text, "en", "a", 0)], DOCS)))[0]
+    joined = ",".join(f"{k}:{a}:{b}" for k, a, b in secret_spans(text))
+    assert got["n_assign"] == got["n_access"] == got["n_hex"] == 700 and got["base_sha256"] == hashlib.sha256(joined.encode()).hexdigest()
 
 
 # --- token counts ---------------------------------------------------------------------------------------------
@@ -108,8 +144,29 @@ def test_trie_equals_plain_dynamic_programming():
     trie = token_counts.CountingTrie(model, 300, 64)  # small, so it is dropped now and then
     for at in range(0, len(words), 40):
         part = words[at : at + 40]
-        known = trie.counts(part)
-        assert [known[w] for w in part] == [best_path(model, "▁" + w) for w in part]
+        assert [trie.total(Counter([w])) for w in part] == [best_path(model, "▁" + w) for w in part]
+        assert trie.total(Counter(part)) == sum(best_path(model, "▁" + w) for w in part) and len(trie.children) <= 300
+
+
+def test_trie_memory_is_bounded():
+    trie = token_counts.CountingTrie(token_counts.vocabulary(), 1000, 64)
+    many = Counter({f"w{i}" + "y" * (i % 90): 1 + i % 3 for i in range(3000)})
+    assert trie.total(many) == sum(n * trie.model.count("▁" + w) for w, n in many.items())
+    assert len(trie.children) <= 1000 and len(trie.terminal) <= 1000 and max(map(len, trie.terminal)) <= 64
+
+
+def test_token_table_equals_plain_dynamic_programming(spark, sf):
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    model, known = token_counts.vocabulary(), {}
+
+    def count(text):
+        words = (text or "").split()
+        for w in set(words) - set(known):
+            known[w] = best_path(model, "▁" + w) if len(w) < 40 else model.count("▁" + w)
+        return len(words), len(set(words)), sum(known[w] for w in words)
+
+    got = by_id(token_counts.count_tokens(docs))
+    assert {i: (r["n_words"], r["n_distinct"], r["n_tokens"]) for i, r in got.items()} == {r["doc_id"]: count(r["text"]) for r in docs.collect()}
 
 
 def test_token_counts_edges(edge, none):
@@ -145,6 +202,13 @@ def test_snapshots_collapse(spark, slice_turns):
     assert not rows(chat.format_chats(spark.createDataFrame([], TURNS)))
 
 
+def test_giant_conversation_with_a_long_turn(spark):
+    data = [(1, t, "user", f"m{t}") for t in range(3000)] + [(2, t, "user", f"m{t}") for t in range(2999)] + [(3, 0, "user", "z" * 200_000), (3, 1, None, "z" * 200_000)]
+    got = rows(chat.format_chats(spark.createDataFrame(data, TURNS)))
+    assert sorted({(r["conv_id"], r["n_turns"]) for r in got}) == [(1, 3000), (3, 2)] and len(got) == 3002
+    assert [r["position"] for r in sorted(got, key=lambda r: (r["conv_id"], r["position"]))][:3000] == list(range(1, 3001))
+
+
 # --- revisits -------------------------------------------------------------------------------------------------
 
 REC = "record_id long, url string, at long, kind string, etag string, headers map<string,string>"
@@ -229,16 +293,27 @@ def test_local_search_only_helps(seed):
 def test_local_search_empties_a_bin():
     # best fit leaves 3 bins; an exchange makes 2 of them full
     assert len(packing.improve([[6], [5, 2], [4, 3]], 10)) == 2
+    # one piece for two: 5 for 2 and 2 makes the first bin full, and 4 goes into the other
+    assert len(packing.improve([[6, 2, 2], [5, 4], [4, 3]], 13)) == 2
+
+
+def test_local_search_saves_on_the_table(spark, sf):
+    """Best fit leaves more bins than the bound on this table; the search meets it."""
+    pieces = packing.token_pieces(spark.read.parquet(f"{sf}/documents.parquet"))
+    hist = {r["length"]: r["count"] for r in pieces.groupBy("length").count().collect()}
+    bound = -(-sum(s * n for s, n in hist.items()) // 2048)
+    assert sum(n for _, n in packing.best_fit(hist, 2048)) > bound == sum(n for _, n in packing.plan_packing(hist, 2048))
 
 
 def has_step(bins, capacity):
-    """Whether some bin can give one or two pieces to a fuller one for none or one, and lose by it."""
+    """Whether some bin can give one or two pieces to a fuller one for none or one, or one for two, and lose by it."""
     for s, source in enumerate(bins):
         gives = {sum(g) for k in (1, 2) for g in itertools.combinations(source, k)}
+        singles = set(source)
         for t, taker in enumerate(bins):
             if s != t and sum(source) <= sum(taker):
                 room = capacity - sum(taker)
-                if any(0 < g - c <= room for g in gives for c in (0, *taker)):
+                if any(0 < g - c <= room for g in gives for c in (0, *taker)) or any(0 < g - sum(c) <= room for g in singles for c in itertools.combinations(taker, 2)):
                     return True
     return False
 
@@ -319,6 +394,63 @@ def test_terms_of_entities_in_one_document(spark):
     assert "term:0:11" in spans[5000]["spans"] and spans[7000]["n_term"] == 0
 
 
+def test_zero_runs_and_floods(spark):
+    """Digit runs beyond what int() takes, and floods of digits, dots and at signs."""
+    zeros = "1.2.3." + "0" * 5000
+    floods = [zeros, "1.2.3." + "0" * 5000 + "7", "1.2.3." + "9" * 5000, "@" * 30_000, "a@" * 30_000, "1" * 30_000, "1." * 30_000, "+1(" * 20_000, "10.0.0.1 " * 5000]
+    docs = spark.createDataFrame([(i, t, "en", "a", len(t)) for i, t in enumerate(floods)], DOCS)
+    got = by_id(pii.find_personal_data(docs))
+    assert [got[i]["n_ip"] for i in range(3)] == [1, 1, 0] and got[8]["n_ip"] == 5000
+    clean = by_id(pii.sanitise(docs))
+    assert clean[0]["text"] == "[IP]" and clean[8]["text"] == "[IP] " * 5000 and clean[3]["text"] == floods[3]
+
+
+def test_disclosure_equals_brute_force(spark):
+    """Every statistic of every disclosing term, from the definition."""
+    rng = random.Random(9)
+    vocabulary = [f"word{k}" for k in range(60)]
+    texts = []
+    for i in range(150):
+        words = rng.choices(vocabulary, k=rng.randint(3, 25))
+        for _ in range(rng.choice([0, 0, 1, 2])):
+            words.insert(rng.randint(0, len(words)), rng.choice(["al@x.org", "bo@x.org", "cy@x.org", "10.0.0.9"]))
+        if rng.random() < 0.1:
+            words.append("brandywine cy@x.org")
+        texts.append(" ".join(words))
+    texts += [None, "", texts[0], texts[0]]
+    window, prior = 3, 1.0
+    df, entity_df, near = Counter(), Counter(), {}
+    for t in texts:
+        tokens_ = (t or "").split()
+        is_entity = ["@" in w or w == "10.0.0.9" for w in tokens_]
+        df.update({w for w, e in zip(tokens_, is_entity) if not e})
+        entity_df.update({w for w, e in zip(tokens_, is_entity) if e})
+        mine = set()
+        for k, e in enumerate(is_entity):
+            if not e:
+                continue
+            # a neighbouring entity's parts are words of the window as well, but no terms
+            parts = lambda j: [(j, p) for p in re.findall("[a-z0-9]+", tokens_[j])]
+            before = [x for j in range(k) for x in parts(j)][-window:]
+            after = [x for j in range(k + 1, len(tokens_)) for x in parts(j)][:window]
+            terms = {p for j, p in before + after if not is_entity[j]}
+            mine |= {(w, tokens_[k], " ".join(sorted(terms))) for w in terms}
+        for w, e, c in mine:
+            near.setdefault((w, e), []).append(c)
+    want = {}
+    for (w, e), contexts in near.items():
+        both = min(len(contexts), df[w], entity_df[e])
+        witnesses = min(len(set(contexts)), both)
+        p = witnesses / (witnesses + df[w] - both + prior)
+        bits = math.log2(p * len(texts) / entity_df[e])
+        if p >= 0.3 and bits >= 1.0:
+            want[w, e] = (df[w], both, round(p, 9), round(bits, 9))
+    frame = spark.createDataFrame([(t,) for t in texts], "text string")
+    got = rows(pii.disclosing_terms(frame, window=window, prior=prior, min_bits=1.0, min_probability=0.3))
+    code = {pii.entity_of("ip" if e == "10.0.0.9" else "email", e): e for e in entity_df}
+    assert want and {(r["term"], code[r["entity"]]): (r["df"], r["both"], round(r["probability"], 9), round(r["bits"], 9)) for r in got} == want
+
+
 def test_pii_edges(edge, none):
     got = rows(pii.find_personal_data(edge))
     assert len(got) == len(EDGE) and not rows(pii.find_personal_data(none))
@@ -404,6 +536,35 @@ def test_held_out_accuracy(spark, sf):
     assert sum(got[i]["lang_pred"] == truth[i] for i in tested) >= 0.97 * len(tested)
 
 
+def plain_ngrams(text):
+    out = Counter()
+    for w in "".join(c.lower() if c.isalpha() and len(c.lower()) == 1 else c if c.isalpha() else " " for c in text or "").split():
+        padded = f" {w} "
+        out.update(w)
+        out.update(padded[k : k + n] for n in (2, 3) for k in range(len(padded) - n + 1) if n == 3 or len(padded) > 1)
+    return out
+
+
+def test_predictions_equal_brute_force(spark, sf):
+    """Profiles, ranks and out-of-place distances by the definition, on all rows of the table."""
+    docs = spark.read.parquet(f"{sf}/documents.parquet").collect()
+    code = lambda g: (ord(g[0]) << 42) | (ord(g[1]) << 21) | ord(g[2]) if len(g) == 3 else (ord(g[0]) << 21) | ord(g[1]) if len(g) == 2 else ord(g)
+    ranked = lambda c: [g for g, _ in sorted(c.items(), key=lambda x: (-x[1], code(x[0])))[:300]]
+    learned = {}
+    for r in docs:
+        if r["lang"] is not None and zlib.crc32(str(r["doc_id"]).encode()) % 5:
+            learned.setdefault(r["lang"], Counter()).update(plain_ngrams(r["text"]))
+    profiles = {k: {g: n for n, g in enumerate(ranked(c))} for k, c in learned.items()}
+    got = by_id(language.identify_languages(spark.read.parquet(f"{sf}/documents.parquet")))
+    for r in docs:
+        own = ranked(plain_ngrams(r["text"]))
+        away = {k: sum(min(abs(p[g] - n), 300) if g in p else 300 for n, g in enumerate(own)) for k, p in profiles.items()}
+        best = min(sorted(away), key=away.get)
+        said = got[r["doc_id"]]
+        assert (said["lang_pred"], said["held_out"]) == ((best, zlib.crc32(str(r["doc_id"]).encode()) % 5 == 0) if own else ("und", said["held_out"]))
+        assert not own or said["score"] == pytest.approx(1 - away[best] / (300 * len(own)))
+
+
 def test_language_edges(spark, edge, none):
     got = by_id(language.identify_languages(edge))
     assert got[1]["lang_pred"] == got[2]["lang_pred"] == got[5]["lang_pred"] == "und" and got[1]["score"] == 0.0
@@ -542,6 +703,19 @@ def test_top_k_equals_brute_force(spark, block_rows):
     assert not rows(topk.exact_top_k(v.limit(0), v.limit(0)))
 
 
+def test_bounds_exclude_most_vectors(spark, sf):
+    """In one block, with no floor from another: the share of vectors whose final score is worked out."""
+    held = rows(topk.whole_vectors(spark.read.parquet(f"{sf}/embeddings.parquet")))
+    ids, vectors = np.array([r["vec_id"] for r in held]), np.array([r["v"] for r in held])
+    block = topk.SortedLists(ids, vectors)
+    queries = [n for n, i in enumerate(ids) if i % 50 == 0]
+    for n in queries:
+        scores = vectors @ vectors[n]
+        want = sorted((-int(s), int(i)) for s, i in zip(scores, ids) if i != ids[n])[:5]
+        assert topk.best_in_chain([block], vectors[n], int(ids[n]), 5) == want
+    assert block.resolved < 0.5 * len(queries) * len(ids)
+
+
 # --- pipeline -------------------------------------------------------------------------------------------------
 
 
