@@ -88,6 +88,19 @@ def least_ngrams(cols, n: int = 4, k: int = 2) -> Column:
     return F.transform(F.slice(ordered, 1, k), lambda x: x["g"])
 
 
+@component("key", "minhash_bands")
+def minhash_bands(cols, n: int = 4, bands: int = 4, rows: int = 2) -> Column:
+    """A set of keys: for each band the least hashes of the text's n-grams under ``rows`` seeds.
+
+    Two texts of Jaccard similarity s share a band with a probability of 1 - (1 - s^rows)^bands.
+    """
+    text = _many(cols)[0].cast("string")
+    grams = F.transform(ngram_set(F.coalesce(text, F.lit("")), n), lambda g: F.xxhash64(g))
+    least = lambda seed: F.array_min(F.transform(grams, lambda g: F.xxhash64(g, F.lit(seed)))).cast("string")
+    made = [F.concat_ws(":", F.lit(str(b)), *(least(b * rows + k) for k in range(rows))) for b in range(bands)]
+    return F.when(F.size(grams) > 0, F.array(*made)).otherwise(F.array().cast("array<string>"))
+
+
 @component("key", "constant")
 def constant_key(cols=()) -> Column:
     """One block for everything: all pairs, to be split."""

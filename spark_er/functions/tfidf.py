@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from spark_er.functions.similarity import Metric, ngram_set
 from spark_er.plans.registry import component
-from spark_er.sources.shared import small
+from spark_er.sources.shared import small, staged
 
 
 def tokens(c: Column, tokenizer: str = "word", n: int = 3) -> Column:
@@ -36,10 +36,11 @@ def term_weights(ents: DataFrame, attr: str, *, tokenizer: str = "word", idf: st
 def term_vectors(ents: DataFrame, attr: str, weights: DataFrame, *, tokenizer: str = "word", n: int = 3, broadcast_rows: int = 1_000_000) -> DataFrame:
     """``eid, vector``: normalised map term -> tf * idf; an entity without weighted terms has an empty one.
 
-    Weights are broadcast if they are few, else terms are shuffled to them.
+    Weights are written, and broadcast if they are few; else terms are shuffled to them.
     """
+    weights = staged(weights.select("term", "idf"), "weights")
     each = ents.select("eid", F.explode(tokens(F.col(attr), tokenizer, n)).alias("term")).groupBy("eid", "term").agg(F.count("*").alias("tf"))
-    weighted = each.join(small(weights.select("term", "idf"), broadcast_rows), "term").withColumn("w", F.col("tf") * F.col("idf")).where("w > 0")
+    weighted = each.join(small(weights, broadcast_rows), "term").withColumn("w", F.col("tf") * F.col("idf")).where("w > 0")
     grouped = weighted.groupBy("eid").agg(F.map_from_entries(F.array_sort(F.collect_list(F.struct("term", "w")))).alias("raw"), F.sqrt(F.sum(F.col("w") * F.col("w"))).alias("norm"))
     vectors = grouped.select("eid", F.transform_values("raw", lambda k, v: v / F.col("norm")).alias("vector"))
     return ents.select("eid").join(vectors, "eid", "left").withColumn("vector", F.coalesce("vector", F.create_map().cast("map<string,double>")))
@@ -61,7 +62,8 @@ def tfidf_join(vectors: DataFrame, *, pairs: DataFrame | None = None) -> DataFra
     flat = vectors.select("eid", F.explode("vector").alias("term", "w"))
     a = flat.select("term", F.col("eid").alias("left_id"), F.col("w").alias("wa"))
     b = flat.select("term", F.col("eid").alias("right_id"), F.col("w").alias("wb"))
-    both = a.join(b, "term").where("left_id < right_id")
-    if pairs is not None:
-        both = both.join(pairs, ["left_id", "right_id"], "left_semi")
+    if pairs is None:
+        both = a.join(b, "term").where("left_id < right_id")
+    else:  # terms are joined inside the pairs: a common word makes no pairs of its own
+        both = pairs.select("left_id", "right_id").join(a, "left_id").join(b, ["right_id", "term"])
     return both.groupBy("left_id", "right_id").agg(F.sum(F.col("wa") * F.col("wb")).alias("cosine"))

@@ -127,6 +127,36 @@ def sample_training_pairs(candidates: DataFrame, reference: DataFrame, *, per_mi
     return chosen.join(ref, ["left_id", "right_id"], "left").fillna(0.0, ["label"])
 
 
+def entity_fold(eid: Column, folds: int) -> Column:
+    return F.pmod(F.xxhash64(eid), F.lit(folds))
+
+
+def split_by_entity(pairs: DataFrame, folds: int, fold: int) -> tuple[DataFrame, DataFrame]:
+    """Pairs of entities outside the fold, to train on, and pairs inside it, to measure on.
+
+    An entity is on one side only, so nothing of what is measured was seen in training; pairs across are left out. Two
+    sources whose true partners have equal ids keep these together.
+    """
+    left, right = (entity_fold(F.col(c), folds) == fold for c in ("left_id", "right_id"))
+    return pairs.where(~left & ~right), pairs.where(left & right)
+
+
+def cross_validate(pairs: DataFrame, features: Sequence[str], learner: str, params: dict | None = None, *, folds: int = 4) -> DataFrame:
+    """``fold`` and the quality of a learner on the fold's pairs, trained on pairs of the other folds' entities.
+
+    ``pairs`` has sim_<name> columns and label, and is a written table.
+    """
+    from spark_er.operators.quality import match_quality
+
+    out = None
+    for fold in range(folds):
+        training, held = split_by_entity(pairs, folds, fold)
+        made = LearnedClassifier(features, learner, dict(params or {})).fit(training)
+        row = match_quality(made.apply(held), held.where("label = 1")).select(F.lit(fold).alias("fold"), "*")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
 def tune_threshold(scored: DataFrame, grid: Sequence[float]) -> DataFrame:
     """``threshold, tp, fp, fn, f_measure`` for each value of the grid, from pairs with score and label: one pass."""
     points = F.explode(F.array(*(F.lit(float(g)) for g in grid))).alias("threshold")

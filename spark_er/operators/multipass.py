@@ -34,6 +34,17 @@ def key_array(keys: Sequence[Column], *, shared_namespace: bool = False, sets: b
     return F.array_sort(F.array_distinct(F.array_compact(whole)))
 
 
+def with_rare_keys(ents: DataFrame, keys: Column, most: int) -> DataFrame:
+    """``ents`` with ``rare``: those of an array of keys that 2 to ``most`` entities hold, sorted.
+
+    A key that no other entity has makes no pair, and a common one too many.
+    """
+    each = ents.select("eid", F.explode(F.array_distinct(keys)).alias("k"))
+    few = each.groupBy("k").agg(F.count("*").alias("n")).where(F.col("n").between(2, most))
+    held = each.join(few, "k").groupBy("eid").agg(F.array_sort(F.collect_set("k")).alias("rare"))
+    return ents.join(held, "eid", "left").withColumn("rare", F.coalesce("rare", F.array().cast("array<string>")))
+
+
 def emit(ents: DataFrame, keys: Column, keep: Sequence[str] = ()) -> DataFrame:
     """A copy of each entity under each of its keys: ``bkey, eid, smaller, keys`` and kept attributes."""
     rows = ents.select("eid", keys.alias("keys"), *keep)

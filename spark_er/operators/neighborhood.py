@@ -2,7 +2,8 @@
 
 Ranks come without a single-partition window: rows are range-partitioned by (key, source, id) and written
 once, so partition numbers are fixed; each partition ranks its own rows, and the partitions' counts, a number
-for each, are added up in front. Ranks are then cut into buckets of at least window - 1 rows. With
+for each, are added up in front. Ranks are then cut into buckets of at least window - 1 rows, usually 8 times as many: rows of
+a bucket are all looked at in pairs, and one in eight is copied to the next bucket. With
 replication the last window - 1 rows of a bucket are also sent to the next one, which is enough
 because no bucket is shorter; a pair is made in the bucket of its later row.
 """
@@ -32,9 +33,15 @@ def global_rank(ents: DataFrame, key: Column, *, partitions: int | None = None,
     return ranked.select("src", "eid", (F.col("offset") + F.col("local") - 1).alias("rank"), *keep)
 
 
+def _bucket(rows: int | None, window: int) -> int:
+    return max(8 * (window - 1), 64) if rows is None else max(rows, window - 1, 1)
+
+
 def _slide(left: DataFrame, right: DataFrame, window: int, keep: Sequence[str]) -> DataFrame:
-    a = left.select("bucket", *(F.col(c).alias(f"a_{c}") for c in ("src", "eid", "rank", *keep)))
-    b = right.select("bucket", *(F.col(c).alias(f"b_{c}") for c in ("src", "eid", "rank", *keep)))
+    # buckets are equal and comparing them is the work, so they go to all tasks however few bytes they have
+    tasks = int(left.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    a = left.select("bucket", *(F.col(c).alias(f"a_{c}") for c in ("src", "eid", "rank", *keep))).repartition(tasks, "bucket")
+    b = right.select("bucket", *(F.col(c).alias(f"b_{c}") for c in ("src", "eid", "rank", *keep))).repartition(tasks, "bucket")
     near = a.join(b, "bucket").where((F.col("b_rank") - F.col("a_rank")).between(1, window - 1))
     return near.drop("bucket")
 
@@ -54,7 +61,7 @@ def _pairs(near: DataFrame, keep: Sequence[str], linked: bool) -> DataFrame:
 
 @component("blocking", "neighborhood")
 def neighborhood_pairs(
-    ents: DataFrame, key: Column, window: int, *, strategy: str = "replicate", bucket_rows: int = 4096, partitions: int | None = None, linked: bool = False, keep: Sequence[str] = ()
+    ents: DataFrame, key: Column, window: int, *, strategy: str = "replicate", bucket_rows: int | None = None, partitions: int | None = None, linked: bool = False, keep: Sequence[str] = ()
 ) -> DataFrame:
     """Pairs of the sliding window.
 
@@ -64,7 +71,7 @@ def neighborhood_pairs(
     """
     if window < 1:
         raise ValueError("window is less than 1")
-    size = max(bucket_rows, window - 1, 1)
+    size = _bucket(bucket_rows, window)
     ranked = global_rank(ents, key, partitions=partitions, keep=keep)
     home = ranked.withColumn("bucket", F.floor(F.col("rank") / size))
     last = (F.col("rank") % size) >= size - (window - 1)
@@ -89,7 +96,7 @@ def neighborhood_link(left: DataFrame, right: DataFrame, key: Column, window: in
 
 
 @component("blocking", "multipass_neighborhood")
-def multipass_neighborhood(ents: DataFrame, keys: Sequence[Column], window: int, *, bucket_rows: int = 4096) -> DataFrame:
+def multipass_neighborhood(ents: DataFrame, keys: Sequence[Column], window: int, *, bucket_rows: int | None = None) -> DataFrame:
     """Union of the windows of several sort keys, each pair once.
 
     Every row carries its rank in every order; a pair is kept in the first order in which it is near.
@@ -100,7 +107,7 @@ def multipass_neighborhood(ents: DataFrame, keys: Sequence[Column], window: int,
         base = base.join(ranks, ["src", "eid"])
     base = staged(base, "orders")
     out = None
-    size = max(bucket_rows, window - 1, 1)
+    size = _bucket(bucket_rows, window)
     names = [f"r{p}" for p in range(len(keys))]
     for p, r in enumerate(names):
         home = base.withColumn("bucket", F.floor(F.col(r) / size))
@@ -115,6 +122,17 @@ def multipass_neighborhood(ents: DataFrame, keys: Sequence[Column], window: int,
     return out
 
 
+def neighborhood_load(ents: DataFrame, key: Column, window: int, *, bucket_rows: int | None = None, partitions: int | None = None) -> DataFrame:
+    """``bucket, n, pairs``: entities and comparisons of each rank bucket, which is a reducer's work.
+
+    A pair is made in the bucket of its later row, and the row of rank n has min(n, window - 1) before it: all buckets but
+    the first and the last have equal loads, so no balancing strategy is needed.
+    """
+    size = _bucket(bucket_rows, window)
+    ranked = global_rank(ents, key, partitions=partitions)
+    return ranked.groupBy(F.floor(F.col("rank") / size).alias("bucket")).agg(F.count("*").alias("n"), F.sum(F.least("rank", F.lit(window - 1))).alias("pairs"))
+
+
 def expected_pairs(n: int, window: int) -> int:
     """Number of pairs of the exact window over n rows."""
     w = min(window, n) if n else 0

@@ -17,6 +17,7 @@ from spark_er.functions.similarity import attach, feature_names, score, size_bou
 from spark_er.operators import balancing, blocking, multipass, neighborhood
 from spark_er.operators.decision import LearnedClassifier, ThresholdClassifier
 from spark_er.operators.distribution import block_distribution, block_distribution_linked, block_stats, block_stats_linked
+from spark_er.plans.registry import find
 from spark_er.plans.workflow import Workflow
 from spark_er.sources.shared import staged
 from spark_er.sources.tables import canonicalise, read_csv
@@ -90,6 +91,9 @@ def _train(w: Workflow):
 def _analyse(w: Workflow):
     def run(spark: SparkSession, ctx: dict) -> dict:
         feats = _featured(w, _entities(spark, w, ctx))
+        if w.blocking.strategy == "multipass":
+            keys = multipass.key_array([F.col(f"k{i}") for i in range(len(w.blocking.keys))])
+            feats = [balancing.multipass_copies(f, keys).withColumnRenamed("bkey", "k0") for f in feats]
         if len(feats) == 2:
             bdm = block_distribution_linked(feats[0], feats[1], F.col("k0"), F.col("k0"))
             ctx["bdm"] = staged(bdm, "bdm")
@@ -107,31 +111,44 @@ def _candidates(w: Workflow, feats: list[DataFrame], ctx: dict) -> DataFrame:
     b, r = w.blocking, w.config.reducers
     two = len(feats) == 2
     key = F.col("k0")
+    right = feats[1] if two else None
     if b.strategy == "cartesian":
         if two:
-            return blocking.side(feats[0], None, "left", keep).crossJoin(blocking.side(feats[1], None, "right", keep))
+            return blocking.side(feats[0], None, "left", keep).crossJoin(blocking.side(right, None, "right", keep))
         return blocking.cartesian_pairs(feats[0], keep=keep)
+    columns = [F.col(f"k{i}") for i in range(len(b.keys))]
     if b.strategy == "multipass":
-        keys = multipass.key_array([F.col(f"k{i}") for i in range(len(b.keys))])
-        return multipass.multipass_pairs(feats[0], keys, keep=keep, right=feats[1] if two else None, **b.params)
+        keys = multipass.key_array(columns)
+        if b.balance:
+            return balancing.balanced_multipass(feats[0], keys, r, balance=b.balance, keep=keep, right=right, **b.params)
+        return multipass.multipass_pairs(feats[0], keys, keep=keep, right=right, **b.params)
     if b.strategy == "neighborhood":
         if two:
-            return neighborhood.neighborhood_link(feats[0], feats[1], key, keep=keep, **b.params)
+            return neighborhood.neighborhood_link(feats[0], right, key, keep=keep, **b.params)
         return neighborhood.neighborhood_pairs(feats[0], key, keep=keep, **b.params)
-    if b.balance in ("split", "adaptive") and "bdm" in ctx:
-        source, bdm = feats[0], ctx["bdm"]
-        if b.balance == "adaptive" and not two:
-            source = staged(balancing.adaptive_parts(source, key, r), "parts")
-            bdm = staged(block_distribution(source, key), "bdm")
+    if b.strategy != "standard":
+        return find("blocking", b.strategy).make(feats[0], columns, keep=keep, right=right, **b.params)
+    if b.balance in ("split", "adaptive"):
+        bdm = ctx["bdm"]
+        if b.balance == "adaptive":
+            if two:
+                feats = [staged(x, "parts") for x in balancing.adaptive_parts_linked(*feats, key, key, r, bdm=bdm)]
+                bdm = staged(block_distribution_linked(*feats, key, key), "bdm")
+            else:
+                feats = [staged(balancing.adaptive_parts(feats[0], key, r, bdm=bdm), "parts")]
+                bdm = staged(block_distribution(feats[0], key), "bdm")
         plan = balancing.assign_greedy(balancing.plan_match_tasks(bdm, r, linked=two), r)
         ctx["planned_load"] = balancing.planned_load(*plan)
-        return balancing.execute_match_tasks(source, key, *plan, r, keep=keep, right=feats[1] if two else None, right_key=key if two else None)
-    if b.balance == "pair_range" and not two:
-        return attach(balancing.pair_range_pairs(feats[0], key, r), feats[0].select("eid", *keep))
-    if b.balance == "none" and not two:
-        return balancing.unbalanced_pairs(feats[0], key, r, keep=keep)
+        return balancing.execute_match_tasks(feats[0], key, *plan, r, keep=keep, right=feats[1] if two else None, right_key=key if two else None)
+    if b.balance == "pair_range":
+        pairs = balancing.pair_range_link(*feats, key, key, r) if two else balancing.pair_range_pairs(feats[0], key, r)
+        return attach(pairs, *(f.select("eid", *keep) for f in feats))
+    if b.balance == "none":
+        return balancing.unbalanced_pairs(feats[0], key, r, keep=keep, right=right, right_key=key)
+    if b.balance:
+        return find("balance", b.balance).make(feats[0], key, r, keep=keep)
     if two:
-        return blocking.standard_link(feats[0], feats[1], key, key, keep=keep)
+        return blocking.standard_link(feats[0], right, key, key, keep=keep)
     return blocking.standard_pairs(feats[0], key, keep=keep, **b.params)
 
 
@@ -165,7 +182,7 @@ def plan(w: Workflow) -> JobPlan:
     if w.matching.learner:
         steps.append(Step("train", _train(w)))
     if w.blocking.balance in ("split", "adaptive", "pair_range"):
-        steps.append(Step("analyse", _analyse(w)))
+        steps.append(Step("analyse", _analyse(w)))  # the block distribution, over the blocks of all keys
     steps.append(Step("match", _match(w)))
     steps += [Step(f"post:{getattr(f, '__name__', 'job')}", f) for f in w.post]
     return JobPlan(w, steps)
@@ -174,10 +191,17 @@ def plan(w: Workflow) -> JobPlan:
 def execute(spark: SparkSession, w: Workflow, ctx: dict | None = None, on_step: Callable[[str], None] | None = None) -> WorkflowResult:
     """Run the plan; the result has the matches, what the jobs left in the context, and seconds for each step."""
     ctx, timings = dict(ctx or {}), {}
-    for step in plan(w).steps:
-        if on_step:
-            on_step(step.name)
-        began = time.monotonic()
-        ctx = step.run(spark, ctx) or ctx
-        timings[step.name] = time.monotonic() - began
+    before = {k: spark.conf.get(k, None) for k in w.config.params}
+    try:
+        for k, v in w.config.params.items():
+            spark.conf.set(k, v)
+        for step in plan(w).steps:
+            if on_step:
+                on_step(step.name)
+            began = time.monotonic()
+            ctx = step.run(spark, ctx) or ctx
+            timings[step.name] = time.monotonic() - began
+    finally:
+        for k, v in before.items():
+            spark.conf.unset(k) if v is None else spark.conf.set(k, v)
     return WorkflowResult(ctx["matches"], ctx, timings)

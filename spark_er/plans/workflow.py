@@ -18,6 +18,11 @@ from spark_er.operators import neighborhood as _neighborhood  # noqa: F401
 from spark_er.plans.registry import check_parameters, find
 
 
+BUILT_IN_BLOCKING = ("standard", "multipass", "neighborhood", "cartesian")
+BUILT_IN_BALANCE = ("none", "split", "adaptive", "pair_range")
+BALANCED = {"standard": set(BUILT_IN_BALANCE), "multipass": {"split", "adaptive"}}
+
+
 class WorkflowError(ValueError):
     """A definition that cannot be planned."""
 
@@ -46,7 +51,13 @@ class KeySpec:
 
 @dataclass(frozen=True)
 class Blocking:
-    """``strategy``: standard, multipass, neighborhood or cartesian; ``balance``: none, split, adaptive or pair_range."""
+    """Which pairs are compared, and how they are spread.
+
+    ``strategy``: standard, multipass, neighborhood, cartesian, or a component of kind 'blocking' of the user's own, called with
+    (entities, key columns, keep=..., right=..., **params). ``balance``: none, split, adaptive or pair_range, or a
+    component of kind 'balance', called with (entities, key column, reducers, keep=...). Several keys can be
+    split by 'split' or 'adaptive'. Rank buckets of a neighborhood are equal by themselves, so it takes no balance.
+    """
 
     strategy: str
     keys: tuple[KeySpec, ...] = ()
@@ -67,7 +78,10 @@ class Matching:
 
 @dataclass(frozen=True)
 class StepConfig:
-    """Parameters of one generated job; the session's own settings stay as they are."""
+    """Parameters of the generated jobs.
+
+    ``params`` are Spark settings that hold while the jobs run; afterwards the session's own are back.
+    """
 
     reducers: int = 8
     input_partitions: int = 4
@@ -92,10 +106,7 @@ class Workflow:
             check_parameters("key", k.generator, k.params)
         if self.blocking.strategy != "cartesian" and not self.blocking.keys:
             raise WorkflowError("the blocking has no keys")
-        if self.blocking.strategy not in ("standard", "multipass", "neighborhood", "cartesian"):
-            raise WorkflowError(f"blocking strategy {self.blocking.strategy!r}")
-        if self.blocking.balance and self.blocking.strategy != "standard":
-            raise WorkflowError("balancing goes with standard blocking")
+        self._check_blocking()
         if not self.matching.matchers:
             raise WorkflowError("there are no matchers")
         if (self.matching.threshold is None) == (self.matching.learner is None):
@@ -106,6 +117,28 @@ class Workflow:
             check_parameters("matcher", m.metric, m.params)
         return self
 
+    def _check_blocking(self) -> None:
+        strategy, balance, two = self.blocking.strategy, self.blocking.balance, len(self.sources) == 2
+        if strategy not in BUILT_IN_BLOCKING:
+            try:
+                find("blocking", strategy)
+            except KeyError as e:
+                raise WorkflowError(f"blocking strategy {strategy!r}") from e
+        if balance is None:
+            return
+        if strategy not in BALANCED:
+            raise WorkflowError(f"balancing does not go with {strategy} blocking")
+        if balance in BUILT_IN_BALANCE:
+            if balance not in BALANCED[strategy]:
+                raise WorkflowError(f"{strategy} blocking is balanced by {sorted(BALANCED[strategy])}, not {balance!r}")
+            return
+        try:
+            find("balance", balance)
+        except KeyError as e:
+            raise WorkflowError(f"balance {balance!r}") from e
+        if two or strategy != "standard":
+            raise WorkflowError("a balance of the user's own goes with standard blocking of one source")
+
     def to_json(self) -> str:
         """The definition without its jobs before and after, which are code."""
         return json.dumps({k: v for k, v in asdict(self).items() if k not in ("pre", "post")}, indent=1)

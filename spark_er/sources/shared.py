@@ -75,13 +75,14 @@ def small(df: DataFrame, rows: int) -> DataFrame:
 def skew_join(left: DataFrame, right: DataFrame, on: str, rows: int, *, share: int = 1000) -> DataFrame:
     """Inner join on one column, where a few keys may hold most of ``left``.
 
-    ``right`` has one row for each key, with the key's number of left rows in column ``n``; ``rows`` is the number of all
-    left rows. Fewer than ``share`` keys can hold more than 1 / share of these: their rows of ``right`` are broadcast, so
-    the left rows stay where they are. Only the other keys are shuffled.
+    ``right`` is a written table with one row for each key and the key's number of left rows in column ``n``; ``rows`` is
+    the number of all left rows. Fewer than ``share`` keys can hold more than 1 / share of these: their rows of ``right``
+    are broadcast, so the left rows stay where they are. Only the other keys are shuffled.
     """
-    if rows < 10 * share:  # no task is large
-        return left.join(right, on)
     cut = rows // share
-    heavy = F.broadcast(right.where(F.col("n") > cut))
-    rest = left.join(heavy.select(on), on, "left_anti").join(right.where(F.col("n") <= cut), on)
-    return left.join(heavy, on).unionByName(rest)
+    hot = right.where(F.col("n") > cut)
+    if cut < 10 or hot.isEmpty():  # no task is large
+        return left.join(right, on)
+    hot = F.broadcast(hot)
+    rest = left.join(hot.select(on), on, "left_anti").join(right.where(F.col("n") <= cut), on)
+    return left.join(hot, on).unionByName(rest)

@@ -10,6 +10,7 @@ from spark_er.operators import blocking
 from spark_er.sources.tables import canonicalise, inspect_matches, load
 from spark_er.workloads import methods as m
 from spark_er.workloads.methods import JACCARD, K8, documents, pairs_sql, query
+from spark_er.workloads.operators import soundex_sql
 
 
 def part_pairs(spark, d, matcher: Matcher):
@@ -40,7 +41,7 @@ for _name, _matcher, _sql in (
     query(part_sql(_sql), _name)(lambda spark, d, _m=_matcher: part_pairs(spark, d, _m))
 
 
-@query()
+@query(part_sql(f"cast({soundex_sql('a.p_name')} = {soundex_sql('b.p_name')} as double)"))
 def m_phonetic(spark, d):
     return part_pairs(spark, d, Matcher("x", "p_name", "phonetic"))
 
@@ -77,6 +78,29 @@ def m_term_weights_ngram(spark, d):
     return tfidf.term_weights(documents(spark, d), "text", tokenizer="ngram").withColumn("idf", F.round("idf", 6))
 
 
+def _cosine(**weighting) -> m.Query:
+    tokens = {k: v for k, v in weighting.items() if k != "idf"}
+
+    def run(spark, d):
+        ents = documents(spark, d)
+        vectors = tfidf.term_vectors(ents, "text", tfidf.term_weights(ents, "text", **weighting), **tokens)
+        rows = ents.select("eid", m.prefix8().alias("bkey")).join(vectors, "eid").withColumnRenamed("vector", "f_tfidf")
+        pairs = blocking.standard_pairs(rows, F.col("bkey"), keep=["f_tfidf"])
+        return score(pairs, [Matcher("tfidf", "vector", "tfidf")]).withColumn("sim_tfidf", F.round("sim_tfidf", 5))
+
+    return run
+
+
+query(m.SQL["m_tfidf_cosine"].replace("ln((select count(*) from documents) / count(distinct id))", "ln(((select count(*) from documents) + 1) / (count(distinct id) + 1))"), "m_tfidf_cosine_smooth")(_cosine(idf="smooth"))
+query(
+    m.SQL["m_tfidf_cosine"].replace(
+        m.WORDS,
+        "w as (select doc_id as id, unnest(case when length(t) <= 3 then [t] else list_distinct(list_transform(range(1, length(t) - 1), lambda i: substr(t, i, 3))) end) as term from (select doc_id, lower(text) as t from documents)), tw as (select * from w where term <> '')",
+    ),
+    "m_tfidf_cosine_ngram",
+)(_cosine(tokenizer="ngram"))
+
+
 @query(m.SQL["m_tfidf_cosine"].replace("as sim_tfidf from p", "as cosine from p where exists (select 1 from nv a join nv b on a.term = b.term where a.id = l and b.id = r)"))
 def m_tfidf_join(spark, d):
     """The cosine by an inverted join of terms, for the pairs of a blocking that share one."""
@@ -98,7 +122,7 @@ def m_date_key(spark, d):
     return blocking.standard_pairs(orders, F.concat_ws("|", keys.attribute("o_custkey"), keys.date_key("o_orderdate", "yyyy")))
 
 
-@query()
+@query(pairs_sql(f"{soundex_sql('p_name')} || '|' || p_brand || p_type", "part", "p_partkey"))
 def m_soundex_key(spark, d):
     part = canonicalise(load(spark, d, "part"), "p_partkey", ["p_name", "p_brand", "p_type"])
     return blocking.standard_pairs(part, F.concat_ws("|", keys.soundex_key("p_name"), keys.attribute(["p_brand", "p_type"])))
@@ -111,6 +135,13 @@ def m_sketch_keys(spark, d):
     return m.multipass.multipass_pairs(documents(spark, d), m.multipass.key_array([sketch], shared_namespace=True, sets=True))
 
 
+@query()
+def m_minhash_keys(spark, d):
+    """Bands of least hashes as keys: near copies meet wherever their texts agree."""
+    bands = keys.minhash_bands("text")
+    return m.multipass.multipass_pairs(documents(spark, d), m.multipass.key_array([bands], shared_namespace=True, sets=True))
+
+
 @query(f"select a.doc_id as left_id, b.doc_id as right_id, a.lang as left_lang, b.lang as right_lang from documents a join documents b on {K8.replace('text', 'a.text')} = {K8.replace('text', 'b.text')} and a.doc_id < b.doc_id")
 def w_inspect_matches(spark, d):
     """Pairs side by side with their attributes."""

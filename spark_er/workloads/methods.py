@@ -54,9 +54,7 @@ def three():
     return [prefix8(), suffix8(), keys.attribute(["lang", F.floor(F.col("n_chars") / 50)])]
 
 
-# Queries whose SQL reads the first 2,000 characters do the same; each has a twin, <name>_whole, on whole texts.
-NGRAM = Matcher("ngram", "text", "ngram", params={"n": 3, "limit": 2000})
-WHOLE = Matcher("ngram", "text", "ngram", params={"n": 3})
+NGRAM = Matcher("ngram", "text", "ngram", params={"n": 3})
 
 K3, K8, S8, LL = "lower(substr(text,1,3))", "lower(substr(text,1,8))", "lower(right(text,8))", "lang || chr(31) || (n_chars // 50)"
 
@@ -77,12 +75,7 @@ def sn_sql(window: int, bucket: int | None = None) -> str:
     return f"with {ORDERED} select least(a.id, b.id) as left_id, greatest(a.id, b.id) as right_id from r a join r b on b.n - a.n between 1 and {window - 1}{same}"
 
 
-GRAM_SQL = "g as (select doc_id as id, case when length(t) = 0 then [] when length(t) <= 3 then [t] else list_distinct(list_transform(range(1, length(t) - 1), lambda i: substr(t, i, 3))) end as g, k from (select doc_id, lower(substr(text, 1, 2000)) as t, {key} as k from documents))"
-
-
-def on_whole_texts(name: str, f: Query) -> Query:
-    """Registers ``<name>_whole`` with the SQL of ``name``, less its cut."""
-    return query(SQL[name].replace("substr(text, 1, 2000)", "text"), f"{name}_whole")(f)
+GRAM_SQL = "g as (select doc_id as id, case when length(t) = 0 then [] when length(t) <= 3 then [t] else list_distinct(list_transform(range(1, length(t) - 1), lambda i: substr(t, i, 3))) end as g, k from (select doc_id, lower(text) as t, {key} as k from documents))"
 
 
 INTER = "len(list_intersect(a.g, b.g))"
@@ -133,13 +126,22 @@ def m_example_two_entities(spark, d):
 
 
 @query(
-    "with k as (select doc_id as id, unnest(list_distinct(string_split_regex(lower(substr(text,1,30)), '\\s+'))) as k from documents) "
-    "select distinct a.id as left_id, b.id as right_id from k a join k b on a.k = b.k and a.k <> '' and a.id < b.id where length(a.k) > 9"
+    "with w as (select distinct doc_id as id, unnest(string_split_regex(lower(text), '\\s+')) as k from documents), r as (select k from w where k <> '' group by 1 having count(*) between 2 and 5) "
+    "select distinct a.id as left_id, b.id as right_id from w a join w b on a.k = b.k and a.id < b.id join r on r.k = a.k"
 )
 def m_token_keys(spark, d):
-    """Sets of keys: long words at the start of the text."""
-    words = F.filter(keys.token_keys(F.substring("text", 1, 30)), lambda t: F.char_length(t) > 9)
-    return multipass.multipass_pairs(documents(spark, d), multipass.key_array([words], sets=True))
+    """Sets of keys: the rare words of the whole text."""
+    ents = multipass.with_rare_keys(documents(spark, d), keys.token_keys("text"), 5)
+    return multipass.multipass_pairs(ents, F.col("rare"))
+
+
+@query(
+    f"with {KEYED}, {KEYED.replace('k as', 's as', 1).replace('doc_id', 'item_id').replace('documents', 'benchmark').replace(LL, 'chr(0)')} "
+    "select distinct k.id as left_id, s.id as right_id from k join s on k.p = s.p and k.k = s.k"
+)
+def m_multipass_link(spark, d):
+    """Two sources under two keys each."""
+    return multipass.multipass_pairs(documents(spark, d), multipass.key_array(three()[:2]), right=benchmark(spark, d), right_keys=multipass.key_array(three()[:2]))
 
 
 # --- sorted neighborhood --------------------------------------------------------------------------------------
@@ -173,6 +175,12 @@ def m_sn_multipass(spark, d):
     return neighborhood.multipass_neighborhood(documents(spark, d), [F.lower("text"), F.lower(F.right("text", F.lit(20)))], 5, bucket_rows=100)
 
 
+@query("with r as (select row_number() over (order by lower(text), doc_id) - 1 as n from documents) select cast(n // 100 as bigint) as bucket, count(*) as n, cast(sum(least(n, 4)) as bigint) as pairs from r group by 1")
+def m_sn_load(spark, d):
+    """Entities and comparisons of each rank bucket: equal, whatever the keys."""
+    return neighborhood.neighborhood_load(documents(spark, d), F.lower("text"), 5, bucket_rows=100)
+
+
 # --- analysis -------------------------------------------------------------------------------------------------
 
 BDM = f"bdm as (select {K3} as block_key, cast(doc_id % 4 as integer) as part_no, count(*) as n from documents group by 1, 2)"
@@ -278,9 +286,43 @@ def m_unbalanced_pairs(spark, d):
     return balancing.unbalanced_pairs(documents(spark, d), prefix3(), 8).drop("reducer")
 
 
-@query(pairs_sql(K3))
-def m_aqe_pairs(spark, d):
-    return balancing.aqe_pairs(documents(spark, d), prefix3())
+@query(LINK3)
+def m_adaptive_link(spark, d):
+    return balancing.adaptive_link(documents(spark, d), benchmark(spark, d), prefix3(), prefix3(), 8).drop("reducer")
+
+
+@query(LINK3)
+def m_unbalanced_link(spark, d):
+    return balancing.unbalanced_pairs(documents(spark, d), prefix3(), 8, right=benchmark(spark, d), right_key=prefix3()).drop("reducer")
+
+
+@query(LINK3)
+def m_pair_range_link(spark, d):
+    return balancing.pair_range_link(documents(spark, d), benchmark(spark, d), prefix3(), prefix3(), 8).drop("reducer")
+
+
+@query()
+def m_aqe_load(spark, d):
+    """Spark's own baseline: comparisons in the busiest of its join's partitions, which it cuts by bytes."""
+    load_ = balancing.actual_load(balancing.aqe_pairs(documents(spark, d), prefix3()))
+    return load_.agg(F.count("*").alias("partitions"), F.sum("pairs_actual").alias("pairs"), F.max("pairs_actual").alias("largest"))
+
+
+@query(DISTINCT)
+def m_balanced_multipass(spark, d):
+    """Several keys on balanced tasks, each pair once."""
+    return balancing.balanced_multipass(documents(spark, d), multipass.key_array(three()), 8).drop("reducer")
+
+
+@query(DISTINCT)
+def m_split_multipass(spark, d):
+    return balancing.balanced_multipass(documents(spark, d), multipass.key_array(three()), 8, balance="split").drop("reducer")
+
+
+@query(SQL["m_multipass_link"])
+def m_balanced_multipass_link(spark, d):
+    keys_ = multipass.key_array(three()[:2])
+    return balancing.balanced_multipass(documents(spark, d), keys_, 8, right=benchmark(spark, d), right_keys=keys_).drop("reducer")
 
 
 @query("select a.item_id as left_id, b.item_id as right_id from benchmark a join benchmark b on a.item_id < b.item_id")
@@ -307,12 +349,36 @@ def _greedy(spark, d, m: int = 4, r: int = 8):
     return balancing.assign_greedy(balancing.plan_match_tasks(bdm, r), r)
 
 
-@query()
+# greedy assignment of the rows of t(c, r, cmp): case, reducers, comparisons
+GREEDY = (
+    "nt as (select c, r, cmp, row_number() over (partition by c order by cmp desc) as n from t), "
+    "gr(c, n, loads) as (select distinct c, cast(0 as bigint), list_transform(range(r), lambda x: cast(0 as bigint)) from nt union all "
+    "select gr.c, nt.n, list_transform(loads, lambda x, k: case when k = list_position(loads, list_min(loads)) then x + cast(cmp as bigint) else x end) from gr join nt on nt.c = gr.c and nt.n = gr.n + 1), "
+    "last as (select c, arg_max(loads, n) as loads from gr group by 1)"
+)
+
+
+@query(f"with recursive {TASKS}, t as (select 0 as c, 8 as r, cmp from tasks), {GREEDY}, o as (select unnest(list_reverse_sort(loads)) as pairs_planned, generate_subscripts(loads, 1) - 1 as reducer from last) select cast(reducer as integer) as reducer, pairs_planned, pairs_planned as pairs_actual from o")
 def m_greedy_load(spark, d):
     """Planned and executed comparisons of each reducer."""
     plan = _greedy(spark, d)
     done = balancing.execute_match_tasks(documents(spark, d), prefix3(), *plan, 8)
-    return balancing.planned_load(*plan).join(balancing.actual_load(done), "reducer", "left").orderBy("reducer")
+    return balancing.planned_load(*plan).drop("tasks").join(balancing.actual_load(done), "reducer", "left")
+
+
+@query(
+    f"with {KEYED}, e as (select *, cast(id % 4 as integer) as part from k), b as (select p, k, part, count(*) as n from e group by 1, 2, 3), st as (select p, k, sum(n) as n, sum(n) * (sum(n) - 1) / 2 as pairs from b group by 1, 2), "
+    "lim as (select sum(pairs) / 8.0 as l from st), "
+    "tk as (select p, k, -1 as i, -1 as j, pairs as planned from st, lim where pairs <= l and pairs > 0 union all "
+    "select a.p, a.k, a.part, b.part, case when a.part = b.part then a.n * (a.n - 1) // 2 else a.n * b.n end from b a join b on a.p = b.p and a.k = b.k and a.part <= b.part "
+    "join st on st.p = a.p and st.k = a.k, lim where st.pairs > l and (a.part < b.part or a.n > 1)), "
+    "em as (select a.p, a.k, a.part as pa, b.part as pb, row_number() over (partition by a.id, b.id order by a.p, a.k) as nth from e a join e b on a.p = b.p and a.k = b.k and a.id < b.id), "
+    "ac as (select em.p, em.k, case when st.pairs > l then least(pa, pb) else -1 end as i, case when st.pairs > l then greatest(pa, pb) else -1 end as j, count(*) as pairs_actual from em join st on st.p = em.p and st.k = em.k, lim where nth = 1 group by all) "
+    "select cast(p as integer) as pass, k as key, cast(i as integer) as i, cast(j as integer) as j, cast(planned as bigint) as pairs_planned, coalesce(pairs_actual, 0) as pairs_actual from tk left join ac using (p, k, i, j)"
+)
+def m_actual_load_multipass(spark, d):
+    """Comparisons of each match task before and after redundant pairs fall out."""
+    return balancing.multipass_task_load(documents(spark, d), multipass.key_array(three()), 8)
 
 
 # --- similarity, decision, quality ----------------------------------------------------------------------------
@@ -329,16 +395,14 @@ def m_ngram_jaccard(spark, d):
     return _scored(spark, d).withColumn("sim_ngram", F.round("sim_ngram", 6))
 
 
-on_whole_texts("m_ngram_jaccard", lambda spark, d: _scored(spark, d, [WHOLE]).withColumn("sim_ngram", F.round("sim_ngram", 6)))
 
 
-def _set_metric(sim: str, like: Matcher = NGRAM) -> Query:
-    return lambda spark, d: _scored(spark, d, matchers=[Matcher("s", "text", "ngram", params=like.params | {"sim": sim})]).withColumn("sim_s", F.round("sim_s", 6))
+def _set_metric(sim: str) -> Query:
+    return lambda spark, d: _scored(spark, d, matchers=[Matcher("s", "text", "ngram", params=NGRAM.params | {"sim": sim})]).withColumn("sim_s", F.round("sim_s", 6))
 
 
 for _sim, _sql in (("dice", f"2 * {INTER} / (len(a.g) + len(b.g))"), ("overlap", f"{INTER} / least(len(a.g), len(b.g))"), ("cosine", f"{INTER} / sqrt(len(a.g) * len(b.g))")):
     query(f"with {GRAM_SQL.format(key=K8)} select a.id as left_id, b.id as right_id, round({_sql}, 6) as sim_s from g a join g b on a.k = b.k and a.id < b.id", f"m_ngram_{_sim}")(_set_metric(_sim))
-    on_whole_texts(f"m_ngram_{_sim}", _set_metric(_sim, WHOLE))
 
 
 WORDS = "w as (select doc_id as id, unnest(string_split_regex(lower(text), '\\s+')) as term from documents), tw as (select * from w where term <> '')"
@@ -372,25 +436,23 @@ LEN_RATIO = Matcher("ratio", "text", "length_ratio", weight=1.0)
     "from g a join g b on a.k = b.k and a.id < b.id join (select doc_id, length(text) as n_chars from documents) x on x.doc_id = a.id join (select doc_id, length(text) as n_chars from documents) y on y.doc_id = b.id) "
     "select left_id, right_id, round(score, 6) as score from s where score > 0.75"
 )
-def m_threshold_weighted(spark, d, grams=NGRAM):
-    scored = _scored(spark, d, matchers=[grams, LEN_RATIO])
+def m_threshold_weighted(spark, d):
+    scored = _scored(spark, d, matchers=[NGRAM, LEN_RATIO])
     return decision.ThresholdClassifier({"ngram": 3.0, "ratio": 1.0}, 0.75).apply(scored, bounded=True).select("left_id", "right_id", F.round("score", 6).alias("score"))
 
 
-on_whole_texts("m_threshold_weighted", lambda spark, d: m_threshold_weighted(spark, d, WHOLE))
 
 
-def reference(spark, d, grams: Matcher = WHOLE) -> DataFrame:
-    """All pairs of documents above 0.8 by the n-grams of ``grams``."""
-    return similar_pairs(documents(spark, d), ngram_set(F.col("text"), **grams.params), 0.8).select("left_id", "right_id")
+def reference(spark, d) -> DataFrame:
+    """All pairs of documents above 0.8 by 3-grams."""
+    return similar_pairs(documents(spark, d), ngram_set(F.col("text"), **NGRAM.params), 0.8).select("left_id", "right_id")
 
 
 @query(f"with {GRAM_SQL.format(key=K8)}, {REFERENCE} select * from ref")
 def m_reference_result(spark, d):
-    return reference(spark, d, NGRAM)
+    return reference(spark, d)
 
 
-on_whole_texts("m_reference_result", reference)
 
 
 def _quality_sql(result: str) -> str:
@@ -406,12 +468,11 @@ def rounded(df: DataFrame) -> DataFrame:
 
 
 @query(_quality_sql("select a.id as left_id, b.id as right_id from g a join g b on a.k = b.k and a.id < b.id"))
-def m_quality(spark, d, grams=NGRAM):
+def m_quality(spark, d):
     """Quality of blocks taken for matches as they are: full recall of the key, low precision."""
-    return rounded(quality.match_quality(blocking.standard_pairs(documents(spark, d), prefix8()), reference(spark, d, grams)))
+    return rounded(quality.match_quality(blocking.standard_pairs(documents(spark, d), prefix8()), reference(spark, d)))
 
 
-on_whole_texts("m_quality", lambda spark, d: m_quality(spark, d, WHOLE))
 
 
 @query(
@@ -419,47 +480,86 @@ on_whole_texts("m_quality", lambda spark, d: m_quality(spark, d, WHOLE))
     "c as (select (select count(*) from cand) as candidates, (select count(*) * (count(*) - 1) // 2 from documents) as all_pairs, (select count(*) from cand join ref using (left_id, right_id)) as found, (select count(*) from ref) as nref) "
     "select candidates, cast(all_pairs as bigint) as all_pairs, found, round(1 - candidates / all_pairs, 6) as reduction, round(found / nref, 6) as completeness, round(found / candidates, 6) as pair_quality from c"
 )
-def m_blocking_quality(spark, d, grams=NGRAM):
+def m_blocking_quality(spark, d):
     ents = documents(spark, d)
-    out = quality.blocking_quality(blocking.standard_pairs(ents, prefix8()), reference(spark, d, grams), ents.count())
+    out = quality.blocking_quality(blocking.standard_pairs(ents, prefix8()), reference(spark, d), ents.count())
     return out.withColumns({c: F.round(c, 6) for c in ("reduction", "completeness", "pair_quality")})
 
 
-on_whole_texts("m_blocking_quality", lambda spark, d: m_blocking_quality(spark, d, WHOLE))
 
 
-FEATURES = [WHOLE, LEN_RATIO, Matcher("lang", "lang", "exact"), Matcher("words", "text", "token_jaccard")]
+# Parts with rule-made dirty copies: a part and its copy have one number, which no feature sees.
+DIRTY_FEATURES = [
+    Matcher("name", "p_name", "ngram", params={"n": 3}), Matcher("words", "p_name", "token_jaccard"), Matcher("price", "p_retailprice", "numeric"), Matcher("size", "p_size", "numeric"),
+    Matcher("type", "p_type", "exact"),
+]
+
+
+def dirty_parts(spark, d):
+    """Two sources: parts, and copies with an error in the name, the price or the size. Ids tell which belong together."""
+    part = load(spark, d, "part").select("p_partkey", "p_name", "p_brand", "p_type", F.col("p_size").cast("double").alias("p_size"), "p_retailprice")
+    name, k = F.col("p_name"), F.col("p_partkey")
+    dirty = F.when(k % 4 == 0, F.concat(F.substring(name, 1, 4), F.substring(name, 6, 100))).when(k % 4 == 1, F.upper(name)).when(k % 4 == 2, F.concat(name, F.lit(" x"))).otherwise(F.substring_index(name, " ", 1))
+    price = F.when(k % 3 == 0, F.round(F.col("p_retailprice") * (1 + (k % 7) / 500), 2)).otherwise(F.col("p_retailprice"))
+    size = F.when(k % 5 == 0, F.col("p_size") + 1).otherwise(F.col("p_size"))
+    copies = part.select("p_partkey", dirty.alias("p_name"), "p_brand", "p_type", size.alias("p_size"), price.alias("p_retailprice"))
+    attrs = ["p_name", "p_brand", "p_type", "p_size", "p_retailprice"]
+    return canonicalise(part, "p_partkey", attrs), canonicalise(copies, "p_partkey", attrs, src="S")
+
+
+def dirty_pairs(spark, d) -> DataFrame:
+    """Scored candidates of the parts and their copies, by brand and first letters, with the true ``label``."""
+    feats = []
+    for e in dirty_parts(spark, d):
+        feats.append(e.select("src", "eid", "part_no", keys.attribute(["p_brand", F.lower(F.substring("p_name", 1, 3))]).alias("bkey"), *(x.build().prepare(F.col(x.attr)).alias(f"f_{x.name}") for x in DIRTY_FEATURES)))
+    names = [f"f_{x.name}" for x in DIRTY_FEATURES]
+    pairs = blocking.standard_link(*feats, F.col("bkey"), F.col("bkey"), keep=names)
+    return score(pairs, DIRTY_FEATURES).withColumn("label", (F.col("left_id") == F.col("right_id")).cast("double"))
 
 
 def _learned(learner: str, **params) -> Query:
+    """Trained on pairs of some entities, measured on pairs of others."""
+
     def run(spark, d):
-        scored = staged(_scored(spark, d, matchers=FEATURES), "scored")
-        training = decision.sample_training_pairs(scored, reference(spark, d), per_mille=500)
-        made = decision.LearnedClassifier([m.name for m in FEATURES], learner, params).fit(staged(training, "training"))
-        return rounded(quality.match_quality(made.apply(scored), reference(spark, d)))
+        pairs = staged(dirty_pairs(spark, d), "scored")
+        training, held = decision.split_by_entity(pairs, 4, 0)
+        made = decision.LearnedClassifier([x.name for x in DIRTY_FEATURES], learner, params).fit(staged(training, "training"))
+        return rounded(quality.match_quality(made.apply(held), held.where("label = 1")))
 
     return run
 
 
-query(None, "m_learned_tree")(_learned("tree", max_depth=4))
+query(None, "m_learned_tree")(_learned("tree", max_depth=5))
 query(None, "m_learned_svm")(_learned("svm", max_iter=30, reg=0.001))
 query(None, "m_learned_logistic")(_learned("logistic", max_iter=30))
 query(None, "m_learned_forest")(_learned("forest", trees=10, seed=1))
+query(None, "m_learned_boosted")(_learned("boosted", max_iter=8, seed=1))
+query(None, "m_learned_bayes")(_learned("bayes", modelType="gaussian"))
+
+
+@query()
+def m_cross_validation(spark, d):
+    """Quality on each of four folds of entities, each judged by a tree that the other three trained."""
+    pairs = staged(dirty_pairs(spark, d), "scored")
+    return rounded(decision.cross_validate(pairs, [x.name for x in DIRTY_FEATURES], "tree", {"max_depth": 5}, folds=4))
 
 
 @query()
 def m_feature_report(spark, d):
     """What the learner made of the metrics."""
-    scored = staged(_scored(spark, d, matchers=FEATURES), "scored")
-    training = staged(decision.sample_training_pairs(scored, reference(spark, d)), "training")
-    made = decision.LearnedClassifier([m.name for m in FEATURES], "tree", {"max_depth": 4}).fit(training)
+    training, _ = decision.split_by_entity(staged(dirty_pairs(spark, d), "scored"), 4, 0)
+    made = decision.LearnedClassifier([x.name for x in DIRTY_FEATURES], "tree", {"max_depth": 5}).fit(staged(training, "training"))
     return spark.createDataFrame(made.report(), "feature string, weight double")
 
 
-@query()
+@query(
+    f"with {GRAM_SQL.format(key=K8)}, c as (select {JACCARD} as s from g a join g b on a.k = b.k and a.id < b.id), x as (select unnest(range(1, 20)) / 20 as threshold), "
+    "n as (select threshold, count(*) filter (s > threshold and s > 0.8) as tp, count(*) filter (s > threshold and not s > 0.8) as fp, count(*) filter (not s > threshold and s > 0.8) as fn from c, x group by 1) "
+    "select threshold, tp, fp, fn, round(2 * tp / (2 * tp + fp + fn), 6) as f_measure from n"
+)
 def m_tune_threshold(spark, d):
-    scored = decision.sample_training_pairs(_scored(spark, d, [WHOLE]).withColumn("score", F.col("sim_ngram")), reference(spark, d))
-    return decision.tune_threshold(scored, [x / 20 for x in range(1, 20)]).orderBy("threshold")
+    scored = decision.sample_training_pairs(_scored(spark, d).withColumn("score", F.col("sim_ngram")), reference(spark, d))
+    return decision.tune_threshold(scored, [x / 20 for x in range(1, 20)]).withColumn("f_measure", F.round("f_measure", 6))
 
 
 @query(
@@ -467,9 +567,8 @@ def m_tune_threshold(spark, d):
     "e as (select l, r from e0 union select r, l from e0), w(x, y) as (select l, l from e union select w.x, e.r from w join e on e.l = w.y) "
     "select x as eid, min(y) as component from w group by 1"
 )
-def m_components(spark, d, grams=NGRAM):
-    matches = _scored(spark, d, [grams]).where("sim_ngram > 0.8")
+def m_components(spark, d):
+    matches = _scored(spark, d).where("sim_ngram > 0.8")
     return components.connected_components(matches)
 
 
-on_whole_texts("m_components", lambda spark, d: m_components(spark, d, WHOLE))

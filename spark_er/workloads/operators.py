@@ -269,13 +269,33 @@ def op_str_functions(spark, d):
     )
 
 
-@query("with n as (select distinct p_name from part) select a.p_name as a, b.p_name as b, levenshtein(a.p_name, b.p_name) as distance from n a, n b")
+def name_pairs(spark, d):
+    """Pairs of different names with one first letter."""
+    n = load(spark, d, "part").select("p_name").distinct().withColumn("k", F.substring("p_name", 1, 1))
+    return n.select("k", F.col("p_name").alias("a")).join(n.select("k", F.col("p_name").alias("b")), "k").drop("k")
+
+
+NAME_PAIRS = "with n as (select distinct p_name from part), p as (select a.p_name as a, b.p_name as b from n a join n b on substr(a.p_name, 1, 1) = substr(b.p_name, 1, 1))"
+
+
+@query(f"{NAME_PAIRS} select a, b, levenshtein(a, b) as distance from p")
 def op_str_levenshtein(spark, d):
-    n = load(spark, d, "part").select("p_name").distinct()
-    return n.select(F.col("p_name").alias("a")).crossJoin(n.select(F.col("p_name").alias("b"))).withColumn("distance", F.levenshtein("a", "b").cast("long"))
+    return name_pairs(spark, d).withColumn("distance", F.levenshtein("a", "b").cast("long"))
 
 
-@query()
+# Letters as digits; H and W (7) do not part two letters of one digit, and all else that is no consonant does.
+SOUNDEX_DIGITS = "replace(translate(regexp_replace(upper({t}), '[^A-Z]', 'A', 'g'), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', '01230127022455012623017202'), '7', '')"
+
+
+def soundex_sql(t: str) -> str:
+    """Code of a text that starts with a letter other than H and W."""
+    once = SOUNDEX_DIGITS.format(t=t)
+    for digit in "0123456":
+        once = f"regexp_replace({once}, '{digit}+', '{digit}', 'g')"
+    return f"upper(substr({t}, 1, 1)) || substr(replace(substr({once}, 2), '0', '') || '000', 1, 3)"
+
+
+@query(f"select p_partkey, {soundex_sql('p_name')} as code from part")
 def op_str_soundex(spark, d):
     return load(spark, d, "part").select("p_partkey", F.soundex("p_name").alias("code"))
 
@@ -301,14 +321,11 @@ def op_date_math(spark, d):
 
 
 @query(f"with {m.GRAM_SQL.format(key=K8)} select id as doc_id, len(g) as grams, len(list_filter(g, lambda x: contains(x, ' '))) as at_blanks from g")
-def op_array_functions(spark, d, grams=m.NGRAM):
-    g = ngram_set(F.col("text"), **grams.params)
+def op_array_functions(spark, d):
+    g = ngram_set(F.col("text"), **m.NGRAM.params)
     return load(spark, d, "documents").select("doc_id", F.size(g).cast("long").alias("grams"), F.size(F.filter(g, lambda x: F.contains(x, F.lit(" ")))).cast("long").alias("at_blanks"))
 
 
-m.on_whole_texts("op_array_functions", lambda spark, d: op_array_functions(spark, d, m.WHOLE))
-
-
 @query("with w as (select doc_id, unnest(string_split_regex(lower(text), '\\s+')) as t from documents) select doc_id, count(distinct t) as terms, count(*) filter (t = 'the') as n_the from w where t <> '' group by 1")
 def op_map_functions(spark, d):
     words = F.filter(F.split(F.lower("text"), r"\s+"), lambda t: t != "")
@@ -337,14 +354,13 @@ def op_vector_cosine(spark, d):
     return a.join(b, "label").where("a <> b").groupBy("a").agg(F.max_by("b", F.struct(dot, -F.col("b"))).alias("b"))
 
 
-@query("with n as (select distinct p_name from part) select a.p_name as a, b.p_name as b, round(jaro_winkler_similarity(a.p_name, b.p_name), 6) as similarity from n a, n b")
+@query(f"{NAME_PAIRS} select a, b, round(jaro_winkler_similarity(a, b), 6) as similarity from p")
 def op_udf_pandas(spark, d):
     @F.pandas_udf("double")
     def winkler(a: pd.Series, b: pd.Series) -> pd.Series:
         return pd.Series([jaro_winkler_of(x, y) for x, y in zip(a, b)], dtype="float64")
 
-    n = load(spark, d, "part").select("p_name").distinct()
-    return n.select(F.col("p_name").alias("a")).crossJoin(n.select(F.col("p_name").alias("b"))).withColumn("similarity", F.round(winkler("a", "b"), 6))
+    return name_pairs(spark, d).withColumn("similarity", F.round(winkler("a", "b"), 6))
 
 
 @query("select lang, round(avg(n_chars), 4) as mean_chars from documents group by 1")
