@@ -320,7 +320,7 @@ def jaccard_components(
     links = _links(texts, classes.where("rep is not null"), words, t, block_rows, pivots, broadcast_rows)
     ends = links.select(F.col("a").alias("id")).union(links.select(F.col("b").alias("id"))).distinct()
     label = components(ends, links)
-    named = classes.join(label, classes["rep"] == label["id"], "left").select("digest", "n", F.coalesce("label", "rep").alias("component_id"))
+    named = staged(classes.join(label, classes["rep"] == label["id"], "left").select("digest", "n", F.coalesce("label", "rep").alias("component_id")), "named")
     texts_of = coded.select("doc_id", "n_shingles", "digest")
     rows = classes.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
     # copies of one text may be a third of all rows, and so may rows without a word, which are linked with nothing

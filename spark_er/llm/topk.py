@@ -9,7 +9,7 @@ For a query, list d is read from the end that its sign asks for, all lists to th
 of the block at a time. A vector seen in a list adds its product there; where it is not seen, the list's frontier
 bounds it from above. After the first step the vectors that lead by what is read are resolved: the
 k-th best of these and of earlier blocks is a lower bound of the k-th best score, and rises with each step. Reading
-goes on while a vector that no list has shown could still qualify, and stops when all but a few others cannot. The
+goes on while a vector that no list has shown could still qualify, and stops when all but an eighth of the block cannot. The
 final scores of what is left are then resolved. Ties stay in play until the end and go to the smaller id.
 
 Defined results: a vector that is null, empty, or holds a null, NaN or infinite component takes no
@@ -31,7 +31,7 @@ from spark_er.llm.arrow import text_batches
 from spark_er.llm.staging import staged
 
 STEPS = 8
-FEW = 64
+FEW = 8  # reading stops when less than one vector in so many is left
 CELL_TASKS = 100_000
 EXACT = 1 << 52  # whole numbers below this are exact as doubles, which are much faster to multiply
 
@@ -44,8 +44,10 @@ class SortedLists:
         self.ids, self.vectors = ids[by_id], vectors[by_id].astype(np.int64)
         self.most = int(np.abs(self.vectors).max())
         self.doubles = self.vectors.astype(np.float64)
-        self.order = np.argsort(self.vectors.T, axis=1, kind="stable").astype(np.int32)  # (dims, m), rising
-        self.values = np.take_along_axis(self.doubles.T, self.order, axis=1)
+        # (end, dims, m): each list as read from its great end, and from its small one
+        rising = np.argsort(self.vectors.T, axis=1, kind="stable")
+        self.order = np.stack([rising[:, ::-1], rising])
+        self.values = np.take_along_axis(self.doubles.T[None], self.order, axis=2)
         self.resolved = 0  # final scores worked out, over all searches
 
     def _resolve(self, rows: np.ndarray, q: np.ndarray) -> np.ndarray:
@@ -54,28 +56,29 @@ class SortedLists:
 
     def search(self, query: np.ndarray, own: int, k: int, floor: int | None) -> tuple[np.ndarray, np.ndarray]:
         """Ids and scores of all vectors that may be among the k best, given a score ``floor`` to reach."""
-        dims, m = self.order.shape
+        _, dims, m = self.order.shape
         query = query.astype(np.int64)
         other = np.flatnonzero(self.ids != own)
         if 2 * dims * self.most * int(np.abs(query).max()) >= EXACT:  # bounds in doubles would round: resolve all
             self.resolved += len(other)
             return self.ids[other], self.vectors[other] @ query
-        q = query.astype(np.float64)
-        up = query < 0  # read from the small end
+        q, lists = query.astype(np.float64), np.arange(dims)
+        end = (query < 0).astype(np.intp)
         left, need = other, -np.inf if floor is None else floor
         for step in range(1, STEPS):
-            if len(left) <= max(FEW, 2 * k):
+            if len(left) <= max(m // FEW, 2 * k):
                 break
             depth = m * step // STEPS
             if not depth:
                 continue
-            frontier = q * np.where(up, self.values[:, depth - 1], self.values[:, m - depth])
+            frontier = q * self.values[end, lists, depth - 1]
             unseen = frontier.sum()
-            if step > 1 and unseen >= need:
+            if unseen >= need > -np.inf:
                 continue  # a vector that no list has shown could still qualify
-            read = np.where(up[:, None], self.order[:, :depth], self.order[:, m - depth :]).ravel()
-            got = q[:, None] * np.where(up[:, None], self.values[:, :depth], self.values[:, m - depth :])
-            upper = unseen + np.bincount(read, weights=(got - frontier[:, None]).ravel(), minlength=m)
+            got = self.values[end, lists, :depth]
+            got *= q[:, None]
+            got -= frontier[:, None]
+            upper = unseen + np.bincount(self.order[end, lists, :depth].ravel(), weights=got.ravel(), minlength=m)
             left = left[upper[left] >= need]
             if len(left) > 2 * k:
                 leaders = left[np.argpartition(upper[left], len(left) - 2 * k)[-2 * k :]]
@@ -157,7 +160,7 @@ def whole_vectors(vectors: DataFrame, *, id_col: str = "vec_id", vector_col: str
     return vectors.where(usable).select(F.col(id_col).cast("long").alias("vec_id"), F.transform(x, lambda e: F.floor(e * scale).cast("long")).alias("v"))
 
 
-def exact_top_k(vectors: DataFrame, queries: DataFrame, *, k: int = 5, block_rows: int = 4096, query_rows: int = 512, chain: int = 8, group: int = 64) -> DataFrame:
+def exact_top_k(vectors: DataFrame, queries: DataFrame, *, k: int = 5, block_rows: int = 4096, query_rows: int = 512, chain: int = 4, group: int = 8) -> DataFrame:
     """``query_id, rank, vec_id, score`` of each row of ``queries`` against all rows of ``vectors``.
 
     Both have columns vec_id, v. A cell holds about ``chain`` candidate blocks and is met by ``group`` query blocks; so

@@ -1,9 +1,9 @@
 """Resolution of not-modified revisits in web captures.
 
 A revisit record says that a page had not changed: it has headers and a validator but no content.
-It is resolved to the latest *earlier* full response with the same canonical URL. Its entity tag
-is checked against that response's, and of the revisit's headers those that a 304 answer may
-update replace the stored ones.
+It is resolved to the latest *earlier* full response with the same canonical URL. Its validators are checked
+against that response's - entity tags, weak or strong, where both have one, else the ``Last-Modified`` headers -
+and of the revisit's headers those that a 304 answer may update replace the stored ones.
 
 The as-of join is a running "last response" in two levels. Records of one URL are cut by time into
 slices of ``slice_length``; inside a slice a window carries the last response on, and over slices
@@ -12,8 +12,9 @@ slices. Content never moves: the join carries record ids and headers.
 
 Defined results: records without URL or time are left out; of responses at one time the one with the greater
 id is the later; a revisit at the time of a response does not see it; without an earlier
-response a revisit is ``missing``; without a tag on either side it is ``unchecked``; unequal
-tags are ``mismatch`` and merge nothing; null headers are empty; repeated rows are resolved once each.
+response a revisit is ``missing``; without a validator that both sides have it is ``unchecked``; unequal
+ones are ``mismatch`` and merge nothing; null headers are empty; of header names that differ in case alone the
+alphabetically first one is read; repeated rows are resolved once each; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -41,6 +42,12 @@ def canonical_url(url: Column) -> Column:
     return F.concat(host, path, F.when(F.size(kept) > 0, F.concat(F.lit("?"), F.array_join(kept, "&"))).otherwise(F.lit("")))
 
 
+def header(headers: Column, name: str) -> Column:
+    """Value of a header, whatever its case; null if there is none."""
+    named = F.array_sort(F.map_entries(F.map_filter(headers, lambda k, v: F.lower(k) == name)))
+    return F.get(named, F.lit(0))["value"]
+
+
 def resolve_revisits(records: DataFrame, *, slice_length: int = 4096) -> DataFrame:
     """Each revisit with its response.
 
@@ -64,8 +71,10 @@ def resolve_revisits(records: DataFrame, *, slice_length: int = 4096) -> DataFra
     carried = staged(marks.select(F.col("url").alias("u"), F.col("part").alias("p"), F.last("end", ignorenulls=True).over(earlier).alias("before")), "carried")
     local = staged(local, "revisits")
     found = local.join(carried, (F.col("url") == F.col("u")) & (F.col("part") == F.col("p")), "left").withColumn("hit", F.coalesce("own", "before"))
-    tag, own = F.col("hit.etag"), F.col("etag")
-    status = F.when(F.col("hit").isNull(), "missing").when(tag.isNull() | own.isNull(), "unchecked").when(tag == own, "resolved").otherwise("mismatch")
+    tags = [F.regexp_replace(t, "^W/", "") for t in (F.col("hit.etag"), F.col("etag"))]
+    dates = [header(h, "last-modified") for h in (F.col("hit.headers"), F.col("headers"))]
+    agree = F.coalesce(tags[0] == tags[1], dates[0] == dates[1])
+    status = F.when(F.col("hit").isNull(), "missing").when(agree.isNull(), "unchecked").when(agree, "resolved").otherwise("mismatch")
     found = found.withColumn("status", status)
     allowed = F.map_filter("headers", lambda k, v: F.lower(k).isin(*PERMITTED))
     stored = F.map_filter(F.col("hit.headers"), lambda k, v: ~F.array_contains(F.transform(F.map_keys(allowed), lambda n: F.lower(n)), F.lower(k)))
@@ -74,38 +83,51 @@ def resolve_revisits(records: DataFrame, *, slice_length: int = 4096) -> DataFra
 
 
 def captures_of(pages: DataFrame) -> DataFrame:
-    """A capture log made of a table of pages: each page is fetched once and later found not modified.
+    """A capture log made of a table of pages: each page is fetched once and found not modified another time.
 
     Page p is fetched at time 2 p; its revisit follows after an odd delay of up to 2,001 that is derived from
-    the page id, with the tag of the page's content, or, for one page in seven, of an older version.
+    the page id, with the tag of the page's content. Of every seven pages one sends an older version's tag, one only a
+    ``Last-Modified`` date, one no validator, and one is revisited as long before its fetch.
     """
-    page = pages.select("page_id", "url", F.md5(F.coalesce(F.col("html"), F.lit(""))).alias("etag"))
+    text, kind = F.coalesce(F.col("html"), F.lit("")), F.pmod("page_id", F.lit(7))
+    dated = F.concat(F.lit("day "), F.pmod(F.char_length(text), F.lit(28)).cast("string"))
     delay = F.pmod(F.col("page_id") * 7919, F.lit(1001)) * 2 + 1
+    then = F.col("page_id") * 2
+    page = pages.select(
+        "page_id", "url", F.md5(text).alias("etag"), dated.alias("dated"), kind.alias("kind"), then.alias("fetched"), F.when(kind == 3, then - delay).otherwise(then + delay).alias("again")
+    )
     fetched = page.select(
-        (F.col("page_id") * 2).alias("record_id"), "url", (F.col("page_id") * 2).alias("at"), F.lit("response").alias("kind"), "etag",
-        F.create_map(F.lit("Content-Type"), F.lit("text/html"), F.lit("Date"), (F.col("page_id") * 2).cast("string"), F.lit("Server"), F.lit("origin")).alias("headers"),
+        F.col("fetched").alias("record_id"), "url", F.col("fetched").alias("at"), F.lit("response").alias("kind"), "etag",
+        F.create_map(F.lit("Content-Type"), F.lit("text/html"), F.lit("Date"), F.col("fetched").cast("string"), F.lit("Last-Modified"), F.col("dated"), F.lit("Server"), F.lit("origin")).alias("headers"),
     )
+    plain = F.create_map(F.lit("Date"), F.col("again").cast("string"), F.lit("Set-Cookie"), F.lit("id=1"))
     again = page.select(
-        (F.col("page_id") * 2 + 1).alias("record_id"), "url", (F.col("page_id") * 2 + delay).alias("at"), F.lit("revisit").alias("kind"),
-        F.when(F.col("page_id") % 7 == 0, F.concat(F.lit("old-"), "etag")).otherwise(F.col("etag")).alias("etag"),
-        F.create_map(F.lit("Date"), (F.col("page_id") * 2 + delay).cast("string"), F.lit("Set-Cookie"), F.lit("id=1")).alias("headers"),
+        (F.col("fetched") + 1).alias("record_id"), "url", F.col("again").alias("at"), F.lit("revisit").alias("kind"),
+        F.when(F.col("kind") == 0, F.concat(F.lit("old-"), "etag")).when(~F.col("kind").isin(1, 2), F.col("etag")).alias("etag"),
+        F.when(F.col("kind") == 1, F.map_concat(plain, F.create_map(F.lit("last-modified"), F.col("dated")))).otherwise(plain).alias("headers"),
     )
     return fetched.union(again)
 
 
 ORACLE = """
 with p as (
-  select page_id, md5(coalesce(html, '')) as etag,
+  select page_id, md5(coalesce(html, '')) as etag, 'day ' || (length(coalesce(html, '')) % 28) as dated, ((page_id * 7919) % 1001) * 2 + 1 as delay,
     regexp_replace(regexp_replace(trim(url), '#.*$', ''), '^[a-zA-Z][a-zA-Z0-9+.-]*://', '') as bare from pages where url is not null),
 q as (
-  select page_id, etag, regexp_replace(regexp_replace(lower(regexp_extract(bare, '^([^/?]*)', 1)), '^(www|m)\\.', ''), ':(80|443)$', '') as host,
+  select page_id, etag, dated, delay, regexp_replace(regexp_replace(lower(regexp_extract(bare, '^([^/?]*)', 1)), '^(www|m)\\.', ''), ':(80|443)$', '') as host,
     regexp_replace(regexp_replace(regexp_extract(bare, '^[^/?]*([^?]*)', 1), '(index)?\\.html?$', ''), '/+$', '') as path,
     list_sort(list_filter(string_split(regexp_extract(bare, '\\?(.*)$', 1), '&'), lambda x: x <> '' and not regexp_matches(x, '^(utm_[a-z]+|ref|fbclid|gclid)(=|$)'))) as args from p),
-u as (select page_id, etag, host || path || case when len(args) > 0 then '?' || array_to_string(args, '&') else '' end as url, page_id * 2 as t, page_id * 2 + ((page_id * 7919) % 1001) * 2 + 1 as later from q),
+u as (
+  select page_id, etag, dated, host || path || case when len(args) > 0 then '?' || array_to_string(args, '&') else '' end as url, page_id * 2 as t,
+    case when page_id % 7 = 3 then page_id * 2 - delay else page_id * 2 + delay end as later from q),
 r as (
-  select v.page_id * 2 + 1 as record_id, v.url, v.later as "at", case when v.page_id % 7 = 0 then 'old-' || v.etag else v.etag end as tag,
-    (select max(w.t) from u w where w.url = v.url and w.t < v.later) as seen from u v)
-select record_id, r.url, r."at", case when tag = w.etag then seen end as response_id, case when tag = w.etag then 'resolved' else 'mismatch' end as status,
-  case when tag = w.etag then 'Content-Type=text/html;Date=' || r."at" || ';Server=origin' end as headers
-from r join u w on w.url = r.url and w.t = seen
+  select page_id * 2 + 1 as record_id, url, later as "at", case when page_id % 7 = 0 then 'old-' || etag when page_id % 7 not in (1, 2) then etag end as tag,
+    case when page_id % 7 = 1 then dated end as since, (select max(w.t) from u w where w.url = v.url and w.t < v.later) as seen from u v),
+s as (
+  select record_id, r.url, r."at", seen, w.dated,
+    case when seen is null then 'missing' when coalesce(tag = w.etag, since = w.dated) is null then 'unchecked' when coalesce(tag = w.etag, since = w.dated) then 'resolved' else 'mismatch' end as status
+  from r left join u w on w.url = r.url and w.t = seen)
+select record_id, url, "at", case when status <> 'mismatch' then seen end as response_id, status,
+  case when status in ('resolved', 'unchecked') then 'Content-Type=text/html;Date=' || "at" || ';Last-Modified=' || dated || ';Server=origin' end as headers
+from s
 """

@@ -13,7 +13,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from spark_er.llm import chat, decontaminate, language, ngram_join, packing, pii, secrets, token_counts, tokens, topk, warc
+from spark_er.llm import chat, decontaminate, language, ngram_join, packing, pii, secrets, staging, token_counts, tokens, topk, warc
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
 LONG = " ".join(f"w{i}" for i in range(5000))
@@ -217,7 +217,7 @@ REC = "record_id long, url string, at long, kind string, etag string, headers ma
 @pytest.mark.parametrize("length", [3, 4096])
 def test_revisits_equal_brute_force(spark, length):
     rng = random.Random(3)
-    data = [(i, rng.choice(["http://A.com/x/", "https://www.a.com/x#f", "a.com/y?utm_source=q&b=1"]), rng.randint(0, 25), rng.choice(["response", "revisit"]), rng.choice(["e", "f", None]), {"Date": str(i), "Server": "s"}) for i in range(80)]
+    data = [(i, rng.choice(["http://A.com/x/", "https://www.a.com/x#f", "a.com/y?utm_source=q&b=1"]), rng.randint(0, 25), rng.choice(["response", "revisit"]), rng.choice(["e", "W/e", "f", None, None]), {"Date": str(i), "Server": "s"} | rng.choice([{}, {"Last-Modified": "d"}, {"last-modified": "d"}, {"Last-Modified": "g"}])) for i in range(160)]
     data += [(100, None, 1, "revisit", "e", None), (101, "b.com", None, "revisit", "e", None), (102, "alone.com", 5, "revisit", "e", None)]
     canon = {"http://A.com/x/": "a.com/x", "https://www.a.com/x#f": "a.com/x", "a.com/y?utm_source=q&b=1": "a.com/y?b=1", "alone.com": "alone.com"}
     got = by_id(warc.resolve_revisits(spark.createDataFrame(data, REC).withColumn("part", F.lit(1)), slice_length=length), "record_id")
@@ -225,15 +225,28 @@ def test_revisits_equal_brute_force(spark, length):
         if kind != "revisit" or url is None or at is None:
             assert rid not in got
             continue
-        before = [(t, i, e) for i, u, t, k, e, _ in data if k == "response" and canon.get(u) == canon[url] and t is not None and t < at]
+        before = [(t, i, e, h) for i, u, t, k, e, h in data if k == "response" and canon.get(u) == canon[url] and t is not None and t < at]
         if not before:
             assert got[rid]["status"] == "missing" and got[rid]["response_id"] is None
             continue
-        t, i, e = max(before, key=lambda x: x[:2])
-        want = "unchecked" if e is None or tag is None else "resolved" if e == tag else "mismatch"
+        t, i, e, stored = max(before, key=lambda x: x[:2])
+        date = lambda h: {k.lower(): v for k, v in h.items()}.get("last-modified")
+        if e is not None and tag is not None:
+            want = "resolved" if e.removeprefix("W/") == tag.removeprefix("W/") else "mismatch"
+        else:
+            want = "unchecked" if date(stored) is None or date(head) is None else "resolved" if date(stored) == date(head) else "mismatch"
         assert got[rid]["status"] == want and got[rid]["response_id"] == (None if want == "mismatch" else i)
         if want != "mismatch":
-            assert got[rid]["headers"] == {"Date": str(rid), "Server": "s"}
+            assert got[rid]["headers"] == stored | {"Date": str(rid)}
+    assert {r["status"] for r in got.values()} == {"missing", "unchecked", "resolved", "mismatch"}
+
+
+def test_revisits_edges(spark):
+    assert not rows(warc.resolve_revisits(spark.createDataFrame([], REC)))
+    data = [(1, "a.com/" + "x" * 50_000, 1, "response", "e", {"Body": "z" * 200_000}), (2, "a.com/" + "x" * 50_000, 9, "revisit", "e", None), (2, "a.com/" + "x" * 50_000, 9, "revisit", "e", None), (3, "", 4, "revisit", None, None), (None, "b.com", 4, "odd", None, None)]
+    got = rows(warc.resolve_revisits(spark.createDataFrame(data, REC)))
+    assert sorted((r["record_id"], r["status"]) for r in got) == [(2, "resolved"), (2, "resolved"), (3, "missing")]
+    assert {len(r["headers"]["Body"]) for r in got if r["headers"]} == {200_000}
 
 
 # --- packing --------------------------------------------------------------------------------------------------
@@ -733,6 +746,125 @@ def test_pipeline_keeps_clean_documents(spark, sf):
     assert {r["doc_id"] for r in rows(out.select("doc_id").distinct())} == {r["doc_id"] for r in rows(held.select("doc_id"))}
 
 
+def plain_language_stage(docs):
+    """Ids that stay: floor and scores from plain counters."""
+    code = lambda g: (ord(g[0]) << 42) | (ord(g[1]) << 21) | ord(g[2]) if len(g) == 3 else (ord(g[0]) << 21) | ord(g[1]) if len(g) == 2 else ord(g)
+    ranked = lambda c: [g for g, _ in sorted(c.items(), key=lambda x: (-x[1], code(x[0])))[:300]]
+    sample = [r for r in docs if r["lang"] is not None and zlib.crc32(str(r["doc_id"]).encode()) % 5]
+    learned = {}
+    for r in sample:
+        learned.setdefault(r["lang"], Counter()).update(plain_ngrams(r["text"]))
+    profiles = {k: {g: n for n, g in enumerate(ranked(c))} for k, c in learned.items()}
+
+    def scores(text):
+        own = ranked(plain_ngrams(text))
+        return {k: 1 - sum(min(abs(p[g] - n), 300) if g in p else 300 for n, g in enumerate(own)) / (300 * len(own)) for k, p in profiles.items()} if own else {}
+
+    made = [(r["lang"], scores(r["text"])) for r in sample]
+    low = np.percentile([max(s.values()) for _, s in made if s], 1)
+    high = np.percentile([max(v for k, v in s.items() if k != lang) for lang, s in made if s], 90)
+    floor = low - max(0.0, low - high) / 2
+    return {r["doc_id"] for r in docs if max(scores(r["text"]).values(), default=-1) >= floor - 1e-12}
+
+
+def plain_duplicate_stage(docs):
+    sets = {}
+    for r in docs:
+        w = (r["text"] or "").encode().lower().split()
+        sets[r["doc_id"]] = {tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))} if w else set()
+    up = {i: i for i in sets}
+
+    def root(i):
+        while up[i] != i:
+            i = up[i]
+        return i
+
+    for i, j in itertools.combinations(sorted(sets), 2):
+        a, b = sets[i], sets[j]
+        if min(len(a), len(b)) * 10 >= 8 * max(len(a), len(b)) > 0 and 10 * len(a & b) >= 8 * len(a | b):
+            x, y = sorted((root(i), root(j)))
+            up[y] = x
+    return {i for i in sets if root(i) == i}
+
+
+def plain_decontamination_stage(docs, items):
+    """Every window of an item's length that shares a shingle with it, at any place."""
+    words = lambda t: [w for w in re.split(r"[\W_]+", (t or "").lower()) if w]
+    gone = set()
+    bench = [w for w in (words(r["text"]) for r in items) if len(w) >= 5]
+    asked = {}
+    for n, w in enumerate(bench):
+        for i in range(len(w) - 4):
+            asked.setdefault(tuple(w[i : i + 5]), []).append((n, i))
+    for r in docs:
+        t = words(r["text"])
+        starts = {(n, max(0, j - i)) for j in range(len(t) - 4) for n, i in asked.get(tuple(t[j : j + 5]), ())}
+        if any(weighted_similarity(t[s : s + len(bench[n])], bench[n]) >= 0.8 for n, s in starts):
+            gone.add(r["doc_id"])
+    return {r["doc_id"] for r in docs} - gone
+
+
+def plain_sanitised(docs):
+    texts = [r["text"] or "" for r in docs]
+    word = re.compile(r"[^\W_]+")
+    entity = lambda k, v: (k, v.lower() if k == "email" else v if k == "ip" else re.sub("[^0-9]", "", v))
+    df, entity_df, near = Counter(), Counter(), {}
+    for t in texts:
+        spans = pii_spans(t)
+        hidden = lambda p, spans=spans: any(a <= p < b for _, a, b in spans)
+        df.update(set(word.findall(t.lower())))
+        entity_df.update({entity(k, t[a:b]) for k, a, b in spans})
+        mine = set()
+        for k, a, b in spans:
+            around = [*list(word.finditer(t, 0, a))[-8:], *list(itertools.islice(word.finditer(t, b), 8))]
+            terms = {m[0].lower() for m in around if not hidden(m.start())}
+            mine |= {(w, entity(k, t[a:b]), " ".join(sorted(terms))) for w in terms}
+        for w, e, c in mine:
+            near.setdefault((w, e), []).append(c)
+    flagged = set()
+    for (w, e), contexts in near.items():
+        both = min(len(contexts), df[w], entity_df[e])
+        seen = min(len(set(contexts)), both)
+        p = seen / (seen + df[w] - both + 1)
+        if p >= 0.5 and math.log2(p * len(texts) / entity_df[e]) >= 6:
+            flagged.add(w)
+    out = {}
+    for r in docs:
+        t = r["text"] or ""
+        spans = pii_spans(t)
+        spans += [("term", *m.span()) for m in word.finditer(t) if m[0].lower() in flagged and not any(a <= m.start() < b for _, a, b in spans)]
+        clean, at = "", 0
+        for k, a, b in sorted(spans, key=lambda s: (s[1], -s[2], s[0])):
+            if a >= at:
+                clean += t[at:a] + f"[{k.upper()}]"
+            at = max(at, b)
+        out[r["doc_id"]] = clean + t[at:]
+    return out
+
+
+def test_pipeline_equals_brute_force(spark, sf):
+    """Each stage on what the one before kept, against plain Python over the same rows."""
+    import corpus_pipeline
+
+    stages = dict(corpus_pipeline.STAGES)
+    held = spark.read.parquet(f"{sf}/documents.parquet")
+    items = spark.read.parquet(f"{sf}/benchmark.parquet").collect()
+    plain = {
+        "language_id": plain_language_stage, "near_duplicates": plain_duplicate_stage, "benchmark_decontamination": lambda d: plain_decontamination_stage(d, items),
+        "personal_data": plain_sanitised,
+    }
+    sizes = []
+    for name, want in plain.items():
+        docs = held.collect()
+        held = staging.staged(stages[name](spark, held, sf), name)
+        expected = want(docs)
+        got = {r["doc_id"]: r["text"] for r in held.collect()}
+        assert got == expected if name == "personal_data" else set(got) == expected, name
+        sizes.append(len(got))
+    assert sizes[0] > sizes[1] > sizes[2] == sizes[3]
+    check_packing(rows(stages["best_fit_packing"](spark, held, sf)), [(r["doc_id"], r["text"]) for r in held.collect()])
+
+
 def test_operator_queries_agree_with_sql(spark, sf):
     import duckdb
 
