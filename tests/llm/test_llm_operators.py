@@ -218,7 +218,7 @@ REC = "record_id long, url string, at long, kind string, etag string, headers ma
 def test_revisits_equal_brute_force(spark, length):
     rng = random.Random(3)
     data = [(i, rng.choice(["http://A.com/x/", "https://www.a.com/x#f", "a.com/y?utm_source=q&b=1"]), rng.randint(0, 25), rng.choice(["response", "revisit"]), rng.choice(["e", "W/e", "f", None, None]), {"Date": str(i), "Server": "s"} | rng.choice([{}, {"Last-Modified": "d"}, {"last-modified": "d"}, {"Last-Modified": "g"}])) for i in range(160)]
-    data += [(100, None, 1, "revisit", "e", None), (101, "b.com", None, "revisit", "e", None), (102, "alone.com", 5, "revisit", "e", None)]
+    data += [(1000, None, 1, "revisit", "e", None), (1001, "b.com", None, "revisit", "e", None), (1002, "alone.com", 5, "revisit", "e", None)]
     canon = {"http://A.com/x/": "a.com/x", "https://www.a.com/x#f": "a.com/x", "a.com/y?utm_source=q&b=1": "a.com/y?b=1", "alone.com": "alone.com"}
     got = by_id(warc.resolve_revisits(spark.createDataFrame(data, REC).withColumn("part", F.lit(1)), slice_length=length), "record_id")
     for rid, url, at, kind, tag, head in data:
