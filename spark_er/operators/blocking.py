@@ -34,7 +34,8 @@ def standard_pairs(ents: DataFrame, key: Column, *, keep: Sequence[str] = (), nu
     """All pairs inside each block of one source.
 
     ``null_keys``: 'drop' leaves entities without key out, 'single_block' compares them with each other,
-    'compare_all' also compares them with every other entity.
+    'compare_all' also compares them with every other entity, which costs entities without key times all entities: it is
+    meant for a few of them.
     """
     rows, block = with_null_policy(ents, key, null_keys)
     a, b = side(rows, block, "left", keep), side(rows, block, "right", keep)

@@ -19,7 +19,7 @@ from spark_er.operators.decision import LearnedClassifier, ThresholdClassifier
 from spark_er.operators.distribution import block_distribution, block_distribution_linked, block_stats, block_stats_linked
 from spark_er.plans.registry import find
 from spark_er.plans.workflow import Workflow
-from spark_er.sources.shared import staged
+from spark_er.sources.shared import staged, temporary_tables
 from spark_er.sources.tables import canonicalise, read_csv
 
 
@@ -155,21 +155,22 @@ def _candidates(w: Workflow, feats: list[DataFrame], ctx: dict) -> DataFrame:
 def _match(w: Workflow):
     def run(spark: SparkSession, ctx: dict) -> dict:
         feats = _featured(w, _entities(spark, w, ctx))
-        candidates = _candidates(w, feats, ctx)
-        bound = None if w.matching.learner else size_bound(w.matching.matchers, w.matching.threshold)
-        if bound is not None:  # part of the join condition: no intersection is made for a pair that cannot match
-            candidates = candidates.where(bound)
-        scored = score(candidates, w.matching.matchers)
-        if w.matching.learner:
-            matches = ctx["classifier"].apply(scored)
-        else:
-            weights = {m.name: m.weight for m in w.matching.matchers}
-            matches = ThresholdClassifier(weights, w.matching.threshold, **w.matching.params).apply(scored)
-        if w.config.output:
-            matches.write.mode("overwrite").parquet(w.config.output)
-            matches = spark.read.parquet(w.config.output)
-        else:
-            matches = staged(matches, "matches")
+        with temporary_tables(spark):  # what the comparison writes on its way is not read again
+            candidates = _candidates(w, feats, ctx)
+            bound = None if w.matching.learner else size_bound(w.matching.matchers, w.matching.threshold)
+            if bound is not None:  # part of the join condition: no intersection is made for a pair that cannot match
+                candidates = candidates.where(bound)
+            scored = score(candidates, w.matching.matchers)
+            if w.matching.learner:
+                matches = ctx["classifier"].apply(scored)
+            else:
+                weights = {m.name: m.weight for m in w.matching.matchers}
+                matches = ThresholdClassifier(weights, w.matching.threshold, **w.matching.params).apply(scored)
+            if w.config.output:
+                matches.write.mode("overwrite").parquet(w.config.output)
+                matches = spark.read.parquet(w.config.output)
+            else:
+                matches = staged(matches, "matches", keep=True)
         ctx["matches"] = matches
         return ctx
 

@@ -4,11 +4,16 @@ from __future__ import annotations
 
 import atexit
 import tempfile
+import threading
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+_SCOPE = threading.local()
+
 
 def shared_dir(spark: SparkSession) -> str:
     """The session's ``spark.checkpoint.dir``.
@@ -44,7 +49,20 @@ def _delete(spark: SparkSession, path: str) -> None:
         pass
 
 
-def staged(df: DataFrame, tag: str) -> DataFrame:
+@contextmanager
+def temporary_tables(spark: SparkSession) -> Iterator[None]:
+    """Tables that this thread stages inside are deleted at the end, but for those staged with ``keep``."""
+    outer = getattr(_SCOPE, "paths", None)
+    _SCOPE.paths = []
+    try:
+        yield
+    finally:
+        for path in _SCOPE.paths:
+            _delete(spark, path)
+        _SCOPE.paths = outer
+
+
+def staged(df: DataFrame, tag: str, *, keep: bool = False) -> DataFrame:
     """Write ``df`` as Parquet to the shared folder and read it back.
 
     Cuts the lineage, so later passes see one fixed set of rows and a lost
@@ -52,6 +70,8 @@ def staged(df: DataFrame, tag: str) -> DataFrame:
     """
     spark = df.sparkSession
     path = shared_path(spark, tag)
+    if not keep and getattr(_SCOPE, "paths", None) is not None:
+        _SCOPE.paths.append(path)
     df.write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out.staged_path = path

@@ -381,6 +381,15 @@ def m_actual_load_multipass(spark, d):
     return balancing.multipass_task_load(documents(spark, d), multipass.key_array(three()), 8)
 
 
+@query(
+    f"with recursive {TASKS}, t as (select 0 as c, 8 as r, cmp from tasks), {GREEDY} select len(list_filter(loads, lambda x: x > 0)) as busy, cast(list_max(loads) as double) as largest, "
+    "list_sum(loads) / 8 as mean, round(list_max(loads) * 8 / list_sum(loads), 6) as imbalance from last"
+)
+def m_load_summary(spark, d):
+    """The planned load in one row."""
+    return balancing.load_summary(balancing.planned_load(*_greedy(spark, d)), "pairs_planned", 8).withColumn("imbalance", F.round("imbalance", 6))
+
+
 # --- similarity, decision, quality ----------------------------------------------------------------------------
 
 

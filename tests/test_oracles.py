@@ -1,4 +1,7 @@
-"""Every core query runs; those with SQL agree with DuckDB on the smallest tables."""
+"""Every core query runs; those with SQL agree with DuckDB on the smallest tables.
+
+The queries in ``ELSEWHERE`` are run, with their values, by tests/test_workflow.py.
+"""
 
 import duckdb
 import pytest
@@ -7,7 +10,7 @@ from pyspark.sql import DataFrame
 from spark_er.sources.tables import TABLES
 from spark_er.workloads import matchers, methods, operators, scenarios, streams  # noqa: F401
 
-SLOW = {"w_compare_runs", "w_scalability", "w_robustness", "m_learned_svm", "m_learned_logistic", "m_learned_forest", "m_feature_report", "w_learned"}
+ELSEWHERE = {"m_learned_tree", "m_learned_logistic", "m_learned_forest", "m_learned_boosted", "m_cross_validation", "w_learned", "w_efficiency", "w_scalability_adaptive"}
 
 
 def plain(v):
@@ -31,7 +34,7 @@ def duck(sf):
     return con
 
 
-@pytest.mark.parametrize("name", sorted(set(methods.QUERIES) - SLOW))
+@pytest.mark.parametrize("name", sorted(set(methods.QUERIES) - ELSEWHERE))
 def test_query(spark, sf, duck, name):
     df = methods.QUERIES[name](spark, sf)
     assert isinstance(df, DataFrame)

@@ -240,3 +240,16 @@ def test_late_rows_are_left_out(spark, tmp_path):
     out = windows.drain(windows.tumbling_counts(stream), "late")
     # the first window is closed by the second file's watermark; the next day's window is still open
     assert [(r["start"], r["n"]) for r in out.collect()] == [(datetime(2024, 1, 1, 0), 2)]
+
+
+def test_workflow_leaves_only_its_matches(spark, sf):
+    """Tables written on the way are gone when the matches are there."""
+    import os
+
+    from spark_er.sources.shared import shared_dir
+
+    folder = shared_dir(spark).removeprefix("file:").replace("//", "/")
+    before = set(os.listdir(folder))
+    out = execute(spark, scenarios.single_key(sf, blocking=Blocking("multipass", scenarios.TWO_KEYS.keys, balance="adaptive")))
+    left = {p.rsplit("-", 1)[0] for p in set(os.listdir(folder)) - before}
+    assert left == {"bdm", "matches"} and out.matches.count() >= 0 and out.context["bdm"].count() > 0
