@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from spark_er.sources.shared import discard, skew_join, staged
+from spark_er.sources.shared import discard, hot_keys, skew_join, staged
 
 
 def connected_components(pairs: DataFrame, *, max_rounds: int = 64) -> DataFrame:
@@ -20,13 +20,13 @@ def connected_components(pairs: DataFrame, *, max_rounds: int = 64) -> DataFrame
     before = (e.count(), None)
     for _ in range(max_rounds):
         both = e.union(e.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        least = staged(both.groupBy("a").agg(F.min("b").alias("m"), F.count("*").alias("n")).select("a", F.least("a", "m").alias("m"), "n"), "least")
-        large = skew_join(both, least, "a", 2 * before[0]).where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b"))
-        low = staged(large.groupBy("a").agg(F.min("b").alias("m"), F.count("*").alias("n")), "low")
-        tied = skew_join(large, low, "a", 2 * before[0]).select(F.explode(F.array(F.struct("a", F.col("m").alias("b")), F.struct(F.col("b").alias("a"), F.col("m").alias("b")))).alias("x"))
+        degree = both.groupBy("a").agg(F.min("b").alias("m"), F.count("*").alias("n"))
+        hot = hot_keys(degree, "a", 2 * before[0])  # an id has no more rows in the second join than edges
+        large = skew_join(both, degree.select("a", F.least("a", "m").alias("m")), "a", hot).where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b"))
+        low = large.groupBy("a").agg(F.min("b").alias("m"))
+        tied = skew_join(large, low, "a", hot).select(F.explode(F.array(F.struct("a", F.col("m").alias("b")), F.struct(F.col("b").alias("a"), F.col("m").alias("b")))).alias("x"))
         old, e = e, staged(tied.select("x.a", "x.b").where("a <> b").distinct(), "edges")
-        for done in (old, least, low):
-            discard(done)
+        discard(old)
         now = tuple(e.agg(F.count("*"), F.bit_xor(F.xxhash64("a", "b"))).first())
         if now == before:
             break

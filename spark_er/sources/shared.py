@@ -92,17 +92,20 @@ def small(df: DataFrame, rows: int) -> DataFrame:
     return F.broadcast(df) if held <= rows else df
 
 
-def skew_join(left: DataFrame, right: DataFrame, on: str, rows: int, *, share: int = 1000) -> DataFrame:
-    """Inner join on one column, where a few keys may hold most of ``left``.
+def hot_keys(counted: DataFrame, on: str, rows: int, *, share: int = 1000) -> list:
+    """Keys that hold more than 1 / share of ``rows`` rows: fewer than ``share``. ``counted`` has each key's number in ``n``.
 
-    ``right`` is a written table with one row for each key and the key's number of left rows in column ``n``; ``rows`` is
-    the number of all left rows. Fewer than ``share`` keys can hold more than 1 / share of these: their rows of ``right``
-    are broadcast, so the left rows stay where they are. Only the other keys are shuffled.
+    With less than 10 * share rows no task is large, and there are none.
     """
-    cut = rows // share
-    hot = right.where(F.col("n") > cut)
-    if cut < 10 or hot.isEmpty():  # no task is large
+    return [] if rows < 10 * share else [r[0] for r in counted.where(F.col("n") > rows // share).select(on).collect()]
+
+
+def skew_join(left: DataFrame, right: DataFrame, on: str, hot: list) -> DataFrame:
+    """Inner join on one column, where the ``hot`` keys hold a large share of ``left``; ``right`` has one row for each key.
+
+    Right rows of hot keys are broadcast, so the left rows stay where they are. Only the other keys are shuffled.
+    """
+    if not hot:
         return left.join(right, on)
-    hot = F.broadcast(hot)
-    rest = left.join(hot.select(on), on, "left_anti").join(right.where(F.col("n") <= cut), on)
-    return left.join(hot, on).unionByName(rest)
+    is_hot = F.col(on).isin(hot)
+    return left.where(is_hot).join(F.broadcast(right.where(is_hot)), on).unionByName(left.where(~is_hot).join(right.where(~is_hot), on))

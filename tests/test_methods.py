@@ -164,12 +164,14 @@ def test_components_of_a_giant_star(spark):
 
 
 def test_skew_join_equals_join(spark):
-    from spark_er.sources.shared import skew_join, staged
+    from spark_er.sources.shared import hot_keys, skew_join
 
     left = spark.range(20_000).selectExpr("id", "case when id % 3 = 0 then 7 else id % 4000 end as k")
-    right = staged(left.groupBy("k").agg(F.count("*").alias("n")).withColumn("v", F.col("k") * 2), "right")
-    for share in (10, 1000, 100_000):
-        got = skew_join(left, right.where("k % 5 <> 1"), "k", 20_000, share=share)
+    right = left.groupBy("k").agg(F.count("*").alias("n")).withColumn("v", F.col("k") * 2)
+    found = [hot_keys(right, "k", 20_000, share=share) for share in (10, 1999, 100_000)]
+    assert found[0] == [7] and found[2] == []
+    for hot in found:
+        got = skew_join(left, right.where("k % 5 <> 1"), "k", hot)
         assert got.count() == left.where("k % 5 <> 1").count() and got.where("v <> 2 * k").count() == 0
 
 
