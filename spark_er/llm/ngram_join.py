@@ -47,7 +47,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from spark_er.llm.arrow import slices, text_batches, values
-from spark_er.llm.staging import skew_join, small, staged
+from spark_er.llm.staging import hot_keys, skew_join, small, staged
 from spark_er.operators.components import connected_components
 
 LOWER = bytes.maketrans(bytes(range(65, 91)), bytes(range(97, 123)))
@@ -324,7 +324,7 @@ def jaccard_components(
     texts_of = coded.select("doc_id", "n_shingles", "digest")
     rows = classes.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
     # copies of one text may be a third of all rows, and so may rows without a word, which are linked with nothing
-    filled = skew_join(texts_of.where("digest is not null"), named, "digest", rows).select("doc_id", "n_shingles", "component_id")
+    filled = skew_join(texts_of.where("digest is not null"), named.drop("n"), "digest", hot_keys(named, "digest", rows)).select("doc_id", "n_shingles", "component_id")
     return filled.unionByName(texts_of.where("digest is null").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id")))
 
 
@@ -335,11 +335,11 @@ def _candidates(classes: DataFrame) -> DataFrame:
     rows = classes.agg(F.coalesce(F.sum(F.size("head")), F.lit(0))).first()[0]
     by_df = Window.partitionBy("rep").orderBy(F.desc("n"), F.desc("element"))
     kept = staged(
-        skew_join(routed, seen, "element", rows).withColumn("at", F.row_number().over(by_df)).where("at > may_drop").select("rep", "element"),
+        skew_join(routed, seen, "element", hot_keys(seen, "element", rows)).withColumn("at", F.row_number().over(by_df)).where("at > may_drop").select("rep", "element"),
         "kept",
     )
     hubs = staged(kept.groupBy("element").agg(F.min("rep").alias("hub"), F.count("*").alias("n")).where("n > 1"), "hubs")
-    stars = skew_join(kept, hubs, "element", kept.count()).where("rep <> hub").select(F.col("rep").alias("a"), F.col("hub").alias("b")).distinct()
+    stars = skew_join(kept, hubs, "element", hot_keys(hubs, "element", kept.count())).where("rep <> hub").select(F.col("rep").alias("a"), F.col("hub").alias("b")).distinct()
     stars = staged(stars, "stars")
     ends = stars.select(F.col("a").alias("id")).union(stars.select(F.col("b").alias("id"))).distinct()
     return components(ends, stars).select(F.col("id").alias("rep"), F.col("label").alias("grp"))
@@ -348,7 +348,7 @@ def _candidates(classes: DataFrame) -> DataFrame:
 def _links(texts, classes, words, t, block_rows, pivots, broadcast_rows) -> DataFrame:
     groups = staged(_candidates(classes), "groups")
     sizes = staged(groups.groupBy("grp").agg(F.count("*").alias("n")).withColumn("size", F.col("n")), "sizes")
-    groups = skew_join(groups, sizes, "grp", groups.count()).drop("n")
+    groups = skew_join(groups, sizes, "grp", hot_keys(sizes, "grp", groups.count())).drop("n")
     ids = small(groups.select(F.col("rep").alias("doc_id")), broadcast_rows)
     sets = texts.join(ids, "doc_id").mapInArrow(_sets(words), "rep long, elements binary")
     blocks = F.ceil(F.col("size") / block_rows)

@@ -23,7 +23,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from spark_er.llm.staging import skew_join, staged
+from spark_er.llm.staging import hot_keys, skew_join, staged
 
 # The candidate patterns by kind, with the group that holds the value.
 PATTERNS = {
@@ -107,7 +107,7 @@ def scan_secrets(
     # values are public to a row by its id; rows that repeat an id share one answer
     wanted = found.where(F.size(hashes) > 0).select("doc_id", F.explode(hashes).alias("hash")).distinct()
     rows = owned.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
-    judged = skew_join(wanted, owned, "hash", rows).groupBy("doc_id").agg(
+    judged = skew_join(wanted, owned.drop("n"), "hash", hot_keys(owned, "hash", rows)).groupBy("doc_id").agg(
         F.collect_set(F.when(F.col("verdict") == "live", F.col("hash"))).alias("live"), F.collect_set(F.when(F.col("verdict") == "shared", F.col("hash"))).alias("shared")
     )
     none = F.array().cast("array<binary>")
