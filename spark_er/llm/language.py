@@ -12,7 +12,7 @@ documents, whole. Profiles are languages x profile_size rows and go with the tas
 
 Defined results: a text that is null or has no letter is ``und`` with score 0, as is
 everything where nothing was learned; ties go to the alphabetically first language and, among
-n-grams, to the smaller code; repeated rows get equal results.
+n-grams, to the smaller code; repeated rows get equal results; an empty table gives no rows.
 """
 
 from __future__ import annotations

@@ -28,8 +28,9 @@ How the work is spread:
 
 Defined results: null or blank text has an empty set and links with nothing (its
 component is its own ``doc_id``); fewer words than ``words`` make one
-shingle; repeated rows get equal results; ties go to the smaller id. A null id is kept
-and takes part, but never names a component unless all ids of it are null.
+shingle; repeated rows get equal results; ties go to the smaller id; a similarity equal to the threshold
+links; an empty table gives no rows. A null id is kept and takes part, but never names a component unless all
+ids of it are null.
 """
 
 from __future__ import annotations
