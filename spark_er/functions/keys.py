@@ -88,6 +88,13 @@ def least_ngrams(cols, n: int = 4, k: int = 2) -> Column:
     return F.transform(F.slice(ordered, 1, k), lambda x: x["g"])
 
 
+@component("key", "sorted_ngrams")
+def sorted_ngram_key(cols, n: int = 2) -> Column:
+    """The distinct n-grams of the letters and digits in alphabetical order: words may swap places or come twice."""
+    parts = [F.regexp_replace(F.lower(F.coalesce(c.cast("string"), F.lit(""))), r"[^\p{L}\p{N}]", "") for c in _many(cols)]
+    return _key([F.array_join(F.array_sort(ngram_set(p, n)), "") for p in parts])
+
+
 @component("key", "minhash_bands")
 def minhash_bands(cols, n: int = 4, bands: int = 4, rows: int = 2) -> Column:
     """A set of keys: for each band the least hashes of the text's n-grams under ``rows`` seeds.

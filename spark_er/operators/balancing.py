@@ -19,12 +19,12 @@ from __future__ import annotations
 import heapq
 from collections.abc import Sequence
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Row
 from pyspark.sql import functions as F
 
 from spark_er.operators.distribution import WIDE, block_distribution, block_stats, enumerate_entities, pair_no
 from spark_er.plans.registry import component
-from spark_er.sources.shared import small, staged
+from spark_er.sources.shared import local_table, small, staged
 
 VIRTUAL = 64
 BLOCKS = 20_000
@@ -61,7 +61,8 @@ def plan_match_tasks(bdm: DataFrame, reducers: int, *, max_task_pairs: int | Non
     # with n < 2^31 a block's pairs fit 63 bits; totals over blocks are decimals
     whole = sums.where((F.col("cmp") <= limit) & (F.col("cmp") > 0)).select("block_key", F.lit(None).cast("int").alias("i"), F.lit(None).cast("int").alias("j"), "cmp")
     large = sums.where(F.col("cmp") > limit).select("block_key")
-    parts = split.join(small(large, TASK_ROWS), "block_key", "left_semi").where("cmp > 0").select("block_key", "i", "j", "cmp")
+    few = F.broadcast(large) if max_task_pairs is None else small(large, TASK_ROWS)  # fewer than r blocks exceed 1 / r of all pairs
+    parts = split.join(few, "block_key", "left_semi").where("cmp > 0").select("block_key", "i", "j", "cmp")
     return whole.unionByName(parts)
 
 
@@ -104,8 +105,9 @@ def assign_greedy(tasks: DataFrame, reducers: int, *, blocks: int = BLOCKS) -> t
     order = {r: n for n, r in enumerate(sorted(range(reducers), key=lambda r: (-load[r], r)))}
     rows = [(t, order[r]) for t, r in zip(items, placed)]
     key_type = tasks.schema["block_key"].dataType.simpleString()
-    by_task = spark.createDataFrame([(t[2], t[3], t[4], -t[0], r) for t, r in rows if t[1] == 0], f"block_key {key_type}, i int, j int, cmp long, reducer int")
-    by_bucket = spark.createDataFrame([(t[2], -t[0], r) for t, r in rows if t[1] == 1], "bucket int, cmp long, reducer int")
+    keyed = lambda k: k.asDict() if isinstance(k, Row) else k
+    by_task = local_table(spark, [(keyed(t[2]), t[3], t[4], -t[0], r) for t, r in rows if t[1] == 0], f"block_key {key_type}, i int, j int, cmp long, reducer int")
+    by_bucket = local_table(spark, [(t[2], -t[0], r) for t, r in rows if t[1] == 1], "bucket int, cmp long, reducer int")
     return by_task, by_bucket
 
 
@@ -118,14 +120,15 @@ def planned_load(by_task: DataFrame, by_bucket: DataFrame) -> DataFrame:
 def route(rows: DataFrame, by_task: DataFrame, by_bucket: DataFrame, reducers: int, role: str) -> DataFrame:
     """Copies of ``rows`` (block_key, part_no, ...) for one side of the comparison: + ``reducer, i, j``."""
     own = "i" if role == "left" else "j"
-    tasks = by_task.drop("cmp")
-    t = small(tasks.where(F.col("i") != WHOLE), TASK_ROWS)
+    tasks = by_task.drop("cmp")  # TASK_ROWS at most, as the plan has made sure
+    t = F.broadcast(tasks.where(F.col("i") != WHOLE))
     split = rows.join(t, (rows["block_key"] == t["block_key"]) & (rows["part_no"] == t[own])).drop(t["block_key"])
-    whole = rows.join(small(tasks.where(F.col("i") == WHOLE), TASK_ROWS), "block_key").select(split.columns)
-    keys = small(tasks.select("block_key").distinct(), TASK_ROWS)
-    rest = rows.join(keys, "block_key", "left_anti").withColumn("bucket", virtual_bucket(F.col("block_key"), reducers))
-    rest = rest.join(small(by_bucket.drop("cmp"), TASK_ROWS), "bucket").drop("bucket").withColumn("i", F.lit(WHOLE)).withColumn("j", F.lit(WHOLE))
-    return split.unionByName(whole).unionByName(rest.select(split.columns))
+    out = split.unionByName(rows.join(F.broadcast(tasks.where(F.col("i") == WHOLE)), "block_key").select(split.columns))
+    if by_bucket.isEmpty():
+        return out
+    rest = rows.join(F.broadcast(tasks.select("block_key").distinct()), "block_key", "left_anti").withColumn("bucket", virtual_bucket(F.col("block_key"), reducers))
+    rest = rest.join(F.broadcast(by_bucket.drop("cmp")), "bucket").drop("bucket").withColumn("i", F.lit(WHOLE)).withColumn("j", F.lit(WHOLE))
+    return out.unionByName(rest.select(split.columns))
 
 
 def execute_match_tasks(
@@ -174,8 +177,8 @@ def split_link(left: DataFrame, right: DataFrame, key_left: Column, key_right: C
 
 
 def _sized_parts(ents: DataFrame, key: Column, large: DataFrame) -> DataFrame:
-    """``ents`` with part_no from a hash of the id, over the number of sub-blocks that ``large`` has for the block."""
-    joined = ents.join(small(large, TASK_ROWS), key == F.col("__block"), "left")
+    """``ents`` with part_no from a hash of the id, over the number of sub-blocks that ``large`` (fewer than r blocks) has."""
+    joined = ents.join(F.broadcast(large), key == F.col("__block"), "left")
     return joined.withColumn("part_no", F.pmod(F.xxhash64("eid"), F.coalesce("__parts", F.lit(1))).cast("int")).drop("__block", "__parts")
 
 
@@ -263,7 +266,7 @@ def pair_range_pairs(ents: DataFrame, key: Column, reducers: int) -> DataFrame:
     bdm = staged(block_distribution(ents, key, min_block=2), "bdm")
     total = total_pairs(bdm)
     if not total:
-        return ents.sparkSession.createDataFrame([], "reducer int, left_id long, right_id long")
+        return local_table(ents.sparkSession, [], "reducer int, left_id long, right_id long")
     blocks = staged(enumerate_blocks(block_stats(bdm)), "blocks")
     rows = enumerate_entities(ents, key, bdm).join(blocks.select("block_key", "n", "pair_offset"), "block_key")
     rows = staged(rows.select("block_key", "eid", "pos", "n", "pair_offset"), "positions")
@@ -288,7 +291,7 @@ def pair_range_link(left: DataFrame, right: DataFrame, key_left: Column, key_rig
     bdm = staged(block_distribution_linked(left, right, key_left, key_right), "bdm")
     total = total_pairs(bdm, linked=True)
     if not total:
-        return left.sparkSession.createDataFrame([], "reducer int, left_id long, right_id long")
+        return local_table(left.sparkSession, [], "reducer int, left_id long, right_id long")
     stats = block_stats_linked(bdm).where("pairs > 0")
     numbered = enumerate_blocks(stats.select("block_key", F.col("n_left").alias("n"), "pairs")).select("block_key", "pair_offset")
     blocks = staged(numbered.join(stats, "block_key"), "blocks")
@@ -369,6 +372,17 @@ def load_summary(load: DataFrame, column: str, reducers: int) -> DataFrame:
     return load.agg(F.count(F.when(c > 0, 1)).alias("busy"), F.max(c).alias("largest"), (F.sum(c) / reducers).alias("mean"), F.try_divide(F.max(c), F.sum(c) / reducers).alias("imbalance"))
 
 
+def replication(bdm: DataFrame, reducers: int) -> DataFrame:
+    """``entities, records, replication``: records that the plan's match tasks read, for each entity that has a comparison."""
+    tasks = staged(plan_match_tasks(bdm, reducers), "tasks")
+    sizes = bdm.groupBy("block_key").agg(F.sum("n").alias("size"))
+    compared = tasks.select("block_key").distinct().join(sizes, "block_key").agg(F.sum("size").alias("entities"))
+    whole = tasks.where("i is null").join(sizes, "block_key").select(F.col("size").alias("read"))
+    part = lambda side, on: tasks.where(on).join(bdm.withColumnRenamed("part_no", side), ["block_key", side]).select(F.col("n").alias("read"))
+    read = whole.unionByName(part("i", "i is not null")).unionByName(part("j", "i < j")).agg(F.sum("read").alias("records"))
+    return compared.crossJoin(read).withColumn("replication", F.try_divide(F.col("records").cast("double"), F.col("entities")))  # one row each
+
+
 def plan_study(bdm: DataFrame, *, split: bool = True, blocks: int = BLOCKS) -> DataFrame:
     """``case, balance, reducers, busy, imbalance`` of several cases in one pass, without comparing anything.
 
@@ -403,4 +417,4 @@ def plan_study(bdm: DataFrame, *, split: bool = True, blocks: int = BLOCKS) -> D
             load[r] += s
         rows.append((case, "split", reducers, sum(x > 0 for x in load), max(load) * reducers / sum(load)))
     case_type = bdm.schema["case"].dataType.simpleString()
-    return none.unionByName(bdm.sparkSession.createDataFrame(rows, f"case {case_type}, balance string, reducers int, busy long, imbalance double"))
+    return none.unionByName(local_table(bdm.sparkSession, rows, f"case {case_type}, balance string, reducers int, busy long, imbalance double"))

@@ -8,12 +8,12 @@ from pyspark.sql import functions as F
 from spark_er.sources.shared import discard, hot_keys, skew_join, staged
 
 
-def connected_components(pairs: DataFrame, *, max_rounds: int = 64) -> DataFrame:
+def connected_components(pairs: DataFrame, *, max_rounds: int = 64, share: int = 1000) -> DataFrame:
     """``eid, component``: the least id reachable, for each id of ``left_id, right_id``.
 
     Star contraction: ids above u are tied to u's least neighbour, then u and its lesser neighbours to their
-    least. An id that is in a large share of the edges, such as the least one of a giant component, is joined without a
-    shuffle. Each round is two partial aggregations; rounds grow with the logarithm of the longest path. Edges are
+    least. An id that is in more than 1 / ``share`` of many edges, such as the least one of a giant component, is
+    joined without a shuffle. Each round is two partial aggregations; rounds grow with the logarithm of the longest path. Edges are
     written once a round and the driver reads one checksum.
     """
     e = staged(pairs.select(F.greatest("left_id", "right_id").alias("a"), F.least("left_id", "right_id").alias("b")).where("a <> b").distinct(), "edges")
@@ -21,7 +21,7 @@ def connected_components(pairs: DataFrame, *, max_rounds: int = 64) -> DataFrame
     for _ in range(max_rounds):
         both = e.union(e.select(F.col("b").alias("a"), F.col("a").alias("b")))
         degree = both.groupBy("a").agg(F.min("b").alias("m"), F.count("*").alias("n"))
-        hot = hot_keys(degree, "a", 2 * before[0])  # an id has no more rows in the second join than edges
+        hot = hot_keys(degree, "a", 2 * before[0], share=share)  # an id has no more rows in the second join than edges
         large = skew_join(both, degree.select("a", F.least("a", "m").alias("m")), "a", hot).where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b"))
         low = large.groupBy("a").agg(F.min("b").alias("m"))
         tied = skew_join(large, low, "a", hot).select(F.explode(F.array(F.struct("a", F.col("m").alias("b")), F.struct(F.col("b").alias("a"), F.col("m").alias("b")))).alias("x"))

@@ -7,6 +7,8 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from spark_er.sources.shared import local_table
+
 EVENTS = (
     "Event string, `Stage ID` int, `Task Info` struct<`Index`:int,`Launch Time`:bigint,`Finish Time`:bigint,`Failed`:boolean>, "
     "`Task Metrics` struct<`Executor Run Time`:bigint,`Executor CPU Time`:bigint,`Memory Bytes Spilled`:bigint,"
@@ -70,7 +72,7 @@ def measured_load(pairs: DataFrame, work, reducers: int) -> DataFrame:
         by_stage.setdefault(stage, {})[task] = millis
     comparing = max((t for t in by_stage.values() if len(t) == reducers), key=lambda t: sum(t.values()), default={})
     made = {r["reducer"]: r["pairs_actual"] for r in counted}
-    return spark.createDataFrame([(r, made.get(r, 0), comparing.get(r)) for r in range(reducers)], "reducer int, pairs_actual long, millis long")
+    return local_table(spark, [(r, made.get(r, 0), comparing.get(r)) for r in range(reducers)], "reducer int, pairs_actual long, millis long")
 
 
 def load_report(planned: DataFrame, actual: DataFrame, times: DataFrame | None = None) -> DataFrame:

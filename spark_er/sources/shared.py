@@ -9,8 +9,11 @@ import uuid
 from collections.abc import Iterator
 from contextlib import contextmanager
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.pandas.types import to_arrow_type
+from pyspark.sql.types import StructType
 
 _SCOPE = threading.local()
 
@@ -92,12 +95,19 @@ def small(df: DataFrame, rows: int) -> DataFrame:
     return F.broadcast(df) if held <= rows else df
 
 
+def local_table(spark: SparkSession, rows: list[tuple], schema: str) -> DataFrame:
+    """A few rows made by the driver, as a local relation: scanning it starts no job and no Python worker."""
+    kinds = StructType.fromDDL(schema)
+    columns = list(zip(*rows)) if rows else [()] * len(kinds)
+    return spark.createDataFrame(pa.table([pa.array(c, to_arrow_type(f.dataType)) for c, f in zip(columns, kinds)], names=kinds.names), kinds)
+
+
 def hot_keys(counted: DataFrame, on: str, rows: int, *, share: int = 1000) -> list:
     """Keys that hold more than 1 / share of ``rows`` rows: fewer than ``share``. ``counted`` has each key's number in ``n``.
 
-    With less than 10 * share rows no task is large, and there are none.
+    With less than 1000 * share rows no task is large, whatever it holds, and there are none.
     """
-    return [] if rows < 10 * share else [r[0] for r in counted.where(F.col("n") > rows // share).select(on).collect()]
+    return [] if rows < 1000 * share else [r[0] for r in counted.where(F.col("n") > rows // share).select(on).collect()]
 
 
 def skew_join(left: DataFrame, right: DataFrame, on: str, hot: list) -> DataFrame:

@@ -128,6 +128,16 @@ def m_soundex_key(spark, d):
     return blocking.standard_pairs(part, F.concat_ws("|", keys.soundex_key("p_name"), keys.attribute(["p_brand", "p_type"])))
 
 
+@query(
+    "with t as (select p_partkey as id, p_brand || p_type as b, regexp_replace(lower(p_name), '[^a-z0-9]', '', 'g') as t from part), "
+    "k as (select id, b || '|' || array_to_string(list_sort(list_distinct(list_transform(range(1, length(t)), lambda i: substr(t, i, 2)))), '') as k from t) "
+    "select a.id as left_id, b.id as right_id from k a join k b on a.k = b.k and a.id < b.id"
+)
+def m_sorted_ngram_key(spark, d):
+    part = canonicalise(load(spark, d, "part"), "p_partkey", ["p_name", "p_brand", "p_type"])
+    return blocking.standard_pairs(part, F.concat_ws("|", keys.attribute(["p_brand", "p_type"]), keys.sorted_ngram_key("p_name")))
+
+
 @query()
 def m_sketch_keys(spark, d):
     """Sets of keys from a sketch of the text: the recall of near copies without a fixed position."""

@@ -390,6 +390,17 @@ def m_load_summary(spark, d):
     return balancing.load_summary(balancing.planned_load(*_greedy(spark, d)), "pairs_planned", 8).withColumn("imbalance", F.round("imbalance", 6))
 
 
+@query(
+    f"with {TASKS}, rd as (select n as x from tasks join st using (block_key) where i is null union all select n from tasks join bdm on bdm.block_key = tasks.block_key and part_no = i union all "
+    "select n from tasks join bdm on bdm.block_key = tasks.block_key and part_no = j where i < j), e as (select cast(sum(n) as bigint) as entities from st where block_key in (select block_key from tasks)) "
+    "select entities, cast((select sum(x) from rd) as bigint) as records, round((select sum(x) from rd) / entities, 6) as replication from e"
+)
+def m_replication(spark, d):
+    """What splitting costs in records."""
+    bdm = staged(distribution.block_distribution(documents(spark, d), prefix3()), "bdm")
+    return balancing.replication(bdm, 8).withColumn("replication", F.round("replication", 6))
+
+
 # --- similarity, decision, quality ----------------------------------------------------------------------------
 
 

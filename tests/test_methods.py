@@ -159,7 +159,7 @@ def test_components_of_a_giant_star(spark):
     """An id with most of the edges, the least or the greatest of its component."""
     for hub in (0, 50_000):
         star = spark.range(1, 12_001).selectExpr(f"least(id, {hub}) as left_id", f"greatest(id, {hub}) as right_id")
-        got = components.connected_components(star)
+        got = components.connected_components(star, share=10)
         assert got.count() == 12_001 and [r["component"] for r in got.select("component").distinct().collect()] == [min(hub, 1)]
 
 
