@@ -189,7 +189,7 @@ def _best_gain(sums: np.ndarray, most: np.ndarray, floor: int) -> tuple[int, int
     return best
 
 
-@lru_cache(100_000)
+@lru_cache(2_000)
 def _backs(kind: Kind) -> tuple[list[int], list[int]]:
     """What a bin can give back: nothing or a piece, and sums of two pieces."""
     sizes = [s for s, _ in kind]
