@@ -17,7 +17,7 @@
 ``exact=True`` leaves step 3 out: every window is compared with the items whose shingles asked for it.
 
 Rows are told apart by id and text, so rows that repeat an id, or have none, are judged one by one. Defined results:
-null and blank texts, and items of fewer than ``shingle`` words, match nothing; a window cut off by the text's end is
+null and blank texts, and items of fewer than ``shingle`` words, match nothing; an item without an id counts; a window cut off by the text's end is
 compared as it is; the best window of each (document, item) is returned, over all rows of an id; ties go to
 the earlier window; an empty table of documents or items gives no rows.
 """
@@ -111,12 +111,14 @@ def text_key(text: Column) -> Column:
 def _hits(docs: DataFrame, items: DataFrame, *, id_col: str, text_col: str, item_id: str, item_text: str, shingle: int, radius: int, blocks: int, similarity: float, exact: bool, broadcast_rows: int) -> DataFrame:
     """``doc_id, text_key, start_word, n_words, item_id, distance, similarity`` of every window that reaches the similarity."""
     words = words_of(F.col(item_text))
-    bench = staged(items.select(F.col(item_id).alias("item_id"), words.alias("words")).where(F.size("words") >= shingle), "item-words")
-    bench = bench.select("item_id", F.size("words").alias("n_words"), "words", _weighted(F.col("words"), shingle).alias("weighted"))
+    # an item is told apart by id and words, so one without an id counts as well, and a repeated row counts once
+    key = F.xxhash64(F.coalesce(F.col(item_id).cast("string"), F.lit("\0")), words)
+    bench = staged(items.select(key.alias("item"), F.col(item_id).alias("item_id"), words.alias("words")).where(F.size("words") >= shingle).dropDuplicates(["item"]), "item-words")
+    bench = bench.select("item", "item_id", F.size("words").alias("n_words"), "words", _weighted(F.col("words"), shingle).alias("weighted"))
     bench = staged(bench.select("*", total_weight(F.col("weighted")).alias("item_total"), simhash(F.col("weighted")).alias("item_print")), "items")
-    grams = bench.select("item_id", "n_words", F.posexplode(_tuples(F.col("words"), shingle)).alias("i", "g")).where(F.col(f"g.w{shingle - 1}").isNotNull())
-    grams = grams.select(F.xxhash64(*(F.col(f"g.w{k}") for k in range(shingle))).alias("h"), "item_id", "n_words", "i")
-    asking = ["item_id"] if exact else []
+    grams = bench.select("item", "n_words", F.posexplode(_tuples(F.col("words"), shingle)).alias("i", "g")).where(F.col(f"g.w{shingle - 1}").isNotNull())
+    grams = grams.select(F.xxhash64(*(F.col(f"g.w{k}") for k in range(shingle))).alias("h"), "item", "n_words", "i")
+    asking = ["item"] if exact else []
     grams = staged(grams if exact else grams.select("h", "n_words", "i").distinct(), "item-shingles")
     held = small(grams, broadcast_rows)
 
@@ -143,20 +145,20 @@ def _hits(docs: DataFrame, items: DataFrame, *, id_col: str, text_col: str, item
     prints = staged(prints, "prints")
     distance = F.bit_count(F.col("print").bitwiseXOR(F.col("item_print"))).cast("int")
     if exact:
-        pairs = window.select("holds", "n_words", "item_id").distinct()
+        pairs = window.select("holds", "n_words", "item").distinct()
     else:
         flips, width = radius // blocks, BITS // blocks
         parts = F.posexplode(blocks_of(F.col("item_print"), blocks)).alias("block", "bits")
-        index = bench.select("n_words", "item_id", "item_print", parts)
-        index = index.select("n_words", "item_id", "item_print", "block", F.explode(F.transform(F.lit(near_patterns(width, flips)).cast("array<long>"), lambda p: p.bitwiseXOR(F.col("bits")))).alias("bits"))
+        index = bench.select("n_words", "item", "item_print", parts)
+        index = index.select("n_words", "item", "item_print", "block", F.explode(F.transform(F.lit(near_patterns(width, flips)).cast("array<long>"), lambda p: p.bitwiseXOR(F.col("bits")))).alias("bits"))
         index = staged(index, "item-index")
         probe = prints.select("holds", "n_words", "print", F.posexplode(blocks_of(F.col("print"), blocks)).alias("block", "bits"))
         # a pair is kept in the first block in which both are that near, so it is compared once
         near = F.transform(blocks_of(F.col("print").bitwiseXOR(F.col("item_print")), blocks), lambda x: F.bit_count(x) <= flips)
         found = probe.join(small(index, broadcast_rows), ["n_words", "block", "bits"])
-        pairs = found.where((distance <= radius) & (F.array_position(near, True) - 1 == F.col("block"))).select("holds", "n_words", "item_id")
+        pairs = found.where((distance <= radius) & (F.array_position(near, True) - 1 == F.col("block"))).select("holds", "n_words", "item")
     pairs = staged(pairs, "pairs")
-    both = pairs.join(prints, ["holds", "n_words"]).join(bench.select("item_id", "n_words", F.col("weighted").alias("item_weighted"), "item_total", "item_print"), ["item_id", "n_words"])
+    both = pairs.join(prints, ["holds", "n_words"]).join(bench.select("item", "item_id", "n_words", F.col("weighted").alias("item_weighted"), "item_total", "item_print"), ["item", "n_words"])
     both = both.select("holds", "n_words", "item_id", distance.alias("distance"), (F.col("total") + F.col("item_total")).alias("sum"), common_weight(F.col("weighted"), F.col("item_weighted")).alias("both"))
     scored = staged(both, "compared").withColumn("similarity", F.col("both") / (F.col("sum") - F.col("both"))).where(F.col("similarity") >= similarity).drop("sum", "both")
     where = window.select(*place, "holds").distinct() if exact else window.select(*place, "holds")

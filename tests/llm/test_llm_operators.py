@@ -678,12 +678,14 @@ def test_contamination_goes_by_row(spark):
     item = [word() for _ in range(30)]
     clean = lambda: " ".join(word() for _ in range(40))
     docs = [(1, " ".join(item)), (1, clean()), (1, " ".join(item[:5]) + " " + clean()), (None, " ".join(item)), (None, clean()), (2, clean()), (2, clean() + " " + " ".join(item)), (3, None)]
-    bench = spark.createDataFrame([(7, " ".join(item))], ITEM)
+    bench = spark.createDataFrame([(7, " ".join(item)), (7, " ".join(item)), (8, "a b c d e f g h")], ITEM)
     d = spark.createDataFrame(docs, "doc_id long, text string")
     for options in ({}, {"broadcast_rows": 0}, {"exact": True}, {"exact": True, "broadcast_rows": 0}):
         assert sorted((r["doc_id"] or 0, r["similarity"]) for r in rows(decontaminate.contaminated_windows(d, bench, **options))) == [(0, 1.0), (1, 1.0), (2, 1.0)]
         kept = [(r["doc_id"], r["text"]) for r in rows(decontaminate.decontaminated(d, bench, **options))]
         assert sorted(kept, key=str) == sorted((x for x in docs if not x[1] or " ".join(item) not in x[1]), key=str)
+    unnamed = spark.createDataFrame([(None, " ".join(item))], ITEM)
+    assert decontaminate.decontaminated(d, unnamed).count() == len(docs) - 3 and [r["item_id"] for r in rows(decontaminate.contaminated_windows(d, unnamed))] == [None] * 3
     long = spark.createDataFrame([(1, (clean() + " ") * 2000 + " ".join(item))], "doc_id long, text string")
     assert [(r["doc_id"], r["start_word"]) for r in rows(decontaminate.contaminated_windows(long, bench))] == [(1, 80_000)]
 
