@@ -183,3 +183,36 @@ def test_a_cluster_must_name_its_shared_folder():
     bare = SimpleNamespace(conf=SimpleNamespace(get=lambda k, d: d), sparkContext=SimpleNamespace(getCheckpointDir=lambda: None, master="spark://host:7077"))
     with pytest.raises(RuntimeError):
         shared_dir(bare)
+
+
+@pytest.mark.parametrize("blocks", [0, 20_000])
+def test_small_blocks_in_buckets_or_one_by_one(spark, blocks):
+    rows = SPLIT + [(100 + i, f"k{i % 7}", i % 3) for i in range(30)]
+    e = ents(spark, rows)
+    tasks = balancing.plan_match_tasks(distribution.block_distribution(e, F.col("k")), 3)
+    by_task, by_bucket = balancing.assign_greedy(tasks, 3, blocks=blocks)
+    assert by_bucket.isEmpty() == (blocks > 0)
+    done = balancing.execute_match_tasks(e, F.col("k"), by_task, by_bucket, 3)
+    assert pairs_of(done) == brute(rows)
+    planned = {r["reducer"]: r["pairs_planned"] for r in balancing.planned_load(by_task, by_bucket).collect()}
+    assert planned == {r["reducer"]: r["pairs_actual"] for r in balancing.actual_load(done).collect()}
+
+
+def test_too_many_sub_blocks_are_refused(spark, monkeypatch):
+    monkeypatch.setattr(balancing, "TASK_ROWS", 2)
+    tasks = balancing.plan_match_tasks(distribution.block_distribution(ents(spark, SPLIT), F.col("k")), 3)
+    with pytest.raises(ValueError, match="too many"):
+        balancing.assign_greedy(tasks, 3)
+
+
+def test_sketch_keys_meet_near_copies(spark):
+    from spark_er.functions import keys
+
+    base = " ".join(f"word{i}" for i in range(80))
+    texts = [(1, base), (2, base.replace("word7 ", "")), (3, base.upper() + " end"), (4, " ".join(f"other{i}" for i in range(80))), (5, None), (6, "")]
+    rows = spark.createDataFrame(texts, "eid long, text string")
+    for key in (keys.minhash_bands("text"), keys.least_ngrams("text", n=8, k=4)):
+        found = multipass.multipass_pairs(rows, multipass.key_array([key], shared_namespace=True, sets=True))
+        assert set(pairs_of(found)) >= {(1, 2), (1, 3), (2, 3)} and not {i for p in pairs_of(found) for i in p} & {5, 6}
+    same = spark.createDataFrame([(1, "Deep blue sea"), (2, "sea, deep BLUE")], "eid long, text string").select(keys.sorted_ngram_key("text", 1).alias("k")).distinct()
+    assert same.count() == 1
