@@ -251,7 +251,8 @@ def aqe_pairs(ents: DataFrame, key: Column, reducers: int = 0, *, keep: Sequence
 
 
 def _range_of(offset: Column, number: Column, reducers: int, total: int) -> Column:
-    return F.floor((offset + number).cast(WIDE) * reducers / F.lit(total)).cast("int")
+    # div, as a decimal quotient is rounded to six digits and so lifts the last pairs of a range into the next one
+    return F.call_function("div", (offset + number).cast(WIDE) * reducers, F.lit(total).cast(WIDE)).cast("int")
 
 
 @component("balance", "pair_range")

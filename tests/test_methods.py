@@ -72,6 +72,16 @@ def test_pair_ranges_are_even(spark):
     assert load == sorted(balancing.pair_range_load(90, 7)) and load[-1] - load[0] <= 1
 
 
+def test_pair_ranges_of_very_many_pairs_are_exact(spark):
+    """The last pair of a range stays in it where the quotient is closer to the next whole number than six digits show."""
+    total, reducers = 123_456_789_012, 8
+    ends = [-(-r * total // reducers) for r in range(1, reducers)]
+    numbers = [e + k for e in ends for k in (-1, 0)]
+    rows = spark.createDataFrame([(n,) for n in numbers], "n long")
+    got = rows.select("n", balancing._range_of(F.lit(0), F.col("n"), reducers, total).alias("r")).collect()
+    assert {r["n"]: r["r"] for r in got} == {n: n * reducers // total for n in numbers}
+
+
 def test_null_key_policies(spark):
     rows = [(1, None), (2, None), (3, "a"), (4, "a")]
     e, key = ents(spark, rows), F.col("k")
