@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 
 from spark_er.operators import balancing, blocking, components, decision, distribution, multipass, neighborhood, quality
 from spark_er.sources.tables import SourceError, canonicalise
+from spark_er.workloads import methods
 
 
 def ents(spark, rows, m=3):
@@ -226,3 +227,10 @@ def test_sketch_keys_meet_near_copies(spark):
         assert set(pairs_of(found)) >= {(1, 2), (1, 3), (2, 3)} and not {i for p in pairs_of(found) for i in p} & {5, 6}
     same = spark.createDataFrame([(1, "Deep blue sea"), (2, "sea, deep BLUE")], "eid long, text string").select(keys.sorted_ngram_key("text", 1).alias("k")).distinct()
     assert same.count() == 1
+
+
+def test_least_common_key(spark, sf):
+    """Two entities with keys x, y, z and w, y, z: one comparison, in block y. The query reads a given table."""
+    made = spark.createDataFrame([("A", ["x", "y", "z"]), ("B", ["w", "y", "z"])], "eid string, ks array<string>")
+    assert [tuple(r) for r in methods.least_key_pairs(made, F.col("ks")).collect()] == [("A", "B", "y")]
+    assert any("orders" in f for f in methods.QUERIES["m_example_two_entities"](spark, sf).inputFiles())
