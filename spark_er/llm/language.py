@@ -6,9 +6,10 @@ distance adds up how far each of them stands from its rank in the profile; n-gra
 profile lacks cost ``profile_size``. The language with the least distance is predicted and
 the score is one minus that distance over the greatest possible.
 
-Training takes at most ``sample_per_language`` labelled documents of each language, those with
-the least hash slot of their id: a bounded sample, the same at every run. Everything else reads all
-documents, whole. Profiles are languages x profile_size rows and go with the task.
+``identify_languages`` learns from at most ``sample_per_language`` labelled documents of each language, those with
+the least hash slot of their id: a bounded sample, the same at every run. ``keep_identified`` counts n-grams and sets its
+floor over all labelled documents. Everything else reads all documents, whole. Profiles are languages x profile_size rows
+and go with the task.
 
 Defined results: a text that is null or has no letter is ``und`` with score 0, as is
 everything where nothing was learned; ties go to the alphabetically first language and, among
@@ -32,6 +33,8 @@ from spark_er.llm.staging import small, staged
 UNDETERMINED = "und"
 BITS = 21
 HASH_SLOTS = 4096
+HELD_CODES = 1_000_000
+SCORE_BINS = 65_536
 
 
 @cache
@@ -71,15 +74,31 @@ def top_ranked(codes: np.ndarray, counts: np.ndarray, size: int) -> np.ndarray:
 
 
 def _training_counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    held: dict[str, dict[int, int]] = {}
+    held: dict[str, list[tuple[np.ndarray, np.ndarray]]] = {}
+
+    def merged(lang: str) -> tuple[np.ndarray, np.ndarray]:
+        codes, at = np.unique(np.concatenate([c for c, _ in held[lang]]), return_inverse=True)
+        return codes, np.bincount(at, np.concatenate([n for _, n in held[lang]]), len(codes)).astype(np.int64)
+
+    def said() -> Iterator[pa.RecordBatch]:
+        for lang in held:
+            codes, counts = merged(lang)
+            yield pa.RecordBatch.from_arrays([pa.array([lang] * len(codes), pa.string()), pa.array(codes), pa.array(counts)], names=["lang", "code", "n"])
+        held.clear()
+
+    size = 0
     for b in batches:
         for lang, text in zip(b.column(0).to_pylist(), values(b.column(1))):
-            mine = held.setdefault(lang, {})
-            codes, counts = ngram_counts(text)
-            for k, n in zip(codes.tolist(), counts.tolist()):
-                mine[k] = mine.get(k, 0) + n
-    for lang, mine in held.items():
-        yield pa.RecordBatch.from_arrays([pa.array([lang] * len(mine), pa.string()), pa.array(list(mine), pa.int64()), pa.array(list(mine.values()), pa.int64())], names=["lang", "code", "n"])
+            held.setdefault(lang, []).append(ngram_counts(text))
+            size += len(held[lang][-1][0])
+            if size > HELD_CODES:
+                for x in held:
+                    held[x] = [merged(x)]
+                size = sum(len(x[0][0]) for x in held.values())
+                if size > HELD_CODES // 2:  # parts are added up later
+                    yield from said()
+                    size = 0
+    yield from said()
 
 
 def _sample(labelled: DataFrame, sample_per_language: int) -> DataFrame:
@@ -160,15 +179,42 @@ def _floor_scores(profiles: dict[str, list[int]], size: int):
     return run
 
 
+def percentile(scores: DataFrame, name: str, share: float) -> float | None:
+    """Exact percentile of a column of scores from 0 to 1, as Spark's ``percentile``, without all values in one task.
+
+    A histogram tells which bins hold the values in question, and only these bins' values are looked at.
+    """
+    binned = scores.where(F.col(name).isNotNull()).select(F.col(name).alias("v"), F.floor(F.col(name) * SCORE_BINS).alias("bin"))
+    bins = sorted(tuple(r) for r in binned.groupBy("bin").count().collect())
+    at = share * (sum(n for _, n in bins) - 1)
+    if not bins:
+        return None
+    wanted = []
+    for k in (int(at), -int(-at // 1)):
+        before = 0
+        for b, n in bins:
+            if k < before + n:
+                rows = sorted(tuple(r) for r in binned.where(F.col("bin") == b).groupBy("v").count().collect())
+                for v, m in rows:
+                    if k < before + m:
+                        wanted.append(v)
+                        break
+                    before += m
+                break
+            before += n
+    low, high = wanted
+    return low + (high - low) * (at - int(at))
+
+
 def score_floor(texts: DataFrame, profiles: dict[str, list[int]], profile_size: int) -> float:
-    """Least score of a text in a learned language, from the sample ``texts`` (lang, text).
+    """Least score of a text in a learned language, from the training ``texts`` (lang, text).
 
     A text scored without the profile of its own language stands for one in an unlearned language. The
-    floor is halfway between the score that 90 % of these stay below and the one that 99 % of the sample reach; where
+    floor is halfway between the score that 90 % of these stay below and the one that 99 % of them reach; where
     the former is not the lower one, it is the latter.
     """
-    scored = texts.mapInArrow(_floor_scores(profiles, profile_size), "known double, unlearned double")
-    low, high = scored.agg(F.percentile("known", F.lit(0.01)), F.coalesce(F.percentile("unlearned", F.lit(0.9)), F.lit(0.0))).first()
+    scored = staged(texts.mapInArrow(_floor_scores(profiles, profile_size), "known double, unlearned double"), "language-scores")
+    low, high = percentile(scored, "known", 0.01), percentile(scored, "unlearned", 0.9) or 0.0
     return 0.0 if low is None else low - max(0.0, low - high) / 2
 
 
@@ -197,18 +243,19 @@ def identify_languages(docs: DataFrame, *, id_col: str = "doc_id", text_col: str
 
 
 def keep_identified(
-    docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", min_score: float | None = None, sample_per_language: int = 1000, profile_size: int = 300
+    docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", min_score: float | None = None, profile_size: int = 300
 ) -> DataFrame:
     """``docs`` without the rows that are undetermined or score below ``min_score``; all columns stay.
 
-    Without ``min_score`` it is the ``score_floor`` of the training sample.
+    Without ``min_score`` it is the ``score_floor`` of all labelled texts that are not held out, of which the profiles are made too.
     Only the text goes to Python; nothing is joined or shuffled.
     """
     rows = docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).cast("string").alias("text"), F.col(lang_col).cast("string").alias("lang"))
     labelled = rows.where(F.col("lang").isNotNull() & ~held_out(F.col("doc_id")))
-    sample = staged(_sample(labelled, sample_per_language), "language-texts")
-    profiles = _profiles(sample, profile_size)
-    floor = score_floor(sample, profiles, profile_size) if profiles and min_score is None else min_score or 0.0
+    text_batches(docs.sparkSession)
+    texts = labelled.select("lang", "text")
+    profiles = _profiles(texts, profile_size)
+    floor = score_floor(texts, profiles, profile_size) if profiles and min_score is None else min_score or 0.0
 
     @F.arrow_udf("boolean")
     def known(text: pa.Array) -> pa.Array:

@@ -882,3 +882,23 @@ def test_operator_queries_agree_with_sql(spark, sf):
         assert order == sorted(rel.columns)
         at = [rel.columns.index(c) for c in order]
         assert sorted((tuple(r[c] for c in order) for r in df.collect()), key=str) == sorted((tuple(r[i] for i in at) for r in rel.fetchall()), key=str), name
+
+
+def test_kept_languages_are_learned_from_all_labelled_texts(spark, monkeypatch):
+    """Profiles and floor, of more than a thousand documents of a language."""
+    docs = spark.createDataFrame([(i, f"some words of number {i % 7} and more", "en") for i in range(1400)], "doc_id long, text string, lang string")
+    want = docs.where(~language.held_out(F.col("doc_id"))).count()
+    seen = []
+    for name in ("_profiles", "score_floor"):
+        made = getattr(language, name)
+        monkeypatch.setattr(language, name, lambda texts, *a, f=made: (seen.append(texts.count()), f(texts, *a))[1])
+    assert language.keep_identified(docs).count() > 0
+    assert want > 1000 and seen == [want, want]
+
+
+def test_percentile_equals_spark(spark):
+    for n in (1, 2, 7, 500):
+        df = spark.createDataFrame([(((i * 37) % 101) / 101,) for i in range(n)] + [(None,)], "v double")
+        for share in (0.0, 0.01, 0.5, 0.9, 1.0):
+            assert abs(language.percentile(df, "v", share) - df.agg(F.percentile("v", F.lit(share))).first()[0]) < 1e-12
+    assert language.percentile(df.where("v > 2"), "v", 0.5) is None
