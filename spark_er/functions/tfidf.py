@@ -39,7 +39,8 @@ def term_vectors(ents: DataFrame, attr: str, weights: DataFrame, *, tokenizer: s
     Weights are written, and broadcast if they are few; else terms are shuffled to them.
     """
     weights = staged(weights.select("term", "idf"), "weights")
-    each = ents.select("eid", F.explode(tokens(F.col(attr), tokenizer, n)).alias("term")).groupBy("eid", "term").agg(F.count("*").alias("tf"))
+    # texts are dealt by id, so terms are counted where they are and not shuffled for it
+    each = ents.select("eid", attr).repartition("eid").select("eid", F.explode(tokens(F.col(attr), tokenizer, n)).alias("term")).groupBy("eid", "term").agg(F.count("*").alias("tf"))
     weighted = each.join(small(weights, broadcast_rows), "term").withColumn("w", F.col("tf") * F.col("idf")).where("w > 0")
     grouped = weighted.groupBy("eid").agg(F.map_from_entries(F.array_sort(F.collect_list(F.struct("term", "w")))).alias("raw"), F.sqrt(F.sum(F.col("w") * F.col("w"))).alias("norm"))
     vectors = grouped.select("eid", F.transform_values("raw", lambda k, v: v / F.col("norm")).alias("vector"))
