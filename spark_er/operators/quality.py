@@ -49,8 +49,19 @@ def blocking_quality(candidates: DataFrame, reference: DataFrame, n_left: int, n
     cand = candidates.select(*PAIR).distinct()
     ref = reference.select(*PAIR).distinct()
     counts = cand.agg(F.count("*").alias("candidates")).crossJoin(ref.join(cand, PAIR, "left_semi").agg(F.count("*").alias("found"))).crossJoin(ref.agg(F.count("*").alias("ref")))
+    return blocking_measures(counts, every)
+
+
+def blocking_measures(counts: DataFrame, every: int) -> DataFrame:
+    """Measures of a blocking from ``candidates, found, ref`` and the number of all pairs."""
     c, d = F.col("candidates"), F.col("found")
     return counts.select(
         c, F.lit(every).cast("long").alias("all_pairs"), d, F.try_divide(F.lit(float(every)) - c, F.lit(float(every))).alias("reduction"),
         F.try_divide(d.cast("double"), F.col("ref")).alias("completeness"), F.try_divide(d.cast("double"), c).alias("pair_quality"),
     )
+
+
+def counted_quality(counts: DataFrame) -> DataFrame:
+    """``match_quality`` from ``candidates, found, ref``, where the candidates are the result."""
+    whole = counts.select(F.col("found").alias("tp"), (F.col("candidates") - F.col("found")).alias("fp"), (F.col("ref") - F.col("found")).alias("fn"))
+    return whole.select("tp", "fp", "fn", *measures())
