@@ -38,7 +38,7 @@ def test_no_texts(spark):
     assert similar_texts(rows, 3, 0.8).collect() == []
 
 
-@pytest.mark.parametrize("name", ["m_reference_result", "m_quality"])
+@pytest.mark.parametrize("name", ["m_reference_result", "m_quality", "m_blocking_quality"])
 def test_reference_joins_no_grams(spark, sf, name):
     """Grams of all texts were joined with each other, and pairs of blocks with the pairs of the reference."""
     plan = methods.QUERIES[name](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
