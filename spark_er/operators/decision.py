@@ -158,9 +158,15 @@ def cross_validate(pairs: DataFrame, features: Sequence[str], learner: str, para
 
 
 def tune_threshold(scored: DataFrame, grid: Sequence[float]) -> DataFrame:
-    """``threshold, tp, fp, fn, f_measure`` for each value of the grid, from pairs with score and label: one pass."""
-    points = F.explode(F.array(*(F.lit(float(g)) for g in grid))).alias("threshold")
-    each = scored.select("score", "label", points)
-    hit, true = F.col("score") > F.col("threshold"), F.col("label") == 1.0
-    counts = each.groupBy("threshold").agg(F.count_if(hit & true).alias("tp"), F.count_if(hit & ~true).alias("fp"), F.count_if(~hit & true).alias("fn"))
+    """``threshold, tp, fp, fn, f_measure`` for each value of the grid, from pairs with score and label: one pass.
+
+    Pairs are counted by the number of values below their score, so no pair is repeated for each value.
+    """
+    values = sorted(float(g) for g in grid)
+    below = _sum([(F.col("score") > g).cast("int") for g in values])
+    each = scored.groupBy(below.alias("below"), (F.col("label") == 1.0).alias("true")).agg(F.count("*").alias("n"))
+    points = F.posexplode(F.array(*map(F.lit, values))).alias("at", "threshold")
+    hit, true = F.col("below") > F.col("at"), F.col("true")
+    total = lambda c: F.coalesce(F.sum(F.when(c, F.col("n"))), F.lit(0))
+    counts = each.select("*", points).groupBy("threshold").agg(total(hit & true).alias("tp"), total(hit & ~true).alias("fp"), total(~hit & true).alias("fn"))
     return counts.withColumn("f_measure", F.try_divide(2.0 * F.col("tp"), 2.0 * F.col("tp") + F.col("fp") + F.col("fn")))

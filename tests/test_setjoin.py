@@ -5,6 +5,7 @@ import random
 
 import pytest
 
+from spark_er.operators import decision
 from spark_er.operators.setjoin import similar_counts, similar_texts
 from spark_er.operators.tiles import gram_codes
 from spark_er.workloads import methods
@@ -38,8 +39,14 @@ def test_no_texts(spark):
     assert similar_texts(rows, 3, 0.8).collect() == []
 
 
-@pytest.mark.parametrize("name", ["m_reference_result", "m_quality", "m_blocking_quality"])
+@pytest.mark.parametrize("name", ["m_reference_result", "m_quality", "m_blocking_quality", "m_tune_threshold"])
 def test_reference_joins_no_grams(spark, sf, name):
     """Grams of all texts were joined with each other, and pairs of blocks with the pairs of the reference."""
     plan = methods.QUERIES[name](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
     assert "array_intersect" not in plan and "xxhash64(lambda" not in plan and "left_f_" not in plan
+
+
+def test_thresholds_count_pairs_once(spark):
+    scored = spark.createDataFrame([(0.2, 0.0), (0.5, 1.0), (0.5, 0.0), (0.9, 1.0), (None, 1.0)], "score double, label double")
+    got = {r["threshold"]: (r["tp"], r["fp"], r["fn"]) for r in decision.tune_threshold(scored, [0.5, 0.1, 0.95]).collect()}
+    assert got == {0.1: (2, 2, 0), 0.5: (1, 0, 1), 0.95: (0, 0, 2)}
