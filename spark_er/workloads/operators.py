@@ -7,9 +7,10 @@ from pyspark.sql import Window
 from pyspark.sql import functions as F
 from pyspark.sql.functions import udtf
 
-from spark_er.functions.similarity import jaro_winkler_of, ngram_set
+from spark_er.functions.similarity import jaro_winkler_of, ngram_set, vector_cosine
 from spark_er.operators import temporal
 from spark_er.operators.distribution import block_distribution, block_stats
+from spark_er.operators.tiles import tile_nearest
 from spark_er.sources.shared import shared_path
 from spark_er.sources.tables import load, read_csv, write_csv
 from spark_er.workloads import methods as m
@@ -345,13 +346,8 @@ def op_json(spark, d):
 )
 def op_vector_cosine(spark, d):
     """The nearest vector inside the label's block."""
-    from spark_er.functions.similarity import vector_cosine
-
-    metric = vector_cosine()
-    v = load(spark, d, "embeddings").select("vec_id", "label", metric.prepare(F.col("embedding")).alias("f"))
-    a, b = v.select("label", F.col("vec_id").alias("a"), F.col("f").alias("fa")), v.select("label", F.col("vec_id").alias("b"), F.col("f").alias("fb"))
-    dot = F.round(F.aggregate(F.zip_with("fa", "fb", lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x), 4)
-    return a.join(b, "label").where("a <> b").groupBy("a").agg(F.max_by("b", F.struct(dot, -F.col("b"))).alias("b"))
+    v = load(spark, d, "embeddings").select(F.col("vec_id").alias("eid"), F.col("label").alias("bkey"), vector_cosine().prepare(F.col("embedding")).alias("vector"))
+    return tile_nearest(v, digits=4).select(F.col("eid").alias("a"), F.col("other").alias("b"))
 
 
 @query(f"{NAME_PAIRS} select a, b, round(jaro_winkler_similarity(a, b), 6) as similarity from p")

@@ -7,8 +7,8 @@ from pyspark.sql import functions as F
 
 from spark_er.functions.similarity import Matcher, score
 from spark_er.operators import blocking
-from spark_er.operators.tiles import Grams, Vectors, tile_scores
-from spark_er.workloads import matchers, methods  # noqa: F401
+from spark_er.operators.tiles import Grams, Vectors, tile_nearest, tile_scores
+from spark_er.workloads import matchers, methods, operators  # noqa: F401
 
 
 def values(df, name="sim"):
@@ -43,3 +43,28 @@ def test_pairs_carry_no_features(spark, sf, name):
     """A pair's sets or vectors were joined to it, and compared one pair at a time."""
     plan = methods.QUERIES[name](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
     assert "left_f_" not in plan and "array_intersect" not in plan and "try_element_at" not in plan and "map_keys" not in plan and "wb" not in plan
+
+
+@pytest.mark.parametrize("tile_rows", [1, 3, 1000])
+def test_nearest_equals_brute_force(spark, tile_rows):
+    """Ties, equal ids, no direction, other lengths, a block of one."""
+    turn = [(1.0, 0.0), (0.0, 1.0), (0.6, 0.8), (0.60001, 0.79999), None, (-1.0, 0.0), (0.6, 0.8, 0.0)]
+    made = [(i if i < 30 else 5, i % 3 if i else 9, turn[(i * 5) % 7]) for i in range(32)]
+    rows = spark.createDataFrame([(i, k, v and list(v)) for i, k, v in made], "eid long, bkey long, vector array<double>")
+
+    def rank(a, b):
+        known = a[2] is not None and b[2] is not None and len(a[2]) == len(b[2])
+        return (known, round(sum(p * q for p, q in zip(a[2], b[2])), 4) if known else 0, -b[0])
+
+    want = {}
+    for a in made:
+        for b in made:
+            if a[1] == b[1] and a[0] != b[0]:
+                want[a[0]] = max(want.get(a[0], ((False,),)), (rank(a, b), b[0]))
+    assert sorted(map(tuple, tile_nearest(rows, digits=4, tile_rows=tile_rows).collect())) == sorted((a, b) for a, (_, b) in want.items())
+
+
+def test_nearest_vectors_make_no_pairs(spark, sf):
+    """Pairs carried two vectors each, and were shuffled."""
+    plan = methods.QUERIES["op_vector_cosine"](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
+    assert "zip_with" not in plan and "MapInArrow" in plan
