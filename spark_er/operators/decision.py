@@ -78,7 +78,7 @@ class LearnedClassifier:
     model: PipelineModel | None = None
 
     def fit(self, training: DataFrame) -> LearnedClassifier:
-        """``training`` has sim_<name> columns and label (0.0 or 1.0)."""
+        """``training`` has sim_<name> columns and label (0.0 or 1.0), and may have weight: the pairs that a row stands for."""
         if self.learner not in LEARNERS:
             raise ValueError(f"no learner {self.learner!r}; there are {sorted(LEARNERS)}")
         made = LEARNERS[self.learner](featuresCol="features", labelCol="label")
@@ -87,6 +87,8 @@ class LearnedClassifier:
             if not made.hasParam(name):
                 raise ValueError(f"{self.learner} has no option {k!r}")
             made.set(made.getParam(name), v)
+        if "weight" in training.columns:
+            made.set(made.getParam("weightCol"), "weight")
         stages = [VectorAssembler(inputCols=[f"sim_{n}" for n in self.features], outputCol="features"), made]
         self.model = Pipeline(stages=stages).fit(_vector(training, self.features))
         return self
@@ -141,6 +143,36 @@ def split_by_entity(pairs: DataFrame, folds: int, fold: int) -> tuple[DataFrame,
     return pairs.where(~left & ~right), pairs.where(left & right)
 
 
+def fold_sizes(eid: Column, folds: int) -> Column:
+    """An aggregate: how many entities each fold has."""
+    return F.array(*(F.count_if(entity_fold(eid, folds) == f) for f in range(folds)))
+
+
+def weighted_split(classes: DataFrame, fold: int) -> tuple[DataFrame, DataFrame]:
+    """``split_by_entity`` of pairs of classes: rows with label and weight, the number of pairs that a row stands for.
+
+    ``classes`` has for each fold the entities of both classes (``left_n``, ``right_n``) and the true pairs (``true_n``), whose
+    partners are in one fold.
+    """
+    rest = lambda c: F.aggregate(c, F.lit(0).cast("long"), lambda s, x: s + x) - F.col(c)[fold]
+    inside = lambda c: F.col(c)[fold]
+    out = []
+    for n in (rest, inside):
+        made = F.array(*(F.struct(F.lit(label).alias("label"), weight.cast("double").alias("weight")) for label, weight in ((0.0, n("left_n") * n("right_n") - n("true_n")), (1.0, n("true_n")))))
+        rows = classes.select(*(c for c in classes.columns if c.startswith("sim_")), F.inline(made))
+        out.append(rows.where("weight > 0"))
+    return tuple(out)
+
+
+def weighted_quality(held: DataFrame) -> DataFrame:
+    """``match_quality`` of rows with label, weight and prediction."""
+    from spark_er.operators.quality import measures
+
+    total = lambda c: F.coalesce(F.sum(F.when(F.expr(c), F.col("weight"))), F.lit(0.0)).cast("long")
+    counts = held.agg(total("prediction = 1 and label = 1").alias("tp"), total("prediction = 1 and label = 0").alias("fp"), total("prediction = 0 and label = 1").alias("fn"))
+    return counts.select("tp", "fp", "fn", *measures())
+
+
 def cross_validate(pairs: DataFrame, features: Sequence[str], learner: str, params: dict | None = None, *, folds: int = 4) -> DataFrame:
     """``fold`` and the quality of a learner on the fold's pairs, trained on pairs of the other folds' entities.
 
