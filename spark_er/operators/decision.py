@@ -173,18 +173,16 @@ def weighted_quality(held: DataFrame) -> DataFrame:
     return counts.select("tp", "fp", "fn", *measures())
 
 
-def cross_validate(pairs: DataFrame, features: Sequence[str], learner: str, params: dict | None = None, *, folds: int = 4) -> DataFrame:
+def cross_validate(classes: DataFrame, features: Sequence[str], learner: str, params: dict | None = None, *, folds: int = 4) -> DataFrame:
     """``fold`` and the quality of a learner on the fold's pairs, trained on pairs of the other folds' entities.
 
-    ``pairs`` has sim_<name> columns and label, and is a written table.
+    ``classes`` is what ``weighted_split`` takes, and a written table.
     """
-    from spark_er.operators.quality import match_quality
-
     out = None
     for fold in range(folds):
-        training, held = split_by_entity(pairs, folds, fold)
+        training, held = weighted_split(classes, fold)
         made = LearnedClassifier(features, learner, dict(params or {})).fit(training)
-        row = match_quality(made.apply(held), held.where("label = 1")).select(F.lit(fold).alias("fold"), "*")
+        row = weighted_quality(made.predict(held)).select(F.lit(fold).alias("fold"), "*")
         out = row if out is None else out.unionByName(row)
     return out
 
