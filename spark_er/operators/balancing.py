@@ -131,6 +131,12 @@ def route(rows: DataFrame, by_task: DataFrame, by_bucket: DataFrame, reducers: i
     return out.unionByName(rest.select(split.columns))
 
 
+def route_once(rows: DataFrame, by_task: DataFrame, by_bucket: DataFrame, reducers: int) -> DataFrame:
+    """``rows`` (block_key, part_no, ...) of one source once for each of their tasks: + ``reducer, i, j``, where the plan says, sorted by task."""
+    copies = route(rows, by_task, by_bucket, reducers, "left").unionByName(route(rows, by_task, by_bucket, reducers, "right").where("i <> j"))
+    return copies.repartitionById(reducers, "reducer").sortWithinPartitions("reducer", "block_key", "i", "j")
+
+
 def execute_match_tasks(
     ents: DataFrame, key: Column, by_task: DataFrame, by_bucket: DataFrame, reducers: int, *, keep: Sequence[str] = (), right: DataFrame | None = None, right_key: Column | None = None,
     tasks: bool = False,

@@ -14,12 +14,12 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from spark_er.functions.similarity import attach, feature_names, score, size_bound
-from spark_er.operators import balancing, blocking, multipass, neighborhood
+from spark_er.operators import balancing, blocking, multipass, neighborhood, setjoin
 from spark_er.operators.decision import LearnedClassifier, ThresholdClassifier
 from spark_er.operators.distribution import block_distribution, block_distribution_linked, block_stats, block_stats_linked
 from spark_er.plans.registry import find
 from spark_er.plans.workflow import Workflow
-from spark_er.sources.shared import staged, temporary_tables
+from spark_er.sources.shared import small, staged, temporary_tables
 from spark_er.sources.tables import canonicalise, read_csv
 
 
@@ -152,15 +152,47 @@ def _candidates(w: Workflow, feats: list[DataFrame], ctx: dict) -> DataFrame:
     return blocking.standard_pairs(feats[0], key, keep=keep, **b.params)
 
 
+def _by_sets(w: Workflow) -> bool:
+    """Whether the match tasks can compare bitmaps of n-gram sets: one source, one Jaccard of n-grams, and a threshold that alone decides."""
+    b, m = w.blocking, w.matching
+    if len(w.sources) != 1 or b.strategy != "standard" or b.balance not in ("split", "adaptive") or m.threshold is None or not 0 < m.threshold < 1 or m.params.get("inclusive"):
+        return False
+    one = m.matchers[0]
+    return len(m.matchers) == 1 and one.metric == "ngram" and one.weight == 1 and set(one.params) <= {"n", "sim"} and one.params.get("sim", "jaccard") == "jaccard"
+
+
+def _set_scores(w: Workflow, ents: DataFrame, ctx: dict) -> DataFrame:
+    """``reducer, left_id, right_id, sim`` of the pairs above the threshold: the plan's match tasks, where no pair carries its features."""
+    one, r, key = w.matching.matchers[0], w.config.reducers, F.col("block_key")
+    rows = ents.select("eid", "part_no", w.blocking.keys[0].build().alias("block_key"), F.lower(F.col(one.attr).cast("string")).alias("text")).where(key.isNotNull())
+    several = ctx["block_stats"].where("pairs > 0").select("block_key")
+    sets = setjoin.gram_sets(rows.join(small(several, 1_000_000), "block_key", "left_semi"), one.params.get("n", 3))
+    bdm = ctx["bdm"]
+    if w.blocking.balance == "adaptive":
+        sets = balancing.adaptive_parts(sets, key, r, bdm=bdm)
+        bdm = staged(block_distribution(sets, key), "bdm")
+    plan = balancing.assign_greedy(balancing.plan_match_tasks(bdm, r), r)
+    ctx["planned_load"] = balancing.planned_load(*plan)
+    bitmaps = staged(setjoin.gram_bitmaps(sets), "bitmaps")
+    return balancing.route_once(bitmaps, *plan, r).mapInArrow(setjoin.match_tasks(w.matching.threshold), "reducer int, left_id long, right_id long, sim double")
+
+
+def _scores(w: Workflow, ents: list[DataFrame], ctx: dict) -> DataFrame:
+    """Candidates with their similarities."""
+    if _by_sets(w):
+        return _set_scores(w, ents[0], ctx).withColumnRenamed("sim", f"sim_{w.matching.matchers[0].name}")
+    candidates = _candidates(w, _featured(w, ents), ctx)
+    bound = None if w.matching.learner else size_bound(w.matching.matchers, w.matching.threshold)
+    if bound is not None:  # part of the join condition: no intersection is made for a pair that cannot match
+        candidates = candidates.where(bound)
+    return score(candidates, w.matching.matchers)
+
+
 def _match(w: Workflow):
     def run(spark: SparkSession, ctx: dict) -> dict:
-        feats = _featured(w, _entities(spark, w, ctx))
+        ents = _entities(spark, w, ctx)
         with temporary_tables(spark):  # what the comparison writes on its way is not read again
-            candidates = _candidates(w, feats, ctx)
-            bound = None if w.matching.learner else size_bound(w.matching.matchers, w.matching.threshold)
-            if bound is not None:  # part of the join condition: no intersection is made for a pair that cannot match
-                candidates = candidates.where(bound)
-            scored = score(candidates, w.matching.matchers)
+            scored = _scores(w, ents, ctx)
             if w.matching.learner:
                 matches = ctx["classifier"].apply(scored)
             else:
