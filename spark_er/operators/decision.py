@@ -56,6 +56,8 @@ class ThresholdClassifier:
 
 
 LEARNERS = {"tree": DecisionTreeClassifier, "svm": LinearSVC, "logistic": LogisticRegression, "forest": RandomForestClassifier, "boosted": GBTClassifier, "bayes": NaiveBayes}
+# these see a value only by its bin, one of 32
+BINNED = {"tree"}
 # our option -> the learner's
 OPTIONS = {"max_depth": "maxDepth", "min_leaf": "minInstancesPerNode", "reg": "regParam", "max_iter": "maxIter", "trees": "numTrees", "seed": "seed"}
 
@@ -149,16 +151,15 @@ def fold_sizes(eid: Column, folds: int) -> Column:
 
 
 def weighted_split(classes: DataFrame, fold: int) -> tuple[DataFrame, DataFrame]:
-    """``split_by_entity`` of pairs of classes: rows with label and weight, the number of pairs that a row stands for.
+    """``split_by_entity`` of counted pairs: rows with label and weight, the number of pairs that a row stands for.
 
-    ``classes`` has for each fold the entities of both classes (``left_n``, ``right_n``) and the true pairs (``true_n``), whose
-    partners are in one fold.
+    ``classes`` has similarities and, of the fold, ``classes.weight_columns``: all pairs and the true ones, whose partners are in
+    one fold, of the entities outside it and of those inside.
     """
-    rest = lambda c: F.aggregate(c, F.lit(0).cast("long"), lambda s, x: s + x) - F.col(c)[fold]
-    inside = lambda c: F.col(c)[fold]
     out = []
-    for n in (rest, inside):
-        made = F.array(*(F.struct(F.lit(label).alias("label"), weight.cast("double").alias("weight")) for label, weight in ((0.0, n("left_n") * n("right_n") - n("true_n")), (1.0, n("true_n")))))
+    for part in ("rest", "in"):
+        true = F.col(f"{part}_true_{fold}")
+        made = F.array(*(F.struct(F.lit(label).alias("label"), weight.cast("double").alias("weight")) for label, weight in ((0.0, F.col(f"{part}_all_{fold}") - true), (1.0, true))))
         rows = classes.select(*(c for c in classes.columns if c.startswith("sim_")), F.inline(made))
         out.append(rows.where("weight > 0"))
     return tuple(out)
