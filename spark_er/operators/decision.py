@@ -57,7 +57,7 @@ class ThresholdClassifier:
 
 LEARNERS = {"tree": DecisionTreeClassifier, "svm": LinearSVC, "logistic": LogisticRegression, "forest": RandomForestClassifier, "boosted": GBTClassifier, "bayes": NaiveBayes}
 # these see a value only by its bin, one of 32
-BINNED = {"tree"}
+BINNED = {"tree", "boosted"}
 # our option -> the learner's
 OPTIONS = {"max_depth": "maxDepth", "min_leaf": "minInstancesPerNode", "reg": "regParam", "max_iter": "maxIter", "trees": "numTrees", "seed": "seed"}
 
