@@ -57,7 +57,7 @@ class ThresholdClassifier:
 
 LEARNERS = {"tree": DecisionTreeClassifier, "svm": LinearSVC, "logistic": LogisticRegression, "forest": RandomForestClassifier, "boosted": GBTClassifier, "bayes": NaiveBayes}
 # these see a value only by its bin, one of 32
-BINNED = {"tree", "boosted"}
+BINNED = {"tree", "forest", "boosted"}
 # our option -> the learner's
 OPTIONS = {"max_depth": "maxDepth", "min_leaf": "minInstancesPerNode", "reg": "regParam", "max_iter": "maxIter", "trees": "numTrees", "seed": "seed"}
 
@@ -66,6 +66,12 @@ def _vector(pairs: DataFrame, names: Sequence[str]) -> DataFrame:
     return pairs.withColumns({f"sim_{n}": F.coalesce(F.col(f"sim_{n}"), F.lit(0.0)).cast("double") for n in names})
 
 
+def dealt_weights(rows: DataFrame, parts: int = 16) -> DataFrame:
+    """Heavy rows as up to ``parts`` rows of equal weight: a forest's trees draw rows, and a draw shall not take all of many pairs or none."""
+    n = F.least(F.lit(float(parts)), F.greatest(F.lit(1.0), F.ceil("weight").cast("double")))
+    return rows.withColumn("weight", F.explode(F.array_repeat(F.col("weight") / n, n.cast("int"))))
+
+
 @component("classifier", "learned")
 @dataclass
 class LearnedClassifier:
@@ -90,6 +96,8 @@ class LearnedClassifier:
                 raise ValueError(f"{self.learner} has no option {k!r}")
             made.set(made.getParam(name), v)
         if "weight" in training.columns:
+            if self.learner == "forest":
+                training = dealt_weights(training)
             made.set(made.getParam("weightCol"), "weight")
         stages = [VectorAssembler(inputCols=[f"sim_{n}" for n in self.features], outputCol="features"), made]
         self.model = Pipeline(stages=stages).fit(_vector(training, self.features))

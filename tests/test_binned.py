@@ -69,3 +69,9 @@ def test_matrix_equals_compare(spark):
         column = f.orderBy("k").toArrow().column("f").combine_chunks()
         got = made.matrix(column, column)
         assert np.allclose(np.nan_to_num(got).ravel(), [r["s"] or 0.0 for r in want], atol=1e-12), m
+
+
+def test_heavy_rows_are_dealt(spark):
+    rows = spark.createDataFrame([(1, 0.5), (2, 3.0), (3, 1e6)], "k int, weight double")
+    got = {r["k"]: (r["n"], r["w"]) for r in decision.dealt_weights(rows).groupBy("k").agg(F.count("*").alias("n"), F.sum("weight").alias("w")).collect()}
+    assert got == {1: (1, 0.5), 2: (3, 3.0), 3: (16, 1e6)}
